@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 from functools import cache
 from math import ceil, erf, sqrt
 from statistics import NormalDist
@@ -17,18 +17,23 @@ from .graph import components
 from .shared import dropped, written
 
 #: Filters that a pair at the limit shares on average, and vectors that a filter is meant to hold.
-SHARED_FILTERS, FILTER_ROWS = 12.0, 8.0
+SHARED_FILTERS, FILTER_ROWS = 16.0, 8.0
 SKETCH_WORDS = 2
 
 
 @dataclass(frozen=True)
 class Code:
-    """Directions as a product of ``blocks`` codes of ``size`` unit vectors each, and the cap's height."""
+    """Directions as a product of ``blocks`` codes of ``size`` unit vectors each, under ``turns`` rotations, and the cap's height.
+
+    A vector whose weight falls to one block meets few directions of a product; with several rotations
+    that hardly happens under all.
+    """
 
     dim: int
     blocks: int
     size: int
     height: float
+    turns: int = 6
     seed: int = 7
 
 
@@ -38,24 +43,42 @@ def _above_both(z: float, rho: float) -> float:
     return float(np.trapezoid(np.exp(-x * x / 2) / sqrt(2 * np.pi) * tail, x))
 
 
+def _shared(code: Code, cosine: float, pairs: int = 100) -> float:
+    """Filters that random pairs at ``cosine`` share, on average over some drawn ones."""
+    rng = np.random.default_rng(code.seed)
+    u, v = rng.standard_normal((2, pairs, code.dim))
+    u /= np.linalg.norm(u, axis=1, keepdims=True)
+    v -= (u * v).sum(axis=1, keepdims=True) * u
+    v = cosine * u + sqrt(1 - cosine * cosine) * v / np.linalg.norm(v, axis=1, keepdims=True)
+    return float(np.mean([len(np.intersect1d(a, b)) for a, b in zip(decoded(u, code), decoded(v, code), strict=True)]))
+
+
+@cache
 def planned(rows: int, dim: int, cosine: float) -> Code:
-    """The code for so many distinct vectors: caps that hold a few vectors each, and directions enough for pairs at ``cosine``."""
+    """The code for so many distinct vectors: caps that hold a few vectors each, and directions enough for pairs at ``cosine``.
+
+    The first guess takes inner products as normal; drawn pairs then tell how many filters they share.
+    """
     z = -NormalDist().inv_cdf(min(0.05, FILTER_ROWS / max(rows, 1)))
     filters = SHARED_FILTERS / _above_both(z, cosine)
     blocks = 1 if dim < 8 else 2 if filters < 1e7 else 3
-    return Code(dim, blocks, max(2, ceil(filters ** (1 / blocks))), z / sqrt(dim))
+    code = Code(dim, blocks, max(2, ceil((filters / Code.turns) ** (1 / blocks))), z / sqrt(dim))
+    for _ in range(3):
+        more = SHARED_FILTERS / max(_shared(code, cosine), SHARED_FILTERS / 16)
+        code = replace(code, size=max(2, ceil(code.size * more ** (1 / blocks))))
+    return code
 
 
 @cache
-def _directions(code: Code) -> tuple[np.ndarray, list[np.ndarray], np.ndarray]:
-    """A random rotation, each block's unit vectors, and the normals of the sign sketch."""
+def _directions(code: Code) -> tuple[list[np.ndarray], list[np.ndarray], np.ndarray]:
+    """The random rotations, each block's unit vectors, and the normals of the sign sketch."""
     rng = np.random.default_rng(code.seed + code.dim)
-    turn = np.linalg.qr(rng.standard_normal((code.dim, code.dim)))[0]
+    turns = [np.linalg.qr(rng.standard_normal((code.dim, code.dim)))[0] for _ in range(code.turns)]
     parts = []
     for width in (len(x) for x in np.array_split(np.arange(code.dim), code.blocks)):
         part = rng.standard_normal((code.size, width))
         parts.append(part / np.linalg.norm(part, axis=1, keepdims=True))
-    return turn, parts, rng.standard_normal((code.dim, 64 * SKETCH_WORDS))
+    return turns, parts, rng.standard_normal((code.dim, 64 * SKETCH_WORDS))
 
 
 def decoded(vectors: np.ndarray, code: Code) -> list[np.ndarray]:
@@ -64,24 +87,26 @@ def decoded(vectors: np.ndarray, code: Code) -> list[np.ndarray]:
     Inner products with the blocks' vectors are found once; choices are then made block by block, and a
     choice is given up when even the best of the blocks to come would not lift it over the height.
     """
-    turn, parts, _ = _directions(code)
-    cut = np.array_split(vectors @ turn, code.blocks, axis=1)
-    tables = [c @ p.T / sqrt(code.blocks) for c, p in zip(cut, parts, strict=True)]
-    best = [t.max(axis=1) for t in tables]
-    out = []
-    for i in range(len(vectors)):
-        sums, ids = np.zeros(1), np.zeros(1, np.int64)
-        for b, table in enumerate(tables):
-            rest = sum(best[k][i] for k in range(b + 1, code.blocks))
-            row = table[i]
-            usable = np.flatnonzero(row >= code.height - rest - sums.max())
-            grid = sums[:, None] + row[usable][None, :]
-            at, chosen = np.nonzero(grid >= code.height - rest)
-            sums, ids = grid[at, chosen], ids[at] * code.size + usable[chosen]
-            if not len(ids):
-                break
-        out.append(ids)
-    return out
+    turns, parts, _ = _directions(code)
+    out: list[list[np.ndarray]] = [[] for _ in vectors]
+    for t, turn in enumerate(turns):
+        cut = np.array_split(vectors @ turn, code.blocks, axis=1)
+        tables = [c @ p.T / sqrt(code.blocks) for c, p in zip(cut, parts, strict=True)]
+        best = [x.max(axis=1) for x in tables]
+        for i, found in enumerate(out):
+            sums, ids = np.zeros(1), np.full(1, t, np.int64)
+            for b, table in enumerate(tables):
+                rest = sum(best[k][i] for k in range(b + 1, code.blocks))
+                row = table[i]
+                usable = np.flatnonzero(row >= code.height - rest - sums.max())
+                grid = sums[:, None] + row[usable][None, :]
+                at, chosen = np.nonzero(grid >= code.height - rest)
+                sums, ids = grid[at, chosen], ids[at] * code.size + usable[chosen]
+                if not len(ids):
+                    break
+            else:
+                found.append(ids)
+    return [np.concatenate(x) if x else np.empty(0, np.int64) for x in out]
 
 
 def sketches(vectors: np.ndarray, code: Code) -> np.ndarray:
