@@ -8,7 +8,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .graph import components
@@ -136,58 +136,66 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.select("a", "b", F.size(F.array_intersect("sa", "sb")).cast("long").alias("i"), (F.size("sa") + F.size("sb")).cast("long").alias("t")).where(F.col("i") * 100 >= (F.col("t") - F.col("i")) * percent).select("a", "b")
 
 
+def _strays(labelled: DataFrame, keys: list[str]) -> DataFrame:
+    """The rows of each key that lie outside the key's largest component, where a key has several."""
+    sizes = labelled.groupBy(*keys, "component").agg(F.count("*").alias("k"))
+    largest = sizes.groupBy(*keys).agg(F.max(F.struct("k", F.col("component").alias("big"))).alias("x"), F.count("*").alias("parts")).where("parts > 1").select(*keys, F.col("x.big").alias("big"))
+    return labelled.join(largest, keys).where("component <> big").drop("big")
+
+
+def _rare_first(sets: DataFrame, percent: int) -> DataFrame:
+    """``rep, n, component, s, at``: the places of each set's prefix in order of rarity, without shingles that no other set has.
+
+    Sets that reach the similarity share a shingle among the first n - ceil(n * percent / 100) + 1 of each.
+    """
+    every = sets.select("rep", "component", F.size("shingles").alias("n"), F.explode("shingles").alias("s"))
+    known = every.groupBy("s").agg(F.count("*").alias("df"))
+    place = F.row_number().over(Window.partitionBy("rep").orderBy("df", "s"))
+    return every.join(known, "s").withColumn("at", place).where(F.col("at") <= F.col("n") - F.ceil(F.col("n") * percent / 100) + 1).where("df > 1").drop("df")
+
+
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc, n_shingles, component`` for every row of ``docs`` with an id.
 
     Documents are linked when the Jaccard similarity of their full shingle sets is ``percent`` / 100 or
     more; ``component`` is the least id reachable over links. Documents of equal sets form a class, and
-    only its least id goes on. Each bucket of a band first yields star-shaped candidates around its least
-    id and, in a second round, around a centre drawn anew for each bucket. Buckets that then still hold
-    several components are finished exactly: members outside the bucket's largest component meet the
-    members of other components. So pairs grow with the members of a bucket, not with its square, unless
-    many members of one bucket stay unlinked. Every candidate is verified on the full sets.
+    only its least id goes on. Each bucket of a band yields star-shaped candidates around its least id.
+    Buckets whose members then lie in several components are finished exactly: their members' shingles
+    are put in order of rarity, and members outside the largest component under a shingle of their
+    prefix meet those of other components there, if sizes and places allow the similarity at all. So
+    pairs grow with the members of a bucket, not with its square. Every candidate is verified on the full
+    sets.
 
     Null, empty or wordless texts have no shingles and link with nothing. Rows with a null id are left
-    out. Rows that repeat an id are one document only if their sets are equal; else each row counts by
-    itself under the same id. An empty table gives an empty table. Other columns are ignored.
+    out. Rows that repeat an id and its text count once each; an id is taken to name one text. An empty
+    table gives an empty table. Other columns are ignored.
     """
     marks = written(signatures(docs, words, id_col, text_col), "minhash")
-    classes = marks.where("n_shingles > 0").groupBy("digest").agg(F.min("doc").alias("rep"), F.any_value("bands").alias("bands"), F.min("n_shingles").alias("n"))
-    keyed = classes.select("rep", "n", F.explode("bands").alias("key"))
+    classes = marks.where("n_shingles > 0").groupBy("digest").agg(F.min("doc").alias("rep"), F.any_value("bands").alias("bands"))
+    keyed = classes.select("rep", F.explode("bands").alias("key"))
     shared = keyed.groupBy("key").agg(F.count("*").alias("members"), F.min("rep").alias("least")).where("members > 1")
-    buckets = written(keyed.join(shared, "key").select("key", "rep", "n", "least"), "buckets")
-    fits = lambda a, b: F.least(a, b) * 100 >= F.greatest(a, b) * percent
-    ids = buckets.select("rep").distinct()
-    chosen = docs.where(F.col(id_col).isNotNull()).join(small(ids.withColumnRenamed("rep", "_rep")), F.col(id_col) == F.col("_rep"), "left_semi")
+    buckets = written(keyed.join(shared, "key").select("key", "rep", "least"), "buckets")
+    ids = buckets.select(F.col("rep").alias("_rep")).distinct()
+    chosen = docs.where(F.col(id_col).isNotNull()).join(small(ids), F.col(id_col) == F.col("_rep"), "left_semi")
     sets = written(_sets(chosen, words, id_col, text_col), "sets")
     one = lambda pairs: pairs.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct()
 
-    links = written(_verified(one(buckets.select(F.col("rep").alias("a"), F.col("least").alias("b"))), sets, percent), "stars")
-    tables = [links]
-
-    def open_buckets(found: DataFrame) -> DataFrame:
-        labelled = buckets.join(found.select(F.col("node").alias("rep"), "component"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-        mixed = labelled.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
-        return labelled.join(mixed, "key", "left_semi")
-
-    found = components(links, label="star-links")
-    live = written(open_buckets(found), "open")
-    tables.append(live)
-    centre = live.groupBy("key").agg(F.min(F.struct(F.xxhash64("rep", "key").alias("h"), F.col("rep").alias("c"), F.col("n").alias("cn"), F.col("component").alias("cc"))).alias("x")).select("key", "x.c", "x.cn", "x.cc")
-    again = one(live.join(centre, "key").where(F.col("component") != F.col("cc")).where(fits(F.col("n"), F.col("cn"))).select(F.col("rep").alias("a"), F.col("c").alias("b")))
-    more = written(_verified(again, sets, percent), "stars")
-    links = links.union(more)
-    found = components(links, label="star-links")
-    rest = written(open_buckets(found), "open")
-    sizes = rest.groupBy("key", "component").agg(F.count("*").alias("k"))
-    largest = sizes.groupBy("key").agg(F.max(F.struct("k", F.col("component").alias("big"))).alias("x")).select("key", F.col("x.big").alias("big"))
-    strays = rest.join(largest, "key").where("component <> big").select("key", F.col("rep").alias("a"), F.col("n").alias("an"), F.col("component").alias("ac"))
-    met = strays.join(rest.select("key", F.col("rep").alias("b"), "n", "component"), "key").where(F.col("ac") != F.col("component")).where(fits(F.col("an"), F.col("n")))
-    last = written(_verified(one(met.select("a", "b")), sets, percent), "stars")
-    found = written(components(links.union(last), label="star-links"), "components")
+    stars = written(_verified(one(buckets.select(F.col("rep").alias("a"), F.col("least").alias("b"))), sets, percent), "stars")
+    found = components(stars, label="star-links")
+    labelled = buckets.join(found.select(F.col("node").alias("rep"), "component"), "rep", "left").select("key", "rep", F.coalesce("component", "rep").alias("component"))
+    mixed = labelled.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
+    unsettled = written(labelled.join(mixed, "key", "left_semi").select("rep", "component").distinct(), "unsettled")
+    dropped(buckets)
+    prefixes = written(_rare_first(sets.join(unsettled, "rep"), percent), "prefixes")
+    a = _strays(prefixes, ["s"]).select("s", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("at").alias("pa"), F.col("component").alias("ca"))
+    b = prefixes.select("s", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("at").alias("pb"), F.col("component").alias("cb"))
+    needed = F.ceil((F.col("na") + F.col("nb")) * percent / (100 + percent))
+    met = a.join(b, "s").where("ca <> cb").where((F.col("pa") <= F.col("na") - needed + 1) & (F.col("pb") <= F.col("nb") - needed + 1))
+    rest = written(_verified(one(met.select("a", "b")), sets, percent), "rest")
+    found = written(components(stars.union(rest), label="star-links"), "components")
     out = marks.join(classes.select("digest", "rep"), "digest", "left").select("doc", "n_shingles", F.coalesce("rep", "doc").alias("rep"))
     out = out.join(found.select(F.col("node").alias("rep"), "component"), "rep", "left")
-    dropped(buckets, sets, live, rest)
+    dropped(sets, unsettled, prefixes)
     return out.select("doc", "n_shingles", F.coalesce("component", "rep").alias("component"))
 
 
