@@ -1,15 +1,57 @@
-"""A corpus pipeline; its stages come as the operators do."""
+"""From raw documents to token ids: quality, line dedup, near-dedup, mixing, BPE."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-STAGES: list = []
+from tagatlas.llm import bpe, lines, minhash, mixing, quality
+from tagatlas.llm.queries import domains, table, tokenizer_path
+
+#: A document stays in the corpus from this score on; lower than the query's cut, to spare clean ones.
+KEPT_SCORE = 0.5
+#: Near copies: words in a shingle, and the similarity in percent.
+NEAR_WORDS, NEAR_PERCENT = 5, 80
+#: Tokens wanted of each domain, in parts of all tokens, among documents that passed the classifier.
+WEIGHTS = {"good": 0.985, "poor": 0.005, "toxic": 0.01}
+
+
+def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the classifier doesn't reject."""
+    model = quality.train(docs, table(spark, sf_dir, "labels"))
+    return quality.scored(docs, model).where(F.col("score") >= KEPT_SCORE).select(*docs.columns)
+
+
+def drop_boilerplate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Texts without lines that many sites share; ``n_chars`` follows the text."""
+    clean = lines.without_boilerplate(docs).withColumn("n_chars", F.char_length("text").cast("long"))
+    return clean.select(*docs.columns)
+
+
+def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near copies."""
+    return minhash.deduplicated(docs, NEAR_WORDS, NEAR_PERCENT)
+
+
+def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents as often as the fitted rates take them."""
+    return mixing.resampled(docs, domains(table(spark, sf_dir, "labels")), WEIGHTS)
+
+
+def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Token ids of each text, and the text that they decode to."""
+    return bpe.encoded(docs, tokenizer_path())
+
+
+STAGES = [("quality", keep_quality), ("line_dedup", drop_boilerplate), ("minhash", drop_near_copies), ("mixing", mix), ("bpe", encode)]
+
+#: SQL can't express the classifier, the mixing and the encoder.
 ORACLE_SQL: str | None = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    """All stages over the whole of ``documents``."""
+    docs = table(spark, sf_dir, "documents")
     for _, stage in STAGES:
         docs = stage(spark, docs, sf_dir)
     return docs

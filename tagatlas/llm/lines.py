@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import small
+from .shared import small, written
 
 #: Distinct sites from which a line is boilerplate, and the sketch's size (its relative error is under 2 %).
 SITES, LG_K = 8, 12
@@ -20,36 +20,40 @@ def line_key(line: Column) -> list[Column]:
 
 
 def exploded_lines(docs: DataFrame, id_col: str, site_col: str, text_col: str) -> DataFrame:
-    """``doc, site, h1, h2`` for each line that isn't blank; the site as a hash."""
-    lines = docs.select(F.col(id_col).cast("long").alias("doc"), F.xxhash64(F.coalesce(F.col(site_col).cast("string"), F.lit(""))).alias("site"), F.explode(F.split(text_col, "\n")).alias("line"))
-    return lines.where(F.trim("line") != "").select("doc", "site", *line_key(F.col("line")))
+    """``doc, site, copy, h1, h2`` for each line that isn't blank; the site and the whole text as hashes."""
+    lines = docs.select(F.col(id_col).cast("long").alias("doc"), F.xxhash64(F.coalesce(F.col(site_col).cast("string"), F.lit(""))).alias("site"), F.xxhash64(text_col).alias("copy"), F.explode(F.split(text_col, "\n")).alias("line"))
+    return lines.where(F.trim("line") != "").select("doc", "site", "copy", *line_key(F.col("line")))
 
 
 def boilerplate(lines: DataFrame, sites: int = SITES) -> DataFrame:
-    """``h1, h2, first_doc`` of the lines that ``sites`` distinct sites or more share.
+    """``h1, h2, first_doc`` of the lines that ``sites`` distinct sites or more share, in as many different texts.
 
-    One HyperLogLog sketch a line hash, merged by aggregation, estimates its sites. Lines far above the
-    threshold are taken, those far below are not, and those near it get an exact distinct count.
+    One HyperLogLog sketch a line hash, merged by aggregation, estimates its sites; a second one its
+    texts, so that copies of one document make none of its lines boilerplate. Lines far above the
+    threshold are taken, those far below are not, and those near it get exact distinct counts.
     """
     doubt = max(1.0, sites * DOUBT)
-    spread = lines.groupBy("h1", "h2").agg(F.hll_sketch_estimate(F.hll_sketch_agg("site", LG_K)).alias("about"), F.min("doc").alias("first_doc")).where(F.col("about") >= sites - doubt)
+    about = lambda c: F.hll_sketch_estimate(F.hll_sketch_agg(c, LG_K))
+    spread = lines.groupBy("h1", "h2").agg(F.least(about("site"), about("copy")).alias("about"), F.min("doc").alias("first_doc")).where(F.col("about") >= sites - doubt)
+    spread = written(spread, "line-spread")
     sure = spread.where(F.col("about") > sites + doubt).select("h1", "h2", "first_doc")
     near = spread.where(F.col("about") <= sites + doubt).select("h1", "h2", "first_doc")
-    exact = lines.join(small(near.select("h1", "h2")), ["h1", "h2"], "left_semi").select("h1", "h2", "site").distinct().groupBy("h1", "h2").agg(F.count("*").alias("n")).where(F.col("n") >= sites)
-    return sure.union(near.join(exact.select("h1", "h2"), ["h1", "h2"], "left_semi"))
+    theirs = lines.join(small(near.select("h1", "h2")), ["h1", "h2"], "left_semi")
+    counted = lambda c: theirs.select("h1", "h2", c).distinct().groupBy("h1", "h2").agg(F.count("*").alias("n")).where(F.col("n") >= sites).select("h1", "h2")
+    return sure.union(near.join(counted("site"), ["h1", "h2"], "left_semi").join(counted("copy"), ["h1", "h2"], "left_semi"))
 
 
 def without_boilerplate(docs: DataFrame, sites: int = SITES, id_col: str = "doc_id", site_col: str = "source", text_col: str = "text") -> DataFrame:
     """``docs`` with cleaned texts and, last, ``n_lines`` and ``n_removed``.
 
-    A line that ``sites`` distinct sites or more share stays in the document of the least id that has it
-    and goes from all others; outer blanks don't count, blank lines always stay. A null site is one site.
+    A line that ``sites`` distinct sites or more share, in as many different texts, stays in the document
+    of the least id that has it and goes from all others; outer blanks don't count, blank lines always stay. A null site is one site.
     A null text stays null (0 lines), an empty one empty (1 line). Rows with a null id keep their text,
     though their lines count. Rows that repeat an id are cleaned alike. Other columns pass through, except
     that ``n_lines`` and ``n_removed`` are replaced. An empty table gives an empty table.
     """
     lines = exploded_lines(docs, id_col, site_col, text_col)
-    common = small(boilerplate(lines, sites))
+    common = small(written(boilerplate(lines, sites), "boilerplate"))
     hit = lines.join(common, ["h1", "h2"]).where(F.col("doc") != F.col("first_doc")).groupBy("doc").agg(F.collect_set("h1").alias("_gone"))
     kept = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
     met = docs.select(*kept, F.col(id_col).cast("long").alias("_doc")).join(hit.withColumnRenamed("doc", "_doc"), "_doc", "left")

@@ -149,3 +149,11 @@ def mixed(docs: DataFrame, labelled: DataFrame, weights: dict[str, float], domai
     out = parts.withColumn("rate", rate_after(F.col("share"), steps)).withColumn("copies", F.floor(F.col("rate") + draw).cast("long"))
     report = {d: {"had": float(tokens[1 + i]), "target": float(targets[i]), "expected": float(sums[i])} for i, d in enumerate(model.domains)}
     return out, report
+
+
+def resampled(docs: DataFrame, labelled: DataFrame, weights: dict[str, float], domain_col: str = "domain", total: float | None = None) -> DataFrame:
+    """The rows of ``docs``, each as often as :func:`mixed` takes it; all columns as they are."""
+    taken, _ = mixed(docs, labelled, weights, domain_col, total)
+    taken = taken.where("copies > 0").groupBy(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key")).agg(F.max("copies").alias("_copies"))
+    met = docs.join(taken, F.col("doc_id").cast("long").eqNullSafe(F.col("_id")) & (F.xxhash64("text") == F.col("_key")))
+    return met.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))).select(*docs.columns)

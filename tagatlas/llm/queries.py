@@ -105,11 +105,11 @@ component AS (SELECT node, min(least) AS component_id FROM walk GROUP BY node)
 SQL: dict[str, str] = {
     "op7_line_dedup": f"""
 WITH pieces AS (
-  SELECT doc_id, source, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS pos
+  SELECT doc_id, source, text, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS pos
   FROM documents WHERE text IS NOT NULL
 ),
 bare AS (SELECT *, trim(line, ' ') AS t FROM pieces),
-common AS (SELECT t, min(doc_id) AS first_doc FROM bare WHERE t <> '' GROUP BY t HAVING count(DISTINCT source) >= {lines.SITES}),
+common AS (SELECT t, min(doc_id) AS first_doc FROM bare WHERE t <> '' GROUP BY t HAVING count(DISTINCT source) >= {lines.SITES} AND count(DISTINCT text) >= {lines.SITES}),
 marked AS (SELECT bare.*, coalesce(doc_id <> first_doc, false) AS gone FROM bare LEFT JOIN common USING (t))
 SELECT doc_id, count(*) AS n_lines, count(*) FILTER (WHERE gone) AS n_removed,
        sha256(coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (WHERE NOT gone), '')) AS clean_sha256
