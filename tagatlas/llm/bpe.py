@@ -17,6 +17,8 @@ from tokenizers import Tokenizer
 
 #: Stands for the end of a word, outside the alphabet of byte-level pieces.
 _END = "\n"
+#: Blanks on which libraries differ; a text that has one is left to the file's own normalizer.
+_ODD_BLANKS = re.compile("[\x0b\x0c\x1c-\x1f\x85\xa0]")
 
 
 class Codec:
@@ -29,7 +31,7 @@ class Codec:
     next shorter one, and a place that has failed is not tried again, so the work is linear.
     """
 
-    kept_pieces, kept_pairs = 1 << 19, 1 << 20
+    kept_words, kept_pairs = 400_000, 1 << 20
 
     def __init__(self, path: str) -> None:
         with open(path, encoding="utf-8") as f:
@@ -59,7 +61,7 @@ class Codec:
         self.length = {i: len(t) for t, i in self.ids.items()}
         self.finder = ahocorasick.Automaton()
         for t, i in self.ids.items():
-            self.finder.add_word(t, i)
+            self.finder.add_word(t, (len(t), i))
         self.finder.make_automaton()
         self.shorter: dict[int, int] = {}
         for t, i in self.ids.items():
@@ -73,7 +75,12 @@ class Codec:
             sizes[i + 1] = len(piece)
         self.offsets, self.blob = np.cumsum(sizes), np.frombuffer(b"".join(parts), np.uint8)
         self.pairs: dict[tuple[int, int], bool] = {}
+        self.young: dict[str, list[int]] = {}
+        self.old: dict[str, list[int]] = {}
         self.pieces: dict[str, list[int]] = {}
+        self.letters = {b: c for c, b in _bytes_by_letter().items()}
+        kinds = [n["type"] for n in (spec["normalizer"] or {}).get("normalizers", [])]
+        self.latin = kinds == ["NFC", "Replace", "Lowercase"]
 
     def _edge(self, token: int, side: int) -> list[tuple[int, float]]:
         """The tokens that end (side 1) or start (side 0) ``token``, from its letter up, each with the rank of the merge that uses it up."""
@@ -111,46 +118,81 @@ class Codec:
 
     def encode_piece(self, piece: str) -> list[int]:
         text = piece + _END if self.suffix else piece
-        n = len(text)
+        if text in self.ids:
+            return [self.ids[text]]
+        n, known = len(text), self.pairs
         longest = [-1] * (n + 1)
-        for end, token in self.finder.iter(text):
-            start = end + 1 - self.length[token]
-            if longest[start] < 0 or self.length[token] > self.length[longest[start]]:
-                longest[start] = token
+        for end, (size, token) in self.finder.iter(text):
+            # Of the matches that start at one place, the longest ends last.
+            longest[end + 1 - size] = token
         out: list[int] = []
-        failed = bytearray(n + 1)
+        failed: set[int] = set()
         at, token = 0, longest[0]
         while at < n:
             if token < 0:
-                failed[at] = 1
+                failed.add(at)
                 if not out:
                     raise ValueError(f"no tokens make up {piece!r}")
-                last = out.pop()
-                at -= self.length[last]
-                token = self.shorter[last]
+                token = out.pop()
+                at -= self.length[token]
+                token = self.shorter[token]
                 continue
             end = at + self.length[token]
-            if failed[end] or (out and not self.compatible(out[-1], token)):
+            if end in failed or (out and not (known[out[-1], token] if (out[-1], token) in known else self.compatible(out[-1], token))):
                 token = self.shorter[token]
                 continue
             out.append(token)
             at, token = end, longest[end]
         return out
 
-    def _word(self, word: str) -> list[int]:
-        got = self.pieces.get(word)
+    def _piece(self, piece: str) -> list[int]:
+        got = self.pieces.get(piece)
         if got is None:
-            got = [i for piece, _ in self.splitter.pre_tokenize_str(word) for i in self.encode_piece(piece)]
-            if len(self.pieces) >= self.kept_pieces:
+            got = self.encode_piece(piece)
+            if len(self.pieces) >= self.kept_words:
                 self.pieces.clear()
-            self.pieces[word] = got
+            self.pieces[piece] = got
         return got
 
+    def _split(self, word: str) -> list[str]:
+        """The splitter's pieces of a word. Latin letters, alone or before one sign, are told apart here, since they are most of all words."""
+        core, last = (word, "") if word.isalpha() else (word[:-1], word[-1])
+        if core.isalpha() and max(core) < "\u0250" and (not last or (last.isascii() and last.isprintable() and not last.isalnum())):
+            first = core if core.isascii() else "".join(self.letters[b] for b in core.encode())
+            return [first, last] if last else [first]
+        return [piece for piece, _ in self.splitter.pre_tokenize_str(word)]
+
+    def _word(self, word: str) -> list[int]:
+        """The ids of a word that isn't among the young ones; of two generations of words the older goes when the younger is full."""
+        got = self.old.get(word)
+        if got is None:
+            got = [i for piece in self._split(word) for i in self._piece(piece)]
+        if len(self.young) >= self.kept_words:
+            self.old, self.young = self.young, {}
+        self.young[word] = got
+        return got
+
+    def _words(self, text: str) -> list[str]:
+        """The normalized text between its blanks. Texts of Latin-1 letters and plain blanks need lower case only."""
+        if self.latin:
+            try:
+                text.encode("latin-1")
+            except UnicodeEncodeError:
+                pass
+            else:
+                if not _ODD_BLANKS.search(text):
+                    return text.lower().split()
+        return self.normalizer.normalize_str(text).split(" ")
+
     def _plain(self, text: str, out: list[int]) -> None:
         if text:
-            for word in self.normalizer.normalize_str(text).split(" "):
-                if word:
-                    out.extend(self._word(word))
+            for word in self._words(text):
+                got = self.young.get(word)
+                if got is None:
+                    if not word:
+                        continue
+                    got = self._word(word)
+                out += got
 
     def encode(self, text: str | None) -> np.ndarray:
         """The ids of a whole text; a null text counts as empty. Added tokens in the text are themselves."""
