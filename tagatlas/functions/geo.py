@@ -34,7 +34,8 @@ def quad_code(lon: Column, lat: Column, level: int, projection: str = "degrees")
     x, y = _index((lon + 180) / 360, level), _index(down, level)
     bit = lambda v, k: F.shiftright(v, k).bitwiseAND(F.lit(1))
     digits = [(bit(x, k) + 2 * bit(y, k) + 1).cast("string") for k in range(level - 1, -1, -1)]
-    return F.when(~F.isnan(lon) & ~F.isnan(lat), F.concat(F.lit(ROOT), *digits))
+    there = lon.isNotNull() & lat.isNotNull() & ~F.isnan(lon) & ~F.isnan(lat)
+    return F.when(there, F.concat(F.lit(ROOT), *digits))
 
 
 def admin_code(*parts: Column) -> Column:
