@@ -16,6 +16,10 @@ from .shared import written
 
 #: Hashed features of the domain classifier, and the bound on labelled rows that are fitted.
 FEATURES, FIT_ROWS = 1 << 14, 8000
+#: Log odds are divided by this power of a text's features, since words of a text aren't independent.
+TEMPER = 0.25
+#: Shares of a whitened step that are tried at once.
+TRIED = (1.0, 0.5, 0.25)
 #: Most steps of the descent, and the relative miss of any target at which it ends.
 STEPS, CLOSE = 40, 1e-4
 
@@ -26,30 +30,64 @@ class DomainModel:
     prior: np.ndarray
     weights: np.ndarray
 
-    def posterior(self, features: np.ndarray) -> np.ndarray:
-        """Class probabilities; evidence grows with the root of a text's length, so that membership stays soft."""
-        logits = self.prior.copy()
-        if len(features):
-            logits = logits + self.weights[:, features].sum(axis=1) / np.sqrt(len(features))
+    def posterior(self, evidence: np.ndarray, n: int) -> np.ndarray:
+        """Class probabilities from the summed weights of ``n`` features; evidence is tempered by the text's length, so that membership stays soft."""
+        logits = self.prior + evidence / max(n, 1) ** TEMPER
         p = np.exp(logits - logits.max())
         return p / p.sum()
 
 
-class _Spots(dict):
-    most = 1 << 19
+def spot(feature: str) -> int:
+    return xxhash.xxh3_64_intdigest(feature.encode("utf-8", "surrogatepass")) % FEATURES
+
 
-    def __missing__(self, word: str) -> tuple[int, int]:
-        if len(self) >= self.most:
+class _Shapes(dict):
+    """Feature number by word shape."""
+
+    def __missing__(self, kind: str) -> int:
+        if len(self) >= 1 << 16:
             self.clear()
-        spot = lambda s: xxhash.xxh3_64_intdigest(s.encode("utf-8", "surrogatepass")) % FEATURES
-        got = self[word] = (spot("w" + word.lower()), spot("s" + shape(word)))
+        got = self[kind] = spot("s" + kind)
         return got
 
 
-def features(text: str | None, spots: _Spots) -> tuple[np.ndarray, int]:
+class _Rows(dict):
+    """Row of a table of summed weights by word; the table grows with the words met."""
+
+    def __init__(self, model: DomainModel, most: int) -> None:
+        super().__init__()
+        self.by_feature, self.shapes = np.ascontiguousarray(model.weights.T), _Shapes()
+        self.table = np.empty((most, len(model.domains)))
+
+    def __missing__(self, word: str) -> int:
+        at = self[word] = len(self)
+        np.add(self.by_feature[spot("w" + word.lower())], self.by_feature[self.shapes[shape(word)]], out=self.table[at])
+        return at
+
+
+class _Evidence:
+    """Posteriors of texts; the rows of words are dropped when they would grow past ``most``."""
+
+    most = 1 << 19
+
+    def __init__(self, model: DomainModel) -> None:
+        self.model, self.rows = model, _Rows(model, self.most)
+
+    def of(self, text: str | None) -> tuple[np.ndarray, int]:
+        words = (text or "").split()
+        total = np.zeros(len(self.model.domains))
+        for k in range(0, len(words), self.most // 2):
+            part = words[k : k + self.most // 2]
+            if len(self.rows) + len(part) > self.most:
+                self.rows.clear()
+            total += self.rows.table[np.fromiter(map(self.rows.__getitem__, part), np.int64, len(part))].sum(axis=0)
+        return self.model.posterior(total, 2 * len(words)), len(words)
+
+
+def features(text: str | None, shapes: _Shapes) -> tuple[np.ndarray, int]:
     """Feature numbers of all words and word shapes, and the number of words."""
     words = (text or "").split()
-    return np.array([spots[w] for w in words], np.int64).reshape(-1), len(words)
+    return np.array([x for w in words for x in (spot("w" + w.lower()), shapes[shape(w)])], np.int64), len(words)
 
 
 def fit_domains(docs: DataFrame, labelled: DataFrame, domain_col: str = "domain", most: int = FIT_ROWS, text_col: str = "text") -> DomainModel:
@@ -62,10 +100,10 @@ def fit_domains(docs: DataFrame, labelled: DataFrame, domain_col: str = "domain"
     texts = docs.select("doc_id", F.col(text_col).alias("_text")).join(F.broadcast(chosen), F.col("doc_id") == F.col("_id")).select("_domain", "_text")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        spots, sums, docs_in = _Spots(), {}, {}
+        shapes, sums, docs_in = _Shapes(), {}, {}
         for batch in batches:
             for domain, text in zip(batch["_domain"], batch["_text"], strict=True):
-                found, _ = features(text, spots)
+                found, _ = features(text, shapes)
                 sums.setdefault(domain, np.zeros(FEATURES, np.int64))
                 np.add.at(sums[domain], found, 1)
                 docs_in[domain] = docs_in.get(domain, 0) + 1
@@ -88,10 +126,10 @@ def memberships(docs: DataFrame, model: DomainModel, text_col: str = "text") ->
     """``doc_id, text_key, tokens, share`` per row: words of the whole text and the posterior of each domain."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        spots = _Spots()
+        known = _Evidence(model)
         for batch in batches:
-            found = [features(t, spots) for t in batch["_text"]]
-            yield pd.DataFrame({"doc_id": batch["doc_id"], "text_key": batch["text_key"], "tokens": [n for _, n in found], "share": [model.posterior(f) for f, _ in found]})
+            found = [known.of(t) for t in batch["_text"]]
+            yield pd.DataFrame({"doc_id": batch["doc_id"], "text_key": batch["text_key"], "tokens": [n for _, n in found], "share": [p for p, _ in found]})
 
     source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text_col).alias("text_key"), F.col(text_col).alias("_text"))
     return source.mapInPandas(run, "doc_id long, text_key long, tokens long, share array<double>")
@@ -111,22 +149,39 @@ def fitted_rates(parts: DataFrame, targets: np.ndarray) -> tuple[list[np.ndarray
     """The steps of projected-gradient least squares, and the domains' expected tokens after them.
 
     Nonnegative rates r, from 1, are to bring the sums of r * tokens * share to ``targets``. The misses
-    are whitened by the inverse of the domains' second moments, which makes 1 a safe step, and a
-    document's move depends on its posterior alone; so each step is one aggregation over ``parts`` that
-    replays the few steps before it, no rates are stored between steps, and the driver sees one number a
-    domain.
+    are whitened by the inverse of the second moments: those of all documents, which make 1 a safe step,
+    or those of the documents that still have a rate, which go further once others rest at 0; a
+    document's move depends on its posterior alone. Each round is one aggregation over ``parts`` that
+    replays the few steps before and tries a few next ones, of which the best counts. No rates are stored
+    between rounds, and the driver sees a few numbers a domain.
     """
     k = len(targets)
-    second = parts.agg(*(F.coalesce(F.sum(F.col("tokens") * F.get("share", i) * F.get("share", j)), F.lit(0.0)).alias(f"m{i}_{j}") for i in range(k) for j in range(k))).first()
-    white = np.linalg.pinv(np.array(second, dtype=float).reshape(k, k))
+    pairs = [(i, j) for i in range(k) for j in range(k)]
+
+    def outcomes(tried: list[list[np.ndarray]]) -> list[tuple[np.ndarray, np.ndarray]]:
+        rated = parts.select("tokens", "share", *(rate_after(F.col("share"), steps).alias(f"r{n}") for n, steps in enumerate(tried)))
+        own = lambda i: F.col("tokens") * F.get("share", i)
+        sums = [F.sum(F.col(f"r{n}") * own(i)) for n in range(len(tried)) for i in range(k)]
+        sums += [F.sum(F.when(F.col(f"r{n}") > 0, own(i) * F.get("share", j))) for n in range(len(tried)) for i, j in pairs]
+        got = np.array(rated.agg(*(F.coalesce(c, F.lit(0.0)).alias(f"c{n}") for n, c in enumerate(sums))).first(), dtype=float)
+        cut = k * len(tried)
+        return [(got[k * n : k * (n + 1)], got[cut + k * k * n : cut + k * k * (n + 1)].reshape(k, k)) for n in range(len(tried))]
+
+    off = lambda sums: float(np.abs(targets - sums).max())
     steps: list[np.ndarray] = []
-    while True:
-        rate = rate_after(F.col("share"), steps)
-        sums = np.array(parts.agg(*(F.coalesce(F.sum(rate * F.col("tokens") * F.get("share", i)), F.lit(0.0)).alias(f"t{i}") for i in range(k))).first(), dtype=float)
-        miss = targets - sums
-        if len(steps) >= STEPS or np.abs(miss).max() <= CLOSE * max(1.0, targets.max()):
-            return steps, sums
-        steps.append(white @ miss)
+    sums, whole = outcomes([steps])[0]
+    live = whole
+    while off(sums) > CLOSE * max(1.0, targets.max()) and len(steps) < STEPS:
+        moves = [share * (np.linalg.pinv(live) @ (targets - sums)) for share in TRIED]
+        if live is not whole:
+            moves.append(np.linalg.pinv(whole) @ (targets - sums))
+        tried = [[*steps, move] for move in moves]
+        found = outcomes(tried)
+        best = min(range(len(found)), key=lambda n: off(found[n][0]))
+        if off(found[best][0]) >= off(sums):
+            break
+        steps, (sums, live) = tried[best], found[best]
+    return steps, sums
 
 
 def mixed(docs: DataFrame, labelled: DataFrame, weights: dict[str, float], domain_col: str = "domain", total: float | None = None) -> tuple[DataFrame, dict[str, dict[str, float]]]:

@@ -21,6 +21,12 @@ _TOP = np.uint64(64 - (FEATURES.bit_length() - 1))
 
 def shape(word: str) -> str:
     """Letters as x or X, digits as 9, other signs as they are; runs count once, of signs up to three."""
+    core, last = (word, "") if word.isalpha() else (word[:-1], word[-1:])
+    if core.isalpha() and len(word) <= 64 and not last.isalnum():  # most words: letters, alone or before one sign
+        if core.islower():
+            return "x" + last
+        if core[1:].islower() and core[0].isupper():
+            return "Xx" + last
     out: list[str] = []
     for c in word[:64]:
         k = ("X" if c.isupper() else "x") if c.isalpha() else "9" if c.isdigit() else c
@@ -91,7 +97,7 @@ class Model:
 
 def log_count_ratios(rows: list[np.ndarray], labels: np.ndarray, smooth: float = 1.0) -> np.ndarray:
     """For each feature, the log of its share among positive rows over its share among the others."""
-    sums = np.full((2, FEATURES), smooth)
+    sums = np.full((2, FEATURES), smooth, np.float32)
     for features, label in zip(rows, labels, strict=True):
         sums[int(label), features] += 1
     sums /= np.abs(sums).sum(axis=1, keepdims=True)
@@ -171,7 +177,7 @@ def held_out(doc: Column) -> Column:
 def train(docs: DataFrame, labels: DataFrame, label_col: str = "quality", most: int = FIT_ROWS, text_col: str = "text") -> Model:
     """Fit on at most ``most`` labelled rows outside the held-out part: those of the least hashes of their ids.
 
-    That bound is all that reaches the driver, as lists of feature numbers. Labels that are null, and ids
+    That bound is all that reaches the driver, as packed feature numbers. Labels that are null, and ids
     that are null or carry no document, are left out; repeated rows count as often as they come.
     """
     usable = labels.where(F.col(label_col).isNotNull() & F.col("doc_id").isNotNull()).where(~held_out(F.col("doc_id")))
@@ -181,11 +187,11 @@ def train(docs: DataFrame, labels: DataFrame, label_col: str = "quality", most:
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         facts = WordFacts()
         for batch in batches:
-            yield pd.DataFrame({"id": batch["_id"], "label": batch["_label"], "features": [indicators(t, facts) for t in batch["_text"]]})
+            yield pd.DataFrame({"id": batch["_id"], "label": batch["_label"], "features": [indicators(t, facts).tobytes() for t in batch["_text"]]})
 
-    got = texts.mapInPandas(run, "id long, label int, features array<int>").collect()
+    got = texts.mapInPandas(run, "id long, label int, features binary").collect()
     got.sort(key=lambda r: (xxhash.xxh3_64_intdigest(str(r.id)), r.id, r.label))
-    return fit([np.array(r.features, np.int32) for r in got], np.array([r.label for r in got], dtype=int))
+    return fit([np.frombuffer(r.features, np.int32) for r in got], np.array([r.label for r in got], dtype=int))
 
 
 def scored(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
