@@ -17,6 +17,8 @@ from tokenizers import Tokenizer
 
 #: Stands for the end of a word, outside the alphabet of byte-level pieces.
 _END = "\n"
+#: Rows that leave a worker at a time; ids and decoded texts take several times the room of the texts.
+OUT_ROWS = 256
 #: Blanks on which libraries differ; a text that has one is left to the file's own normalizer.
 _ODD_BLANKS = re.compile("[\x0b\x0c\x1c-\x1f\x85\xa0]")
 
@@ -31,7 +33,7 @@ class Codec:
     next shorter one, and a place that has failed is not tried again, so the work is linear.
     """
 
-    kept_words, kept_pairs = 400_000, 1 << 20
+    kept_words, kept_pairs = 150_000, 1 << 18
 
     def __init__(self, path: str) -> None:
         with open(path, encoding="utf-8") as f:
@@ -82,6 +84,11 @@ class Codec:
         kinds = [n["type"] for n in (spec["normalizer"] or {}).get("normalizers", [])]
         self.latin = kinds == ["NFC", "Replace", "Lowercase"]
 
+    def forget(self) -> None:
+        """Drop what was kept of words and pairs, so that a worker's later tasks have the room."""
+        for kept in (self.young, self.old, self.pieces, self.pairs):
+            kept.clear()
+
     def _edge(self, token: int, side: int) -> list[tuple[int, float]]:
         """The tokens that end (side 1) or start (side 0) ``token``, from its letter up, each with the rank of the merge that uses it up."""
         chain, until = [], float("inf")
@@ -263,7 +270,7 @@ def encoded(docs: DataFrame, path: str, text_col: str = "text", digests: bool =
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         own = codec(path)
-        for batch in batches:
+        for batch in (whole.iloc[k : k + OUT_ROWS].copy() for whole in batches for k in range(0, len(whole), OUT_ROWS)):
             ids = [own.encode(t) for t in batch.pop(text_col)]
             batch["n_tokens"] = np.array([len(x) for x in ids], np.int64)
             if digests:
@@ -273,6 +280,7 @@ def encoded(docs: DataFrame, path: str, text_col: str = "text", digests: bool =
                 batch["ids"] = [x.astype(np.int32) for x in ids]
                 batch["decoded"] = [own.decode(x) for x in ids]
             yield batch
+        own.forget()
 
     more = "string ids_sha256, string decoded_sha256".split(", ") if digests else ["array<int> ids", "string decoded"]
     columns = [F.lit(0).cast("long").alias("n_tokens"), *(F.lit(None).cast(x.split(" ")[0]).alias(x.split(" ")[1]) for x in more)]

@@ -22,6 +22,8 @@ TEMPER = 0.25
 TRIED = (1.0, 0.5, 0.25)
 #: Most steps of the descent, and the relative miss of any target at which it ends.
 STEPS, CLOSE = 40, 1e-4
+#: The descent also ends when a round leaves more than this share of the greatest miss.
+GAIN = 0.98
 
 
 @dataclass
@@ -68,7 +70,7 @@ class _Rows(dict):
 class _Evidence:
     """Posteriors of texts; the rows of words are dropped when they would grow past ``most``."""
 
-    most = 1 << 19
+    most = 3 << 17
 
     def __init__(self, model: DomainModel) -> None:
         self.model, self.rows = model, _Rows(model, self.most)
@@ -178,7 +180,7 @@ def fitted_rates(parts: DataFrame, targets: np.ndarray) -> tuple[list[np.ndarray
         tried = [[*steps, move] for move in moves]
         found = outcomes(tried)
         best = min(range(len(found)), key=lambda n: off(found[n][0]))
-        if off(found[best][0]) >= off(sums):
+        if off(found[best][0]) > GAIN * off(sums):
             break
         steps, (sums, live) = tried[best], found[best]
     return steps, sums

@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 #: Hashed features, the bound on labelled rows that are fitted, and the score from which a text passes.
-FEATURES, FIT_ROWS, PASS = 1 << 20, 8000, 0.7
+FEATURES, FIT_ROWS, PASS = 1 << 19, 6000, 0.7
 _RUNS = re.compile(r"([^\W\d_])|(\d)|(_|[^\w\s])", re.S)
 _A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
 _TOP = np.uint64(64 - (FEATURES.bit_length() - 1))
@@ -38,7 +38,7 @@ def shape(word: str) -> str:
 class WordFacts(dict):
     """Hash of a word and hash of its shape by word, for the words met so far."""
 
-    most = 1 << 19
+    most = 1 << 18
 
     def __missing__(self, word: str) -> tuple[int, int]:
         if len(self) >= self.most:
