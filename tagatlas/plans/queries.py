@@ -26,8 +26,9 @@ def query(f: Query) -> Query:
 
 
 def r6(c: str | Column) -> Column:
+    """Six digits; the nudge keeps values that lie between two of them from turning on the last bit."""
     c = F.col(c) if isinstance(c, str) else c
-    return F.round(c, 6) + 0.0
+    return F.round(c + 1e-9, 6) + 0.0
 
 
 def events(spark: SparkSession, sf_dir: str) -> DataFrame:

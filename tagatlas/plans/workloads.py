@@ -7,6 +7,7 @@ from collections.abc import Callable
 from dataclasses import replace
 from functools import partial
 
+from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -29,7 +30,13 @@ def query(f):
 
 
 def r6(c: str | Column) -> Column:
-    return F.round(F.col(c) if isinstance(c, str) else c, 6) + 0.0
+    """Six digits; the nudge keeps values that lie between two of them from turning on the last bit."""
+    return F.round((F.col(c) if isinstance(c, str) else c) + 1e-9, 6) + 0.0
+
+
+def once(df: DataFrame) -> DataFrame:
+    """``df``, computed once though several parts of a workload read it; lost blocks are computed again."""
+    return df.persist(StorageLevel.MEMORY_AND_DISK)
 
 
 def coarse_factors(msgs: DataFrame, level: str, region: Column, scope: Column | None = None) -> DataFrame:
@@ -205,6 +212,7 @@ def found_clusters(spark: SparkSession, sf_dir: str, noise: int = 3, cfg: Engine
 def _scored(found: dict[str, DataFrame], gold: DataFrame) -> DataFrame:
     out = None
     for name, pred in found.items():
+        pred = once(pred)
         row = quality.nmi(pred, gold).join(quality.rand_index(pred, gold), F.lit(True)).select(F.lit(name).alias("method"), r6("nmi").alias("nmi"), r6("rand_index").alias("rand_index"))
         out = row if out is None else out.union(row)
     return out
@@ -276,14 +284,14 @@ def query_cells(msgs: DataFrame) -> DataFrame:
 @query
 def w5_ranking_quality(spark, sf_dir):
     """Mean average precision of four ways to rank, against simulated raters over the pool of all methods' best 50."""
-    f = query_cells(tables.messages_from_events(spark, sf_dir))
+    f = once(query_cells(tables.messages_from_events(spark, sf_dir)))
     cell = ["part", "region", "frame_id"]
     ranked = _method_rankings(f, cell, 50)
     pool = quality.pool(list(ranked.values()), cell, 50)
     planted = F.when(F.col("item").startswith("planted"), 3.0).otherwise(0.0)
     truth = pool.join(f.select(*cell, F.col("tag").alias("item"), (F.greatest(F.coalesce("burst", F.lit(0.0)), F.lit(0.0)) / 10 + F.col("local") / 10 + F.col("pop")).alias("x")), [*cell, "item"])
     truth = truth.withColumn("relevance", planted + F.col("x")).withColumn("item_no", F.row_number().over(Window.partitionBy(*cell).orderBy("item"))).drop("x")
-    gold = quality.majority_vote(quality.simulated_votes(truth, cell), cell).select(*cell, "item")
+    gold = once(quality.majority_vote(quality.simulated_votes(truth, cell), cell).select(*cell, "item"))
     out = None
     for name, r in ranked.items():
         row = quality.mean_average_precision(r.where("rank <= 10"), gold, cell).select(F.lit(name).alias("method"), r6("map").alias("map"))
@@ -332,11 +340,13 @@ def w7_index_size(spark, sf_dir):
     out = None
     for share, m in _slices(spark, sf_dir):
         leaves = m.withColumn("frame_id", F.lit(0).cast("long"))
-        bag = vectors.bags(vectors.gated(leaves, vectors.CELL, USUAL.activation), vectors.CELL)
-        terms = m.select("region", F.explode("words").alias("term"))
+        members = cluster.cluster_dynamic(leaves, replace(USUAL, mode="delta"))
+        bag = vectors.event_bag(members.where("active"), vectors.bags(vectors.gated(leaves, vectors.CELL, USUAL.activation), vectors.CELL), vectors.CELL).select("region_code", "event_id", "space", "term", "cnt")
+        assigned = baselines.message_clusters(m)
+        terms = assigned.join(m.select("msg_id", F.explode(F.concat("words", "tags")).alias("term")), "msg_id").select("region", "cluster", "term")
         tag_words = vectors.word_bag(m)
         kw = baselines.keyword_rates(m).select("keyword").distinct().agg(F.count("*").alias("k")).select(((F.col("k") * (F.col("k") - 1)) / 2).cast("long").alias("n_rows"))
-        parts = cost.index_size(pyramid=bag, messages=terms.groupBy("region", "term").agg(F.count("*").alias("cnt")), seeded_tags=tag_words).select(F.lit(share).alias("share"), F.col("part").alias("method"), "n_rows", "n_bytes")
+        parts = cost.index_size(pyramid=bag, messages=terms.groupBy("region", "cluster", "term").agg(F.count("*").alias("cnt")), seeded_tags=tag_words).select(F.lit(share).alias("share"), F.col("part").alias("method"), "n_rows", "n_bytes")
         parts = parts.union(kw.select(F.lit(share), F.lit("burst_words"), "n_rows", (F.col("n_rows") * 8).alias("n_bytes")))
         out = parts if out is None else out.union(parts)
     return out
