@@ -13,7 +13,7 @@ KEPT_SCORE = 0.5
 #: Near copies: words in a shingle, and the similarity in percent.
 NEAR_WORDS, NEAR_PERCENT = 5, 80
 #: Tokens wanted of each domain, in parts of all tokens, among documents that passed the classifier.
-WEIGHTS = {"good": 0.985, "poor": 0.005, "toxic": 0.01}
+WEIGHTS = {"good": 0.94, "poor": 0.01, "toxic": 0.05}
 
 
 def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
