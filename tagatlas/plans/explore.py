@@ -2,11 +2,16 @@
 
 from __future__ import annotations
 
+import json
+from collections.abc import Iterator
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.functions import udtf
 
 from ..functions import geo, timegrid
 from ..operators import rank
+from ..operators.nearest import search_steps
 
 
 class Atlas:
@@ -53,8 +58,19 @@ class Atlas:
         return rank.full_topk(self.cell("factors", level, frame, region), weights, k)
 
 
+class ExplainSearch:
+    """A row per term that a nearest search reads, from a query ``{term: weight}`` and lists ``{term: {event: weight}}`` in JSON."""
+
+    def eval(self, query: str, lists: str) -> Iterator[tuple]:
+        postings = {("", t): v for t, v in json.loads(lists).items() if v}
+        most = {t: max(v.values()) for t, v in postings.items()}
+        for n, s in enumerate(search_steps({("", t): w for t, w in json.loads(query).items()}, postings, most)):
+            yield n + 1, s.term[1], s.leader, s.leader_sim, s.runner_sim, s.remainder
+
+
 def register_sql(spark: SparkSession, **tables_by_name: DataFrame) -> None:
-    """Temporary views and SQL functions: ``quad_code, frame_id, tag_cosine, event_score``."""
+    """Temporary views, SQL functions ``quad_code, frame_id, tag_cosine, event_score``, and the table function ``explain_search``."""
+    spark.udtf.register("explain_search", udtf(ExplainSearch, returnType="step int, term string, leader string, leader_sim double, runner_sim double, remainder double"))
     for name, df in tables_by_name.items():
         df.createOrReplaceTempView(name)
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION frame_id(ts TIMESTAMP_NTZ) RETURNS BIGINT RETURN CAST(floor(timestampdiff(SECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', ts) / 21600) AS BIGINT)")

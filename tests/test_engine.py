@@ -233,6 +233,8 @@ def test_sql_functions(spark, sf):
     want = queries.quad_codes(spark, sf).select("msg_id", "code_3")
     got = spark.sql("select msg_id, quad_code(lon, lat, 3) code_3 from message")
     assert want.exceptAll(got).count() == 0
+    steps = spark.sql("""select * from explain_search('{"1": 0.8, "2": 0.2}', '{"1": {"e1": 0.8, "e2": 0.1}, "2": {"e1": 0.1, "e2": 0.2}}')""").collect()
+    assert [(r.step, r.leader) for r in steps] == [(1, "e1")] and steps[0].remainder == pytest.approx(0.04)
     frames = spark.sql("select msg_id, frame_id(ts) f_6h from message")
     assert queries.frame_ids(spark, sf).select("msg_id", "f_6h").exceptAll(frames).count() == 0
 
@@ -271,6 +273,15 @@ def test_stream_windows(spark, sf, tmp_path):
         assert spark.table(f"w{n}").count() > 0
 
 
+def test_tags_of_one_place_and_time(spark, tmp_path):
+    rows = [(1, "2024-01-01T00:00:00", "ASIA", ["a"]), (2, "2024-01-01T05:00:00", "ASIA", ["b"]), (3, "2024-01-01T12:00:00", "ASIA", ["b"]), (4, "2024-01-01T01:00:00", "AFRICA", ["b"])]
+    (tmp_path / "in").mkdir()
+    (tmp_path / "in" / "m.json").write_text("\n".join(json.dumps(dict(zip(("msg_id", "ts", "region", "tags"), r, strict=True))) for r in rows))
+    pairs = stream.tags_together(stream.timed(stream.read_messages(spark, str(tmp_path / "in"))))
+    pairs.writeStream.format("memory").queryName("pairs").option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start().awaitTermination()
+    assert [(r.region, r.a, r.b) for r in spark.table("pairs").collect()] == [("ASIA", "a", "b")]
+
+
 def test_late_messages_and_alerts(spark, sf):
     m = queries.events(spark, sf)
     frame = timegrid.frame_id(F.col("ts"))
