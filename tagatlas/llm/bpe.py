@@ -15,6 +15,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
+from .shared import portions
+
 #: Stands for the end of a word, outside the alphabet of byte-level pieces.
 _END = "\n"
 #: Rows that leave a worker at a time; ids and decoded texts take several times the room of the texts.
@@ -33,7 +35,7 @@ class Codec:
     next shorter one, and a place that has failed is not tried again, so the work is linear.
     """
 
-    kept_words, kept_pairs = 150_000, 1 << 18
+    kept_words, kept_pairs = 120_000, 1 << 18
 
     def __init__(self, path: str) -> None:
         with open(path, encoding="utf-8") as f:
@@ -270,7 +272,7 @@ def encoded(docs: DataFrame, path: str, text_col: str = "text", digests: bool =
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         own = codec(path)
-        for batch in (whole.iloc[k : k + OUT_ROWS].copy() for whole in batches for k in range(0, len(whole), OUT_ROWS)):
+        for batch in portions(batches, OUT_ROWS):
             ids = [own.encode(t) for t in batch.pop(text_col)]
             batch["n_tokens"] = np.array([len(x) for x in ids], np.int64)
             if digests:

@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .graph import components
-from .shared import dropped, small, written
+from .shared import dropped, portions, small, written
 
 BINS, ROWS = 128, 4
 BANDS = BINS // ROWS
@@ -31,7 +31,7 @@ def _mix(x: np.ndarray) -> np.ndarray:
 class WordHashes(dict):
     """64-bit hash by word, kept for the words met so far; emptied when it grows past ``most``."""
 
-    most = 1 << 19
+    most = 1 << 17
 
     def __missing__(self, word: bytes) -> int:
         if len(self) >= self.most:
@@ -106,7 +106,7 @@ def signatures(docs: DataFrame, words: int, id_col: str = "doc_id", text_col: st
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         hashes = WordHashes()
-        for batch in batches:
+        for batch in portions(batches):
             rows = []
             for doc, text in zip(batch["doc"], batch["text"], strict=True):
                 found = shingle_set(text, words, hashes)
@@ -122,7 +122,7 @@ def signatures(docs: DataFrame, words: int, id_col: str = "doc_id", text_col: st
 def _sets(docs: DataFrame, words: int, id_col: str, text_col: str) -> DataFrame:
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         hashes = WordHashes()
-        for batch in (whole.iloc[k : k + 1000] for whole in batches for k in range(0, len(whole), 1000)):
+        for batch in portions(batches):
             yield pd.DataFrame({"rep": batch["rep"], "shingles": [shingle_set(t, words, hashes).view(np.int64) for t in batch["text"]]})
 
     return docs.select(F.col(id_col).cast("long").alias("rep"), F.col(text_col).alias("text")).mapInPandas(run, "rep long, shingles array<long>")

@@ -12,7 +12,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .quality import shape
-from .shared import written
+from .shared import portions, written
 
 #: Hashed features of the domain classifier, and the bound on labelled rows that are fitted.
 FEATURES, FIT_ROWS = 1 << 14, 8000
@@ -70,7 +70,7 @@ class _Rows(dict):
 class _Evidence:
     """Posteriors of texts; the rows of words are dropped when they would grow past ``most``."""
 
-    most = 3 << 17
+    most = 1 << 18
 
     def __init__(self, model: DomainModel) -> None:
         self.model, self.rows = model, _Rows(model, self.most)
@@ -129,7 +129,7 @@ def memberships(docs: DataFrame, model: DomainModel, text_col: str = "text") ->
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         known = _Evidence(model)
-        for batch in batches:
+        for batch in portions(batches):
             found = [known.of(t) for t in batch["_text"]]
             yield pd.DataFrame({"doc_id": batch["doc_id"], "text_key": batch["text_key"], "tokens": [n for _, n in found], "share": [p for p, _ in found]})
 

@@ -12,6 +12,8 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .shared import portions
+
 #: Hashed features, the bound on labelled rows that are fitted, and the score from which a text passes.
 FEATURES, FIT_ROWS, PASS = 1 << 19, 6000, 0.7
 _RUNS = re.compile(r"([^\W\d_])|(\d)|(_|[^\w\s])", re.S)
@@ -38,7 +40,7 @@ def shape(word: str) -> str:
 class WordFacts(dict):
     """Hash of a word and hash of its shape by word, for the words met so far."""
 
-    most = 1 << 18
+    most = 1 << 17
 
     def __missing__(self, word: str) -> tuple[int, int]:
         if len(self) >= self.most:
@@ -205,7 +207,7 @@ def scored(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         facts, own = WordFacts(), Model(*shared.value)
-        for batch in batches:
+        for batch in portions(batches):
             batch["score"] = [own.score(indicators(t, facts)) for t in batch[text_col]]
             yield batch
 
