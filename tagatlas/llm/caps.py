@@ -5,8 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 from dataclasses import dataclass, replace
 from functools import cache
-from math import ceil, erf, sqrt
-from statistics import NormalDist
+from math import acos, ceil, cos, sqrt
 
 import numpy as np
 import pandas as pd
@@ -19,6 +18,10 @@ from .shared import dropped, written
 #: Filters that a pair at the limit shares on average, and vectors that a filter is meant to hold.
 SHARED_FILTERS, FILTER_ROWS = 16.0, 8.0
 SKETCH_WORDS = 2
+#: Share of drawn pairs at the limit that must meet under a code, and the radians by which caps grow until they do.
+MET, WIDER = 0.995, 0.03
+#: Vectors of a group where all pairs are compared, and inner products that decoding holds at once.
+GROUP_ROWS, HELD = 1000, 1 << 22
 
 
 @dataclass(frozen=True)
@@ -26,7 +29,8 @@ class Code:
     """Directions as a product of ``blocks`` codes of ``size`` unit vectors each, under ``turns`` rotations, and the cap's height.
 
     A vector whose weight falls to one block meets few directions of a product; with several rotations
-    that hardly happens under all.
+    that hardly happens under all. Without blocks there are no directions: all pairs meet, under a filter
+    for each pair of ``size`` groups.
     """
 
     dim: int
@@ -37,45 +41,80 @@ class Code:
     seed: int = 7
 
 
-def _above_both(z: float, rho: float) -> float:
-    x = np.linspace(z, z + 8, 4001)
-    tail = np.array([0.5 - 0.5 * erf((z - rho * v) / sqrt(2 * (1 - rho * rho))) for v in x])
-    return float(np.trapezoid(np.exp(-x * x / 2) / sqrt(2 * np.pi) * tail, x))
+@cache
+def _polar(dim: int) -> tuple[np.ndarray, np.ndarray]:
+    """Angles from 0 to pi, and the share of the sphere in ``dim`` dimensions within each of a point."""
+    angles = np.linspace(0, np.pi, 20001)
+    with np.errstate(divide="ignore"):
+        density = np.exp((dim - 2) * np.log(np.sin(angles))) if dim > 2 else np.ones(len(angles))
+    within = np.append(0, np.cumsum((density[1:] + density[:-1]) / 2))
+    return angles, within / within[-1]
+
+
+def _cap(dim: int, height: np.ndarray | float) -> np.ndarray:
+    """The share of the sphere whose inner product with a point is ``height`` or more."""
+    height = np.asarray(height, float)
+    if dim == 1:
+        return np.where(height <= -1, 1.0, np.where(height <= 1, 0.5, 0.0))
+    return np.interp(np.arccos(np.clip(height, -1, 1)), *_polar(dim))
+
 
+def _above_both(dim: int, height: float, cosine: float) -> float:
+    """The share of the sphere within the caps of both of two points at ``cosine``."""
+    edges = np.linspace(0, acos(height), 4001)
+    weight, mid = np.diff(np.interp(edges, *_polar(dim))), (edges[1:] + edges[:-1]) / 2
+    across = np.maximum(np.sin(mid) * sqrt(max(0.0, 1 - cosine * cosine)), 1e-12)
+    return float(weight @ _cap(dim - 1, (height - np.cos(mid) * cosine) / across))
 
-def _shared(code: Code, cosine: float, pairs: int = 100) -> float:
-    """Filters that random pairs at ``cosine`` share, on average over some drawn ones."""
+
+def _shared(code: Code, cosine: float, pairs: int = 100) -> np.ndarray:
+    """Filters that each of some random pairs at ``cosine`` shares."""
     rng = np.random.default_rng(code.seed)
     u, v = rng.standard_normal((2, pairs, code.dim))
     u /= np.linalg.norm(u, axis=1, keepdims=True)
     v -= (u * v).sum(axis=1, keepdims=True) * u
     v = cosine * u + sqrt(1 - cosine * cosine) * v / np.linalg.norm(v, axis=1, keepdims=True)
-    return float(np.mean([len(np.intersect1d(a, b)) for a, b in zip(decoded(u, code), decoded(v, code), strict=True)]))
+    return np.array([len(np.intersect1d(a, b)) for a, b in zip(decoded(u, code), decoded(v, code), strict=True)])
 
 
 @cache
 def planned(rows: int, dim: int, cosine: float) -> Code:
     """The code for so many distinct vectors: caps that hold a few vectors each, and directions enough for pairs at ``cosine``.
 
-    The first guess takes inner products as normal; drawn pairs then tell how many filters they share.
+    The first guess takes directions as even on the sphere, and no cap higher than ``cosine``: narrow caps
+    of a pair at the limit hardly overlap. Drawn pairs then tell how many filters they share. While too
+    few of them meet, the caps are made wider; where filters would bring together as many pairs as there
+    are, all pairs are compared.
     """
-    z = -NormalDist().inv_cdf(min(0.05, FILTER_ROWS / max(rows, 1)))
-    filters = SHARED_FILTERS / _above_both(z, cosine)
-    blocks = 1 if dim < 8 else 2 if filters < 1e7 else 3
-    code = Code(dim, blocks, max(2, ceil((filters / Code.turns) ** (1 / blocks))), z / sqrt(dim))
-    for _ in range(3):
-        more = SHARED_FILTERS / max(_shared(code, cosine), SHARED_FILTERS / 16)
-        code = replace(code, size=max(2, ceil(code.size * more ** (1 / blocks))))
-    return code
+    every = Code(dim, 0, max(1, ceil(rows / GROUP_ROWS)), -1.0)
+    if dim < 2:
+        return every
+    angles, within = _polar(dim)
+    angle = max(float(np.interp(min(0.05, FILTER_ROWS / max(rows, 1)), within, angles)), acos(cosine))
+    while angle < np.pi / 2:
+        height = cos(angle)
+        filters = SHARED_FILTERS / _above_both(dim, height, cosine)
+        if filters * float(_cap(dim, height)) ** 2 >= 1:
+            return every
+        blocks = 1 if dim < 8 else 2 if filters < 1e7 else 3
+        code = Code(dim, blocks, max(2, ceil((filters / Code.turns) ** (1 / blocks))), height)
+        for _ in range(3):
+            more = SHARED_FILTERS / max(_shared(code, cosine).mean(), SHARED_FILTERS / 16)
+            code = replace(code, size=max(2, ceil(code.size * more ** (1 / blocks))))
+        shared = _shared(code, cosine, 400)
+        if shared.mean() >= SHARED_FILTERS / 2 and (shared > 0).mean() >= MET:
+            return code
+        angle += WIDER
+    return every
 
 
 @cache
 def _directions(code: Code) -> tuple[list[np.ndarray], list[np.ndarray], np.ndarray]:
     """The random rotations, each block's unit vectors, and the normals of the sign sketch."""
     rng = np.random.default_rng(code.seed + code.dim)
-    turns = [np.linalg.qr(rng.standard_normal((code.dim, code.dim)))[0] for _ in range(code.turns)]
+    turns = [np.linalg.qr(rng.standard_normal((code.dim, code.dim)))[0] for _ in range(code.turns if code.blocks else 0)]
     parts = []
-    for width in (len(x) for x in np.array_split(np.arange(code.dim), code.blocks)):
+    for width in (len(x) for x in np.array_split(np.arange(code.dim), code.blocks)) if code.blocks else ():
         part = rng.standard_normal((code.size, width))
         parts.append(part / np.linalg.norm(part, axis=1, keepdims=True))
     return turns, parts, rng.standard_normal((code.dim, 64 * SKETCH_WORDS))
@@ -87,6 +126,9 @@ def decoded(vectors: np.ndarray, code: Code) -> list[np.ndarray]:
     Inner products with the blocks' vectors are found once; choices are then made block by block, and a
     choice is given up when even the best of the blocks to come would not lift it over the height.
     """
+    most = max(1, HELD // code.size)
+    if len(vectors) > most:
+        return [x for k in range(0, len(vectors), most) for x in decoded(vectors[k : k + most], code)]
     turns, parts, _ = _directions(code)
     out: list[list[np.ndarray]] = [[] for _ in vectors]
     for t, turn in enumerate(turns):
@@ -109,6 +151,12 @@ def decoded(vectors: np.ndarray, code: Code) -> list[np.ndarray]:
     return [np.concatenate(x) if x else np.empty(0, np.int64) for x in out]
 
 
+def grouped(reps: np.ndarray, code: Code) -> list[np.ndarray]:
+    """For each vector, the numbers of its group's pairs with all groups, so that any two meet under one filter or more."""
+    own, others = (pd.util.hash_array(reps.astype(np.int64)) % np.uint64(code.size)).astype(np.int64), np.arange(code.size)
+    return [np.minimum(g, others) * code.size + np.maximum(g, others) for g in own]
+
+
 def sketches(vectors: np.ndarray, code: Code) -> np.ndarray:
     """Signs along random directions, 64 in a word."""
     bits = (vectors @ _directions(code)[2] > 0).reshape(len(vectors), SKETCH_WORDS, 64)
@@ -132,7 +180,9 @@ def near_vectors(table: DataFrame, cosine: float = 0.9, id_col: str = "vec_id",
     meets the classes under the same filter; a sketch of signs, wide by over five deviations, spares
     most of the others the exact cosine, which decides in double precision. Pairs are joined, never
     gathered, so a crowded filter is split like any skewed join. Only vectors of one length are compared.
-    The share of links found is a matter of chance: with the parameters here over 0.99 at the limit.
+    Where filters save nothing (few vectors or dimensions) all links are found; else the share found is a
+    matter of chance: over 0.99 at the limit, as :func:`planned` checks on drawn pairs. A class that is
+    under no filter meets all others.
 
     Vectors that are null, zero, or hold null or non-finite components link with nothing. Rows with a null
     id are left out; rows that repeat an id and its vector count as copies (an id is taken to name one
@@ -151,7 +201,8 @@ def near_vectors(table: DataFrame, cosine: float = 0.9, id_col: str = "vec_id",
                 v = np.array(part["v"].tolist(), dtype=np.float64).reshape(len(part), dim)
                 v /= np.abs(v).max(axis=1, keepdims=True)
                 v /= np.linalg.norm(v, axis=1, keepdims=True)
-                marks, ids = sketches(v, code), decoded(v, code)
+                marks, ids = sketches(v, code), decoded(v, code) if code.blocks else grouped(part["rep"].to_numpy(), code)
+                ids = [x if len(x) else np.array([-1]) for x in ids]
                 sizes = [len(x) for x in ids]
                 yield pd.DataFrame({"rep": np.repeat(part["rep"].to_numpy(), sizes), "dim": np.int32(dim), "filter": np.concatenate(ids) if ids else [], "s0": np.repeat(marks[:, 0], sizes), "s1": np.repeat(marks[:, 1], sizes)})
 
@@ -159,10 +210,12 @@ def near_vectors(table: DataFrame, cosine: float = 0.9, id_col: str = "vec_id",
     caps = written(caps, "caps")
     chance = float(np.arccos(cosine) / np.pi)
     far = int(64 * SKETCH_WORDS * chance + 5.5 * sqrt(64 * SKETCH_WORDS * chance * (1 - chance))) + 1
-    a, b = caps.alias("a"), caps.alias("b")
+    a, b = caps.where("filter >= 0").alias("a"), caps.where("filter >= 0").alias("b")
     apart = F.bit_count(F.col("a.s0").bitwiseXOR(F.col("b.s0"))) + F.bit_count(F.col("a.s1").bitwiseXOR(F.col("b.s1")))
     met = a.join(b, (F.col("a.filter") == F.col("b.filter")) & (F.col("a.dim") == F.col("b.dim")) & (F.col("a.rep") < F.col("b.rep")) & (apart <= far))
-    pairs = met.select(F.col("a.rep").alias("a"), F.col("b.rep").alias("b")).distinct()
+    lone = F.broadcast(caps.where("filter < 0").select(F.col("rep").alias("one"), "dim"))
+    alone = classes.select("rep", "dim").join(lone, "dim").where("rep <> one").select(F.least("rep", "one").alias("a"), F.greatest("rep", "one").alias("b"))
+    pairs = met.select(F.col("a.rep").alias("a"), F.col("b.rep").alias("b")).union(alone).distinct()
     side = lambda n: classes.select(F.col("rep").alias(n), F.col("v").alias(f"v{n}"), F.col("norm").alias(f"n{n}"), F.col("copies").alias(f"c{n}"))
     links = pairs.join(side("a"), "a").join(side("b"), "b").where(dot(F.col("va"), F.col("vb")) >= cosine * F.col("na") * F.col("nb"))
     links = written(links.select("a", "b", "ca", "cb"), "vector-links")

@@ -157,3 +157,35 @@ def test_vector_edges(spark):
     got = {r.vec: (r.n_links, r.component) for r in caps.near_vectors(df).collect()}
     assert got == {1: (2, 1), 2: (2, 1), 3: (2, 1), **{k: (0, k) for k in range(4, 12)}}
     assert caps.near_vectors(df.limit(0)).count() == 0
+
+
+def links_by_hand(vs):
+    x = np.array(vs, float)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    near = x @ x.T >= 0.9
+    np.fill_diagonal(near, False)
+    return near.sum(axis=1)
+
+
+def links_found(spark, vs):
+    df = spark.createDataFrame([(k, [float(x) for x in v]) for k, v in enumerate(vs)], "vec_id long, embedding array<float>")
+    return np.array([r.n_links for r in sorted(caps.near_vectors(df).collect(), key=lambda r: r.vec)])
+
+
+@pytest.mark.parametrize(("n", "dim"), [(40, 1), (300, 2), (300, 3), (1000, 4), (4500, 8)])
+def test_vectors_of_few_dimensions_keep_their_links(spark, n, dim):
+    vs = np.random.default_rng(dim).normal(size=(n, dim)).astype(np.float32)
+    want, got = links_by_hand(vs), links_found(spark, vs)
+    assert want.sum() > 0 and (got <= want).all() and got.sum() >= 0.99 * want.sum()
+
+
+def test_vectors_under_no_filter_meet_all_others(spark, monkeypatch):
+    monkeypatch.setattr(caps, "planned", lambda rows, dim, cosine: caps.Code(dim, 2, 3, 0.999))
+    vs = vectors(5, 120)
+    assert (links_found(spark, vs) == links_by_hand(vs)).all()
+
+
+@pytest.mark.parametrize("size", [1, 2, 7])
+def test_groups_bring_all_pairs_together(size):
+    ids = caps.grouped(np.arange(50) * 14, caps.Code(3, 0, size, -1.0))
+    assert all(len(np.intersect1d(a, b)) for a, b in combinations(ids, 2))
