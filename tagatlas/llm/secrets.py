@@ -4,12 +4,14 @@ from __future__ import annotations
 
 import base64
 import binascii
+import codecs
 import hashlib
 import re
 import zlib
 from bisect import bisect_left
 from collections import deque
 from collections.abc import Callable, Iterator
+from functools import partial
 from typing import NamedTuple
 
 import pandas as pd
@@ -19,8 +21,8 @@ from pyspark.sql import functions as F
 KINDS = ("assign", "access", "hex")
 #: Least lengths: the value of an assignment, a whole access key, a whole run of hexadecimal digits.
 LEAST = {"assign": 12, "access": 18, "hex": 16}
-#: A decoded layer's greatest size in bytes; what would expand further is left as it is.
-LAYER_BYTES = 64 << 20
+#: Bytes up to which an unpacked layer is held at once, and the size of the pieces in which it is unpacked; a larger one is scanned in windows.
+LAYER_BYTES, PIECE = 64 << 20, 1 << 20
 
 _ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.IGNORECASE | re.ASCII)
 _WORDS = ("password", "passwd", "secret", "token", "apikey", "api_key")
@@ -30,6 +32,8 @@ _PERCENT = re.compile(r"(?:%[0-9A-Fa-f]{2})+")
 _ESCAPE = re.compile(r"(?:\\u[0-9a-fA-F]{4})+|\\u\{[0-9a-fA-F]{1,6}\}|\\U[0-9a-fA-F]{8}|(?:\\x[0-9a-fA-F]{2})+|&#[0-9]{1,7};|&#[xX][0-9a-fA-F]{1,6};")
 _BASE64 = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
 _WRAPPED = re.compile(r"(?<![A-Za-z0-9+/])[A-Za-z0-9+/]{40,}+(?:\r?\n[A-Za-z0-9+/]{2,}+)+={0,2}")
+#: Ends of windows: a blank or line end between two pieces without escapes that no match, plain or after decoding, reaches across.
+_CUT = re.compile(r"(?<!\S)[^\s%\\&]*(?:[^\s%\\&:=](\x20)[^\s%\\&:=]|[^\s%\\&A-Za-z0-9+/](\n)[^\s%\\&])[^\s%\\&]*(?=\s)")
 
 
 class Span(NamedTuple):
@@ -139,57 +143,174 @@ def _substituted(layer: Layer, pattern: re.Pattern, decode: Callable[[str], str
     return Layer(text, whole=layer.whole, decoded=runs) if layer.whole else Layer(text, starts, ends, decoded=runs)
 
 
-def _inflated(raw: bytes) -> bytes | None:
-    for mode in (31, 15):
-        if raw[:2] == b"\x1f\x8b" if mode == 31 else (len(raw) > 2 and raw[0] & 15 == 8 and int.from_bytes(raw[:2], "big") % 31 == 0):
-            try:
-                worker = zlib.decompressobj(mode)
-                out = worker.decompress(raw, LAYER_BYTES)
-                return out if worker.eof else None
-            except zlib.error:
-                continue
-    return None
+Source = Callable[[], Iterator[bytes]]
+
+
+def _mode(head: bytes) -> int | None:
+    """How zlib is to read what begins so: 31 for gzip, 15 for zlib."""
+    if head[:2] == b"\x1f\x8b":
+        return 31
+    return 15 if len(head) > 2 and head[0] & 15 == 8 and int.from_bytes(head[:2], "big") % 31 == 0 else None
+
 
+def _inflated(pieces: Iterator[bytes]) -> Iterator[tuple[bytes, int]]:
+    """What the members of a compressed stream hold, in pieces; with a member's last piece, the place after it, else 0.
 
-def _unwrapped(run: str) -> str | None:
-    """The text in a run of base64 digits, through any compressed layers; None if it isn't text."""
+    Ends at what is no member, is broken or is cut off. Zero bytes may stand between members.
+    """
+    at, left, worker, first = 0, b"", None, True
+    while True:
+        if worker is None:
+            while True:
+                if not first:
+                    at, left = at + len(left) - len(left.lstrip(b"\0")), left.lstrip(b"\0")
+                if len(left) > 2 or (more := next(pieces, None)) is None:
+                    break
+                left += more
+            if (mode := _mode(left)) is None:
+                return
+            worker, first = zlib.decompressobj(mode), False
+        try:
+            out = worker.decompress(left, PIECE)
+        except zlib.error:
+            return
+        rest = worker.unused_data if worker.eof else worker.unconsumed_tail
+        at, left = at + len(left) - len(rest), rest
+        yield out, at if worker.eof else 0
+        if worker.eof:
+            worker = None
+        elif not left and len(out) < PIECE:
+            if (more := next(pieces, None)) is None:
+                return
+            left = more
+
+
+def _content(source: Source, end: int) -> Iterator[bytes]:
+    for out, at in _inflated(source()):
+        yield out
+        if at == end:
+            return
+
+
+def _after(source: Source, end: int) -> Iterator[bytes]:
+    for piece in source():
+        if end < len(piece):
+            yield piece[end:]
+        end = max(0, end - len(piece))
+
+
+def _held(data: bytes) -> Source:
+    return lambda: iter((data,))
+
+
+def _sources(raw: bytes) -> Iterator[Source]:
+    """What is left of ``raw`` when all compressed members in it are unpacked; what follows the members is taken too."""
+    todo, met = [_held(raw)], set()
+    while todo:
+        source = todo.pop()
+        if _mode(next(source(), b"")) is None:
+            yield source
+            continue
+        mark = hashlib.sha256()
+        for piece in source():
+            mark.update(piece)
+        if mark.digest() in met:
+            continue
+        met.add(mark.digest())
+        size = end = grown = 0
+        for out, at in _inflated(source()):
+            grown += len(out)
+            if at:
+                size, end = grown, at
+        if not end:
+            yield source
+            continue
+        inner, rest = partial(_content, source, end), partial(_after, source, end)
+        todo.append(_held(b"".join(inner())) if size <= LAYER_BYTES else inner)
+        if next(rest(), b""):
+            todo.append(rest)
+
+
+def _texts(source: Source) -> Iterator[str] | None:
+    """A source's text, at once or in windows if it is large; None if it isn't text."""
+    size = odd = long = 0
+    held: list[str] | None = []
+    decoder = codecs.getincrementaldecoder("utf-8")()
+    try:
+        for piece in _ended(source()):
+            size += len(piece)
+            part = decoder.decode(piece, final=not piece)
+            long, odd = long + len(part), odd + sum(not (c.isprintable() or c in "\t\r\n") for c in part)
+            held = held if held is not None and size <= LAYER_BYTES else None
+            if held is not None:
+                held.append(part)
+    except UnicodeDecodeError:
+        return None
+    if not long or odd * 20 > long:
+        return None
+    return _windows(source) if held is None else iter(("".join(held),))
+
+
+def _ended(pieces: Iterator[bytes]) -> Iterator[bytes]:
+    """The pieces that aren't empty, then an empty one."""
+    yield from filter(None, pieces)
+    yield b""
+
+
+def _windows(source: Source) -> Iterator[str]:
+    """A large text in windows of about ``LAYER_BYTES``, longer where it has no place for a cut."""
+    decoder = codecs.getincrementaldecoder("utf-8")()
+    parts: list[str] = []
+    size = 0
+    for piece in _ended(source()):
+        parts.append(decoder.decode(piece, final=not piece))
+        size += len(parts[-1])
+        if size < LAYER_BYTES:
+            continue
+        # cuts are sought in the last pieces; the lead is kept so that the first token of the tail is whole
+        tail = "".join(parts[-2:])
+        cut = max((m.end(m.lastindex) for m in _CUT.finditer(tail) if m.start()), default=0)
+        if cut:
+            yield "".join(parts[:-2]) + tail[:cut]
+            parts = [tail[cut:]]
+            size = len(parts[0])
+    yield "".join(parts)
+
+
+def _unwrapped(run: str) -> Iterator[Iterator[str]]:
+    """The texts in a run of base64 digits, through any compressed layers."""
     bare = re.sub(r"[\r\n=]", "", run)
     if len(bare) % 4 == 1:
-        return None
+        return
     try:
         raw = base64.b64decode((bare + "=" * (-len(bare) % 4)).translate({45: "+", 95: "/"}), validate=True)
     except (binascii.Error, ValueError):
-        return None
-    met: set[bytes] = set()
-    while (more := _inflated(raw)) is not None and hashlib.sha256(raw).digest() not in met:
-        met.add(hashlib.sha256(raw).digest())
-        raw = more
-    try:
-        text = raw.decode("utf-8")
-    except UnicodeDecodeError:
-        return None
-    odd = sum(not (c.isprintable() or c in "\t\r\n") for c in text)
-    return text if text and odd * 20 <= len(text) else None
+        return
+    for source in _sources(raw):
+        if (found := _texts(source)) is not None:
+            yield found
 
 
-def _children(layer: Layer) -> Iterator[Layer]:
+def _children(layer: Layer) -> Iterator[Iterator[Layer]]:
+    """The layers that a layer holds; each comes as the windows in which it is read, mostly one."""
     text = layer.text
     if "%" in text and (got := _substituted(layer, _PERCENT, _percent)):
-        yield got
+        yield iter((got,))
     if ("\\" in text or "&#" in text) and (got := _substituted(layer, _ESCAPE, _escape)):
-        yield got
+        yield iter((got,))
     for pattern in (_BASE64, _WRAPPED):
         for m in pattern.finditer(text):
-            if layer.new(*m.span()) and (inner := _unwrapped(m[0])):
-                yield Layer(inner, whole=layer.place(*m.span()))
+            if layer.new(*m.span()):
+                for inner in _unwrapped(m[0]):
+                    yield (Layer(x, whole=layer.place(*m.span())) for x in inner)
 
 
 def secret_spans(text: str | None) -> tuple[list[Span], list[Span]]:
     """The plain spans and all spans of a text, in order of start, then kind as listed, then end.
 
     A worklist of layers starts with the text. Each layer is scanned with the plain patterns; then its
-    URL escapes, its Unicode escapes and each of its base64 pieces (unpacked if compressed) make further
-    layers. A layer whose text and place were met before is not taken again, so that cycles end and the
+    URL escapes, its Unicode escapes and each of its base64 pieces (unpacked if compressed, all members)
+    make further layers; those too large to be held are read window by window. A layer whose text and place were met before is not taken again, so that cycles end and the
     list runs dry. What a decoded layer shows is reported at the place in the document where it came
     from. A null text counts as empty.
     """
@@ -197,16 +318,25 @@ def secret_spans(text: str | None) -> tuple[list[Span], list[Span]]:
     text = text or ""
     plain = base_spans(text)
     every = set(plain)
-    queue, met = deque([Layer(text)]), {(hash(text), len(text), None)}
-    while queue:
-        layer = queue.popleft()
-        if layer.starts is not None or layer.whole:
-            every.update(Span(s.kind, *layer.place(s.start, s.end)) for s in base_spans(layer.text) if layer.new(s.start, s.end))
-        for child in _children(layer):
-            mark = hash(child.text), len(child.text), child.whole
-            if mark not in met:
-                met.add(mark)
-                queue.append(child)
+    met = {(hash(text), len(text), None)}
+
+    def walk(first: Layer) -> None:
+        queue = deque([first])
+        while queue:
+            layer = queue.popleft()
+            if layer.starts is not None or layer.whole:
+                every.update(Span(s.kind, *layer.place(s.start, s.end)) for s in base_spans(layer.text) if layer.new(s.start, s.end))
+            for windows in _children(layer):
+                ahead = next(windows)
+                while (child := ahead) is not None:
+                    ahead = next(windows, None)
+                    mark = hash(child.text), len(child.text), child.whole
+                    if mark not in met:
+                        met.add(mark)
+                        # all windows but the last are settled at once, so that one is held at a time
+                        queue.append(child) if ahead is None else walk(child)
+
+    walk(Layer(text))
     return sorted(plain, key=order), sorted(every, key=order)
 
 

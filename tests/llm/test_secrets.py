@@ -81,3 +81,43 @@ def test_table(edge, empty):
     assert got[1].spans == got[2].spans == "" and got[1].n_hex == 0
     assert secrets.scanned(edge).count() == 10 and secrets.scanned(empty).count() == 0
     assert secrets.scanned(edge).columns == ["doc_id", "source", "slot", "score", "n_tokens", "n_assign", "n_access", "n_hex", "base_spans", "spans"]
+
+
+def kinds_in(raw):
+    """Kinds that are found in a document that holds ``raw`` in base64; all at the place of the piece."""
+    piece = base64.b64encode(raw).decode()
+    plain, every = secret_spans(f"see {piece} end")
+    return {s.kind for s in every if s not in plain and s[1:] == (4, 4 + len(piece.rstrip("=")) + piece.count("="))}
+
+
+@pytest.mark.parametrize("pack", [gzip.compress, zlib.compress])
+@pytest.mark.parametrize("gap", [b"", b"\0\0\0\0\0"])
+def test_all_members_and_what_follows_are_scanned(pack, gap):
+    harmless = pack(b"nothing to see in here")
+    assert kinds_in(harmless) == set()
+    assert kinds_in(harmless + gap + pack(PLAIN.encode())) == {"assign"}
+    assert kinds_in(harmless + gap + pack(b"more words") + gap + zlib.compress(PLAIN.encode())) == {"assign"}
+    assert kinds_in(gzip.compress(harmless + pack(PLAIN.encode()))) == {"assign"}
+    assert kinds_in(harmless + f"then {PLAIN}".encode()) == {"assign"}
+    assert kinds_in(pack(PLAIN.encode()) + pack(b"cut off " * 9)[:-6]) == {"assign"}
+
+
+@pytest.mark.parametrize("seed", range(30))
+def test_large_layers_are_scanned_in_windows(monkeypatch, seed):
+    rng = __import__("random").Random(seed)
+    words = ["some words", "é", "a %41 b", "x=1", "y :", "\n", ".\n", "= ", "%3d", "\\u003d", "password", base64.b64encode(b"no secret " * 20).decode(), "z" * 90]
+    text = " ".join(rng.choice(words) for _ in range(500))
+    hidden = rng.choice([PLAIN, "password   =   hunter2hunter2", "pass%77ord %3d hunter2hunter2", "password \\u003d hunter2hunter2", base64.b64encode(b"\x41" * 50 + b" " + PLAIN.encode()).decode()])
+    at = rng.randrange(len(text))
+    at = text.find(" ", at) + 1
+    raw = gzip.compress(gzip.compress((text[:at] + hidden + " " + text[at:]).encode()))
+    whole = kinds_in(raw)
+    monkeypatch.setattr(secrets, "LAYER_BYTES", rng.choice([100, 700, 3000]))
+    monkeypatch.setattr(secrets, "PIECE", rng.choice([7, 50, 400]))
+    assert "assign" in whole and kinds_in(raw) == whole
+
+
+def test_a_layer_past_the_bytes_that_are_held(monkeypatch):
+    monkeypatch.setattr(secrets, "LAYER_BYTES", 1 << 12)
+    assert kinds_in(gzip.compress(b"plain words here " * 4000 + PLAIN.encode())) == {"assign"}
+    assert kinds_in(gzip.compress(b"plain words here " * 4000)) == set()
