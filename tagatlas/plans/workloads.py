@@ -232,32 +232,63 @@ def w4_embeddings(spark, sf_dir):
     return _scored({"single_pass": single_pass_vectors(e, 0.5)}, gold)
 
 
-def single_pass_vectors(table: DataFrame, floor: float) -> DataFrame:
-    """``item, cluster``: vectors in order of id, in blocks, each joining its nearest cluster at a cosine of ``floor`` or more.
+def single_pass_vectors(table: DataFrame, floor: float, block_rows: int = 1000) -> DataFrame:
+    """``item, cluster``: vectors in order of id, each joining its nearest cluster at a cosine of ``floor`` or more.
 
-    Weights may be negative, so no early stop is sound; blocks are independent cells, merged by nothing.
+    Weights may be negative, so no early stop is sound. Blocks of consecutive ids are clustered apart; then
+    their clusters, block by block, join the nearest cluster of the blocks before by the same floor, so
+    that clusters hold over the whole table. Only clusters' sums go to that second pass.
     """
     import numpy as np
     import pandas as pd
 
+    class Sums:
+        """Clusters' sums and their unit vectors, in arrays that double."""
+
+        def __init__(self, dim: int) -> None:
+            self.n, self.sums, self.units = 0, np.zeros((16, dim)), np.zeros((16, dim))
+
+        def nearest(self, v: np.ndarray, among: int) -> int:
+            sims = self.units[:among] @ (v / (np.linalg.norm(v) or 1))
+            best = int(np.argmax(sims)) if among else -1
+            return best if best >= 0 and sims[best] >= floor else -1
+
+        def add(self, v: np.ndarray, at: int) -> int:
+            if at < 0:
+                at, self.n = self.n, self.n + 1
+                if at == len(self.sums):
+                    self.sums, self.units = (np.concatenate([x, np.zeros_like(x)]) for x in (self.sums, self.units))
+            self.sums[at] += v
+            self.units[at] = self.sums[at] / (np.linalg.norm(self.sums[at]) or 1)
+            return at
+
     def run(group: pd.DataFrame) -> pd.DataFrame:
         group = group.sort_values("vec_id")
-        sums: list[np.ndarray] = []
-        own = []
+        found, own = Sums(len(group["embedding"].iloc[0])), []
         for v in group["embedding"]:
             v = np.asarray(v, float)
             v = v / (np.linalg.norm(v) or 1)
-            sims = [float(s @ v / (np.linalg.norm(s) or 1)) for s in sums]
-            best = int(np.argmax(sims)) if sims else -1
-            if best < 0 or sims[best] < floor:
-                best = len(sums)
-                sums.append(v.copy())
-            else:
-                sums[best] += v
-            own.append(f"{group['block'].iloc[0]}-{best}")
-        return pd.DataFrame({"item": group["vec_id"], "cluster": own})
-
-    return table.select("vec_id", "embedding", F.floor(F.col("vec_id") / 1000).alias("block")).groupBy("block").applyInPandas(run, "item long, cluster string")
+            own.append(found.add(v, found.nearest(v, found.n)))
+        firsts = {c: k for k, c in reversed(list(enumerate(own)))}
+        held = [found.sums[c].tolist() if firsts[c] == k else None for k, c in enumerate(own)]
+        return pd.DataFrame({"item": group["vec_id"], "block": group["block"], "part": own, "total": held})
+
+    def join(parts: pd.DataFrame) -> pd.DataFrame:
+        found, names, out = Sums(len(parts["total"].iloc[0])), [], []
+        for block, group in parts.sort_values(["block", "part"]).groupby("block"):
+            before = found.n
+            for part, total in zip(group["part"], group["total"], strict=True):
+                v = np.asarray(total, float)
+                at = found.add(v, found.nearest(v, before))
+                if at == len(names):
+                    names.append(f"{block}-{part}")
+                out.append((block, part, names[at]))
+        return pd.DataFrame(out, columns=["block", "part", "cluster"])
+
+    blocks = table.select("vec_id", "embedding", F.floor(F.col("vec_id") / block_rows).alias("block")).groupBy("block")
+    own = once(blocks.applyInPandas(run, "item long, block long, part long, total array<double>"))
+    joined = own.where("total is not null").select("block", "part", "total").groupBy().applyInPandas(join, "block long, part long, cluster string")
+    return own.join(joined, ["block", "part"]).select("item", "cluster")
 
 
 def _method_rankings(f: DataFrame, cell: list[str], depth: int) -> dict[str, DataFrame]:

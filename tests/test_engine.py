@@ -6,6 +6,7 @@ from collections import Counter
 from pathlib import Path
 
 import duckdb
+import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -327,3 +328,17 @@ def test_plans_have_no_cartesian_products_and_push_filters(spark, sf):
     assert "CartesianProduct" not in plan and "BatchEvalPython" not in plan
     scan = queries.QUERIES["popularity"](spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "ReadSchema: struct<event_id:bigint,ts:timestamp_ntz" in scan
+
+
+def test_vector_clusters_hold_over_blocks(spark):
+    """Three directions that return in every block of ids, and a fourth that only later blocks have."""
+    axes = np.eye(4)
+    kinds = [k % 3 if k < 30 else k % 4 for k in range(90)]
+    rows = [(k, [float(x) for x in axes[c] * 3 + np.random.default_rng(k).normal(size=4) * 0.2]) for k, c in enumerate(kinds)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    for block_rows in (1000, 30, 7):
+        found = {r.item: r.cluster for r in workloads.single_pass_vectors(df, 0.5, block_rows).collect()}
+        assert len(found) == 90 and len(set(found.values())) == 4 == len({(found[k], c) for k, c in enumerate(kinds)})
+    far = spark.createDataFrame([(k, [float(x) for x in axes[c]]) for k, c in ((1, 0), (1001, 0), (2001, 1), (5000, 0))], "vec_id long, embedding array<float>")
+    found = {r.item: r.cluster for r in workloads.single_pass_vectors(far, 0.5).collect()}
+    assert found[1] == found[1001] == found[5000] != found[2001]
