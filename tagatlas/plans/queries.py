@@ -305,6 +305,12 @@ def sorted_lists(spark, sf_dir):
     return rank.sorted_lists(_rounded(spark, sf_dir), CELL_DAY).where("rank <= 3")
 
 
+@query
+def sorted_lists_whole(spark, sf_dir):
+    """The lists to any depth, as the top-k walk reads them."""
+    return rank.sorted_lists(_rounded(spark, sf_dir), CELL_DAY)
+
+
 @query
 def topk_accesses(spark, sf_dir):
     return rank.topk_accesses(_rounded(spark, sf_dir), WEIGHTS, TOP, CELL_DAY)

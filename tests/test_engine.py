@@ -342,3 +342,10 @@ def test_vector_clusters_hold_over_blocks(spark):
     far = spark.createDataFrame([(k, [float(x) for x in axes[c]]) for k, c in ((1, 0), (1001, 0), (2001, 1), (5000, 0))], "vec_id long, embedding array<float>")
     found = {r.item: r.cluster for r in workloads.single_pass_vectors(far, 0.5).collect()}
     assert found[1] == found[1001] == found[5000] != found[2001]
+
+
+def test_whole_lists_hold_every_event_of_a_cell(spark, sf):
+    n = queries.QUERIES["localness"](spark, sf).count()
+    whole = queries.QUERIES["sorted_lists_whole"](spark, sf)
+    assert whole.count() == 3 * n > queries.QUERIES["sorted_lists"](spark, sf).count()
+    assert whole.where("rank > 3").count() > 0
