@@ -20,6 +20,8 @@ SHARED_FILTERS, FILTER_ROWS = 16.0, 8.0
 SKETCH_WORDS = 2
 #: Share of drawn pairs at the limit that must meet under a code, and the radians by which caps grow until they do.
 MET, WIDER = 0.995, 0.03
+#: Filters that every vector has at the least.
+LEAST_FILTERS = 8
 #: Vectors of a group where all pairs are compared, and inner products that decoding holds at once.
 GROUP_ROWS, HELD = 1000, 1 << 22
 
@@ -108,16 +110,20 @@ def planned(rows: int, dim: int, cosine: float) -> Code:
     return every
 
 
-@cache
 def _directions(code: Code) -> tuple[list[np.ndarray], list[np.ndarray], np.ndarray]:
     """The random rotations, each block's unit vectors, and the normals of the sign sketch."""
-    rng = np.random.default_rng(code.seed + code.dim)
-    turns = [np.linalg.qr(rng.standard_normal((code.dim, code.dim)))[0] for _ in range(code.turns if code.blocks else 0)]
+    return _drawn(code.dim, code.blocks, code.size, code.turns, code.seed)
+
+
+@cache
+def _drawn(dim: int, blocks: int, size: int, n_turns: int, seed: int) -> tuple[list[np.ndarray], list[np.ndarray], np.ndarray]:
+    rng = np.random.default_rng(seed + dim)
+    turns = [np.linalg.qr(rng.standard_normal((dim, dim)))[0] for _ in range(n_turns if blocks else 0)]
     parts = []
-    for width in (len(x) for x in np.array_split(np.arange(code.dim), code.blocks)) if code.blocks else ():
-        part = rng.standard_normal((code.size, width))
+    for width in (len(x) for x in np.array_split(np.arange(dim), blocks)) if blocks else ():
+        part = rng.standard_normal((size, width))
         parts.append(part / np.linalg.norm(part, axis=1, keepdims=True))
-    return turns, parts, rng.standard_normal((code.dim, 64 * SKETCH_WORDS))
+    return turns, parts, rng.standard_normal((dim, 64 * SKETCH_WORDS))
 
 
 def decoded(vectors: np.ndarray, code: Code) -> list[np.ndarray]:
@@ -151,6 +157,18 @@ def decoded(vectors: np.ndarray, code: Code) -> list[np.ndarray]:
     return [np.concatenate(x) if x else np.empty(0, np.int64) for x in out]
 
 
+def decoded_widely(vectors: np.ndarray, code: Code) -> list[np.ndarray]:
+    """As :func:`decoded`, but vectors under fewer than ``LEAST_FILTERS`` filters are decoded with wider caps until they have as many, or all there are."""
+    out = decoded(vectors, code)
+    few, height = [i for i, x in enumerate(out) if len(x) < LEAST_FILTERS], code.height
+    while few and height > -1:
+        height -= WIDER
+        for i, x in zip(few, decoded(vectors[few], replace(code, height=height)), strict=True):
+            out[i] = x
+        few = [i for i in few if len(out[i]) < LEAST_FILTERS]
+    return out
+
+
 def grouped(reps: np.ndarray, code: Code) -> list[np.ndarray]:
     """For each vector, the numbers of its group's pairs with all groups, so that any two meet under one filter or more."""
     own, others = (pd.util.hash_array(reps.astype(np.int64)) % np.uint64(code.size)).astype(np.int64), np.arange(code.size)
@@ -182,7 +200,7 @@ def near_vectors(table: DataFrame, cosine: float = 0.9, id_col: str = "vec_id",
     gathered, so a crowded filter is split like any skewed join. Only vectors of one length are compared.
     Where filters save nothing (few vectors or dimensions) all links are found; else the share found is a
     matter of chance: over 0.99 at the limit, as :func:`planned` checks on drawn pairs. A class that is
-    under no filter meets all others.
+    under few filters takes wider caps, so that it meets the others as well as they meet each other.
 
     Vectors that are null, zero, or hold null or non-finite components link with nothing. Rows with a null
     id are left out; rows that repeat an id and its vector count as copies (an id is taken to name one
@@ -201,8 +219,7 @@ def near_vectors(table: DataFrame, cosine: float = 0.9, id_col: str = "vec_id",
                 v = np.array(part["v"].tolist(), dtype=np.float64).reshape(len(part), dim)
                 v /= np.abs(v).max(axis=1, keepdims=True)
                 v /= np.linalg.norm(v, axis=1, keepdims=True)
-                marks, ids = sketches(v, code), decoded(v, code) if code.blocks else grouped(part["rep"].to_numpy(), code)
-                ids = [x if len(x) else np.array([-1]) for x in ids]
+                marks, ids = sketches(v, code), decoded_widely(v, code) if code.blocks else grouped(part["rep"].to_numpy(), code)
                 sizes = [len(x) for x in ids]
                 yield pd.DataFrame({"rep": np.repeat(part["rep"].to_numpy(), sizes), "dim": np.int32(dim), "filter": np.concatenate(ids) if ids else [], "s0": np.repeat(marks[:, 0], sizes), "s1": np.repeat(marks[:, 1], sizes)})
 
@@ -210,12 +227,10 @@ def near_vectors(table: DataFrame, cosine: float = 0.9, id_col: str = "vec_id",
     caps = written(caps, "caps")
     chance = float(np.arccos(cosine) / np.pi)
     far = int(64 * SKETCH_WORDS * chance + 5.5 * sqrt(64 * SKETCH_WORDS * chance * (1 - chance))) + 1
-    a, b = caps.where("filter >= 0").alias("a"), caps.where("filter >= 0").alias("b")
+    a, b = caps.alias("a"), caps.alias("b")
     apart = F.bit_count(F.col("a.s0").bitwiseXOR(F.col("b.s0"))) + F.bit_count(F.col("a.s1").bitwiseXOR(F.col("b.s1")))
     met = a.join(b, (F.col("a.filter") == F.col("b.filter")) & (F.col("a.dim") == F.col("b.dim")) & (F.col("a.rep") < F.col("b.rep")) & (apart <= far))
-    lone = F.broadcast(caps.where("filter < 0").select(F.col("rep").alias("one"), "dim"))
-    alone = classes.select("rep", "dim").join(lone, "dim").where("rep <> one").select(F.least("rep", "one").alias("a"), F.greatest("rep", "one").alias("b"))
-    pairs = met.select(F.col("a.rep").alias("a"), F.col("b.rep").alias("b")).union(alone).distinct()
+    pairs = met.select(F.col("a.rep").alias("a"), F.col("b.rep").alias("b")).distinct()
     side = lambda n: classes.select(F.col("rep").alias(n), F.col("v").alias(f"v{n}"), F.col("norm").alias(f"n{n}"), F.col("copies").alias(f"c{n}"))
     links = pairs.join(side("a"), "a").join(side("b"), "b").where(dot(F.col("va"), F.col("vb")) >= cosine * F.col("na") * F.col("nb"))
     links = written(links.select("a", "b", "ca", "cb"), "vector-links")

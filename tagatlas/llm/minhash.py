@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .graph import components
-from .shared import dropped, portions, small, written
+from .shared import dropped, portions, small, unused, written
 
 BINS, ROWS = 128, 4
 BANDS = BINS // ROWS
@@ -119,13 +119,15 @@ def signatures(docs: DataFrame, words: int, id_col: str = "doc_id", text_col: st
     return docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text")).mapInPandas(run, "doc long, n_shingles long, digest binary, bands array<long>")
 
 
-def _sets(docs: DataFrame, words: int, id_col: str, text_col: str) -> DataFrame:
+def _sets(texts: DataFrame, words: int) -> DataFrame:
+    """``rep, shingles`` of ``rep, text``."""
+
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         hashes = WordHashes()
         for batch in portions(batches):
             yield pd.DataFrame({"rep": batch["rep"], "shingles": [shingle_set(t, words, hashes).view(np.int64) for t in batch["text"]]})
 
-    return docs.select(F.col(id_col).cast("long").alias("rep"), F.col(text_col).alias("text")).mapInPandas(run, "rep long, shingles array<long>")
+    return texts.mapInPandas(run, "rep long, shingles array<long>")
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -175,9 +177,12 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col:
     keyed = classes.select("rep", F.explode("bands").alias("key"))
     shared = keyed.groupBy("key").agg(F.count("*").alias("members"), F.min("rep").alias("least")).where("members > 1")
     buckets = written(keyed.join(shared, "key").select("key", "rep", "least"), "buckets")
-    ids = buckets.select(F.col("rep").alias("_rep")).distinct()
-    chosen = docs.where(F.col(id_col).isNotNull()).join(small(ids), F.col(id_col) == F.col("_rep"), "left_semi")
-    sets = written(_sets(chosen, words, id_col, text_col), "sets")
+    ids = buckets.select("rep").distinct()
+    texts = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("rep"), F.col(text_col).alias("text"))
+    texts = texts.join(small(ids), "rep", "left_semi")
+    if marks.groupBy("doc").agg(F.count("*").alias("n")).where("n > 1").limit(1).count():
+        texts = texts.dropDuplicates(["rep"])
+    sets = written(_sets(texts, words), "sets")
     one = lambda pairs: pairs.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct()
 
     stars = written(_verified(one(buckets.select(F.col("rep").alias("a"), F.col("least").alias("b"))), sets, percent), "stars")
@@ -200,6 +205,11 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col:
 
 
 def deduplicated(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
-    """The rows of ``docs`` that stay, one document of each group of near copies; rows without an id stay."""
-    found = near_duplicates(docs, words, percent).where("doc <> component").select(F.col("doc").alias("_doc")).distinct()
-    return docs.join(small(found), docs["doc_id"] == F.col("_doc"), "left_anti")
+    """The rows of ``docs`` that stay, one document of each group of near copies; all columns as they are, whatever their names.
+
+    Rows without an id stay, and so do null, empty and wordless texts. Rows that repeat an id and its text
+    are one document: they stay or go together. An empty table gives an empty table.
+    """
+    (gone,) = unused(docs.columns, "_gone")
+    found = near_duplicates(docs, words, percent).where("doc <> component").select(F.col("doc").alias(gone)).distinct()
+    return docs.join(small(found), docs["doc_id"].cast("long") == F.col(gone), "left_anti")

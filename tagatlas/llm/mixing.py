@@ -12,7 +12,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .quality import shape
-from .shared import portions, written
+from .shared import portions, unused, written
 
 #: Hashed features of the domain classifier, and the bound on labelled rows that are fitted.
 FEATURES, FIT_ROWS = 1 << 14, 8000
@@ -22,8 +22,8 @@ TEMPER = 0.25
 TRIED = (1.0, 0.5, 0.25)
 #: Most steps of the descent, and the relative miss of any target at which it ends.
 STEPS, CLOSE = 40, 1e-4
-#: The descent also ends when a round leaves more than this share of the greatest miss.
-GAIN = 0.98
+#: The descent also ends when so many rounds in a row leave more than this share of the squared miss.
+GAIN, PATIENCE = 0.98, 4
 
 
 @dataclass
@@ -170,18 +170,20 @@ def fitted_rates(parts: DataFrame, targets: np.ndarray) -> tuple[list[np.ndarray
         return [(got[k * n : k * (n + 1)], got[cut + k * k * n : cut + k * k * (n + 1)].reshape(k, k)) for n in range(len(tried))]
 
     off = lambda sums: float(np.abs(targets - sums).max())
+    square = lambda sums: float(((targets - sums) ** 2).sum())
     steps: list[np.ndarray] = []
     sums, whole = outcomes([steps])[0]
-    live = whole
-    while off(sums) > CLOSE * max(1.0, targets.max()) and len(steps) < STEPS:
+    live, idle = whole, 0
+    while off(sums) > CLOSE * max(1.0, targets.max()) and len(steps) < STEPS and idle < PATIENCE:
         moves = [share * (np.linalg.pinv(live) @ (targets - sums)) for share in TRIED]
         if live is not whole:
             moves.append(np.linalg.pinv(whole) @ (targets - sums))
         tried = [[*steps, move] for move in moves]
         found = outcomes(tried)
-        best = min(range(len(found)), key=lambda n: off(found[n][0]))
-        if off(found[best][0]) > GAIN * off(sums):
+        best = min(range(len(found)), key=lambda n: square(found[n][0]))
+        if square(found[best][0]) >= square(sums):
             break
+        idle = idle + 1 if square(found[best][0]) > GAIN * square(sums) else 0
         steps, (sums, live) = tried[best], found[best]
     return steps, sums
 
@@ -209,8 +211,13 @@ def mixed(docs: DataFrame, labelled: DataFrame, weights: dict[str, float], domai
 
 
 def resampled(docs: DataFrame, labelled: DataFrame, weights: dict[str, float], domain_col: str = "domain", total: float | None = None) -> DataFrame:
-    """The rows of ``docs``, each as often as :func:`mixed` takes it; all columns as they are."""
+    """The rows of ``docs``, each as often as :func:`mixed` takes it; all columns as they are, whatever their names.
+
+    Rows that repeat an id and its text are drawn alike. Rows with a null id are drawn by their text. An
+    empty table gives an empty table.
+    """
     taken, _ = mixed(docs, labelled, weights, domain_col, total)
-    taken = taken.where("copies > 0").groupBy(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key")).agg(F.max("copies").alias("_copies"))
-    met = docs.join(taken, F.col("doc_id").cast("long").eqNullSafe(F.col("_id")) & (F.xxhash64("text") == F.col("_key")))
-    return met.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))).select(*docs.columns)
+    doc, key, copies, turn = unused([*docs.columns, *taken.columns], "_id", "_key", "_copies", "_turn")
+    taken = taken.where("copies > 0").groupBy(F.col("doc_id").alias(doc), F.col("text_key").alias(key)).agg(F.max("copies").alias(copies))
+    met = docs.join(taken, F.col("doc_id").cast("long").eqNullSafe(F.col(doc)) & (F.xxhash64("text") == F.col(key)))
+    return met.select(*docs.columns, F.explode(F.sequence(F.lit(1), F.col(copies).cast("int"))).alias(turn)).drop(turn)

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -16,25 +15,24 @@ from .shared import portions
 
 #: Hashed features, the bound on labelled rows that are fitted, and the score from which a text passes.
 FEATURES, FIT_ROWS, PASS = 1 << 19, 6000, 0.7
-_RUNS = re.compile(r"([^\W\d_])|(\d)|(_|[^\w\s])", re.S)
 _A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
 _TOP = np.uint64(64 - (FEATURES.bit_length() - 1))
 
 
 def shape(word: str) -> str:
-    """Letters as x or X, digits as 9, other signs as they are; runs count once, of signs up to three."""
+    """Letters as x or X, digits as 9, other signs as they are; runs of a kind count once, of a sign up to three."""
     core, last = (word, "") if word.isalpha() else (word[:-1], word[-1:])
-    if core.isalpha() and len(word) <= 64 and not last.isalnum():  # most words: letters, alone or before one sign
+    if core.isalpha() and not last.isalnum():  # most words: letters, alone or before one sign
         if core.islower():
             return "x" + last
         if core[1:].islower() and core[0].isupper():
             return "Xx" + last
     out: list[str] = []
-    for c in word[:64]:
+    for c in word:
         k = ("X" if c.isupper() else "x") if c.isalpha() else "9" if c.isdigit() else c
         if not (out and out[-1] == k and (k in "Xx9" or out[-3:] == [k] * 3)):
             out.append(k)
-    return "".join(out[:10])
+    return "".join(out)
 
 
 class WordFacts(dict):
@@ -45,7 +43,7 @@ class WordFacts(dict):
     def __missing__(self, word: str) -> tuple[int, int]:
         if len(self) >= self.most:
             self.clear()
-        got = self[word] = (xxhash.xxh3_64_intdigest(word.encode("utf-8", "surrogatepass")), xxhash.xxh3_64_intdigest(shape(word)))
+        got = self[word] = (xxhash.xxh3_64_intdigest(word.encode("utf-8", "surrogatepass")), xxhash.xxh3_64_intdigest(shape(word).encode("utf-8", "surrogatepass")))
         return got
 
 
@@ -179,12 +177,14 @@ def held_out(doc: Column) -> Column:
 def train(docs: DataFrame, labels: DataFrame, label_col: str = "quality", most: int = FIT_ROWS, text_col: str = "text") -> Model:
     """Fit on at most ``most`` labelled rows outside the held-out part: those of the least hashes of their ids.
 
-    That bound is all that reaches the driver, as packed feature numbers. Labels that are null, and ids
-    that are null or carry no document, are left out; repeated rows count as often as they come.
+    That bound is all that reaches the driver, as packed feature numbers: a row for each label that is
+    taken, of the least of the texts that have its id. Labels that are null, and ids that are null or carry
+    no document, are left out; labels that repeat an id count once for each value.
     """
     usable = labels.where(F.col(label_col).isNotNull() & F.col("doc_id").isNotNull()).where(~held_out(F.col("doc_id")))
-    chosen = usable.select(F.col("doc_id").alias("_id"), F.col(label_col).cast("int").alias("_label")).orderBy(F.xxhash64("_id"), "_id", "_label").limit(most)
-    texts = docs.select("doc_id", F.col(text_col).alias("_text")).join(F.broadcast(chosen), F.col("doc_id") == F.col("_id")).select("_id", "_text", "_label")
+    chosen = usable.select(F.col("doc_id").alias("_id"), F.col(label_col).cast("int").alias("_label")).distinct().orderBy(F.xxhash64("_id"), "_id", "_label").limit(most)
+    texts = docs.select("doc_id", F.col(text_col).alias("_text")).join(F.broadcast(chosen), F.col("doc_id") == F.col("_id"))
+    texts = texts.groupBy("_id", "_label").agg(F.min("_text").alias("_text"))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         facts = WordFacts()

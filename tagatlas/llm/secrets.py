@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import base64
-import binascii
 import codecs
 import hashlib
 import re
@@ -31,7 +30,12 @@ _HEX = re.compile(rf"[0-9a-f]{{{LEAST['hex']},}}")
 _PERCENT = re.compile(r"(?:%[0-9A-Fa-f]{2})+")
 _ESCAPE = re.compile(r"(?:\\u[0-9a-fA-F]{4})+|\\u\{[0-9a-fA-F]{1,6}\}|\\U[0-9a-fA-F]{8}|(?:\\x[0-9a-fA-F]{2})+|&#[0-9]{1,7};|&#[xX][0-9a-fA-F]{1,6};")
 _BASE64 = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
-_WRAPPED = re.compile(r"(?<![A-Za-z0-9+/])[A-Za-z0-9+/]{40,}+(?:\r?\n[A-Za-z0-9+/]{2,}+)+={0,2}")
+_WRAPPED = re.compile(r"(?<![A-Za-z0-9+/])[A-Za-z0-9+/]{16,}+(?:\r?\n[A-Za-z0-9+/]{2,}+)+={0,2}")
+#: Whole sequences of UTF-8, and what makes an escape of each sign that begins one.
+_UTF8 = re.compile(rb"(?:[\x00-\x7f]|[\xc2-\xdf][\x80-\xbf]|\xe0[\xa0-\xbf][\x80-\xbf]|[\xe1-\xec\xee\xef][\x80-\xbf]{2}|\xed[\x80-\x9f][\x80-\xbf]|\xf0[\x90-\xbf][\x80-\xbf]{2}|[\xf1-\xf3][\x80-\xbf]{3}|\xf4[\x80-\x8f][\x80-\xbf]{2})+")
+_BODIES = {"%": re.compile(r"[0-9A-Fa-f]{2}"), "\\": re.compile(r"u[0-9a-fA-F]{4}|u\{[0-9a-fA-F]{1,6}\}|U[0-9a-fA-F]{8}|x[0-9a-fA-F]{2}"), "&": re.compile(r"#[0-9]{1,7};|#[xX][0-9a-fA-F]{1,6};")}
+#: Escapes of escapes in a row from which they are undone at once, but for the last.
+CHAIN = 16
 #: Ends of windows: a blank or line end between two pieces without escapes that no match, plain or after decoding, reaches across.
 _CUT = re.compile(r"(?<!\S)[^\s%\\&]*(?:[^\s%\\&:=](\x20)[^\s%\\&:=]|[^\s%\\&A-Za-z0-9+/](\n)[^\s%\\&])[^\s%\\&]*(?=\s)")
 
@@ -79,35 +83,58 @@ def base_spans(text: str) -> list[Span]:
     return found
 
 
-def _percent(run: str) -> str | None:
-    try:
-        return bytes.fromhex(run.replace("%", "")).decode("utf-8")
-    except ValueError:
-        return None
+Piece = tuple[int, int, str]
+
 
+def _percent(run: str) -> list[Piece]:
+    """The parts of a run of percent escapes that are whole UTF-8, decoded; other bytes stay as they stand."""
+    raw = bytes.fromhex(run.replace("%", ""))
+    return [(3 * m.start(), 3 * m.end(), m[0].decode()) for m in _UTF8.finditer(raw)]
+
+
+def _escaped(run: str) -> str:
+    if run.startswith("&#"):
+        digits = run[2:-1]
+        return chr(int(digits[1:], 16) if digits[0] in "xX" else int(digits))
+    if run.startswith("\\u{"):
+        return chr(int(run[3:-1], 16))
+    if run.startswith("\\U"):
+        return chr(int(run[2:], 16))
+    if run.startswith("\\x"):
+        raw = bytes.fromhex(run.replace("\\x", ""))
+        try:
+            return raw.decode("utf-8")
+        except ValueError:
+            return raw.decode("latin-1")
+    return b"".join(bytes.fromhex(h) for h in run.split("\\u")[1:]).decode("utf-16-be", "replace")
 
-def _escape(run: str) -> str | None:
+
+def _escape(run: str) -> list[Piece]:
     try:
-        if run.startswith("&#"):
-            digits = run[2:-1]
-            return chr(int(digits[1:], 16) if digits[0] in "xX" else int(digits))
-        if run.startswith("\\u{"):
-            return chr(int(run[3:-1], 16))
-        if run.startswith("\\U"):
-            return chr(int(run[2:], 16))
-        if run.startswith("\\x"):
-            raw = bytes.fromhex(run.replace("\\x", ""))
-            try:
-                return raw.decode("utf-8")
-            except ValueError:
-                return raw.decode("latin-1")
-        return b"".join(bytes.fromhex(h) for h in run.split("\\u")[1:]).decode("utf-16-be")
+        return [(0, len(run), _escaped(run))]
     except (ValueError, OverflowError):
-        return None
+        return []
+
+
+def _unchained(text: str, sign: str, at: int) -> tuple[str, int]:
+    """The sign and the body's place of the last escape of a chain, which ``sign`` and ``at`` start and whose escapes each decode to the next one's sign; the same two if the chain is short."""
+    links, now, place = 0, sign, at
+    while pattern := _BODIES.get(now):
+        m = pattern.match(text, place)
+        got = m and (_percent("%" + m[0]) if now == "%" else _escape(now + m[0]))
+        if not got or got[0][2] not in _BODIES or not _BODIES[got[0][2]].match(text, m.end()):
+            break
+        links, now, place = links + 1, got[0][2], m.end()
+    return (now, place) if links >= CHAIN else (sign, at)
+
 
+def _substituted(layer: Layer, pattern: re.Pattern, decode: Callable[[str], list[Piece]]) -> Layer | None:
+    """The layer with every run of a text encoding decoded, keeping each code point's place; None if none decodes.
 
-def _substituted(layer: Layer, pattern: re.Pattern, decode: Callable[[str], str | None]) -> Layer | None:
-    """The layer with every run of a text encoding decoded, keeping each code point's place; None if none decodes."""
+    Escapes of an escape's own sign could nest as deep as the text is long. Such a chain shows nothing
+    new before its end, since no pattern has the signs that begin escapes, so it is cut short at once.
+    """
+    text = layer.text
     parts: list[str] = []
     starts: list[int] = []
     ends: list[int] = []
@@ -116,31 +143,43 @@ def _substituted(layer: Layer, pattern: re.Pattern, decode: Callable[[str], str
 
     def keep(upto: int) -> None:
         nonlocal size
-        parts.append(layer.text[at:upto])
+        parts.append(text[at:upto])
         starts.extend(range(at, upto) if layer.starts is None else layer.starts[at:upto])
         ends.extend(range(at + 1, upto + 1) if layer.ends is None else layer.ends[at:upto])
         size += upto - at
 
-    for m in pattern.finditer(layer.text):
-        got = decode(m[0])
-        if got is None or got == m[0]:
-            continue
-        keep(m.start())
-        share = len(m[0]) / len(got) if got else 0
+    def put(a: int, b: int, got: str) -> None:
+        nonlocal size, at
+        share = (b - a) / len(got)
         even = share == int(share) and share > 0
         for k in range(len(got)):
-            a, b = (m.start() + int(k * share), m.start() + int((k + 1) * share)) if even else (m.start(), m.end())
-            starts.append(a if layer.starts is None else layer.starts[a])
-            ends.append(b if layer.ends is None else layer.ends[b - 1])
+            x, y = (a + int(k * share), a + int((k + 1) * share)) if even else (a, b)
+            starts.append(x if layer.starts is None else layer.starts[x])
+            ends.append(y if layer.ends is None else layer.ends[y - 1])
         parts.append(got)
-        runs.append((size, size + len(got)))
         size += len(got)
-        at = m.end()
+        at = b
+
+    for m in pattern.finditer(text):
+        if m.end() <= at:
+            continue
+        for a, b, got in decode(m[0]):
+            a, b = m.start() + a, m.start() + b
+            if a < at or not got or got == text[a:b]:
+                continue
+            keep(a)
+            before = size
+            put(a, b, got)
+            if got[-1] in _BODIES:
+                sign, at = _unchained(text, got[-1], b)
+                parts[-1] = got[:-1] + sign
+                ends[-1] = at if layer.ends is None else layer.ends[at - 1]
+            runs.append((before, size))
     if not runs:
         return None
-    keep(len(layer.text))
-    text = "".join(parts)
-    return Layer(text, whole=layer.whole, decoded=runs) if layer.whole else Layer(text, starts, ends, decoded=runs)
+    keep(len(text))
+    out = "".join(parts)
+    return Layer(out, whole=layer.whole, decoded=runs) if layer.whole else Layer(out, starts, ends, decoded=runs)
 
 
 Source = Callable[[], Iterator[bytes]]
@@ -231,24 +270,16 @@ def _sources(raw: bytes) -> Iterator[Source]:
             todo.append(rest)
 
 
-def _texts(source: Source) -> Iterator[str] | None:
-    """A source's text, at once or in windows if it is large; None if it isn't text."""
-    size = odd = long = 0
-    held: list[str] | None = []
-    decoder = codecs.getincrementaldecoder("utf-8")()
-    try:
-        for piece in _ended(source()):
-            size += len(piece)
-            part = decoder.decode(piece, final=not piece)
-            long, odd = long + len(part), odd + sum(not (c.isprintable() or c in "\t\r\n") for c in part)
-            held = held if held is not None and size <= LAYER_BYTES else None
-            if held is not None:
-                held.append(part)
-    except UnicodeDecodeError:
-        return None
-    if not long or odd * 20 > long:
-        return None
-    return _windows(source) if held is None else iter(("".join(held),))
+def _texts(source: Source) -> Iterator[str]:
+    """A source's text, at once or in windows if it is large; bytes that aren't UTF-8 count as one odd sign each."""
+    held: list[bytes] = []
+    size = 0
+    for piece in source():
+        size += len(piece)
+        if size > LAYER_BYTES:
+            return _windows(source)
+        held.append(piece)
+    return iter((b"".join(held).decode("utf-8", "replace"),))
 
 
 def _ended(pieces: Iterator[bytes]) -> Iterator[bytes]:
@@ -259,7 +290,7 @@ def _ended(pieces: Iterator[bytes]) -> Iterator[bytes]:
 
 def _windows(source: Source) -> Iterator[str]:
     """A large text in windows of about ``LAYER_BYTES``, longer where it has no place for a cut."""
-    decoder = codecs.getincrementaldecoder("utf-8")()
+    decoder = codecs.getincrementaldecoder("utf-8")("replace")
     parts: list[str] = []
     size = 0
     for piece in _ended(source()):
@@ -278,17 +309,11 @@ def _windows(source: Source) -> Iterator[str]:
 
 
 def _unwrapped(run: str) -> Iterator[Iterator[str]]:
-    """The texts in a run of base64 digits, through any compressed layers."""
-    bare = re.sub(r"[\r\n=]", "", run)
-    if len(bare) % 4 == 1:
-        return
-    try:
-        raw = base64.b64decode((bare + "=" * (-len(bare) % 4)).translate({45: "+", 95: "/"}), validate=True)
-    except (binascii.Error, ValueError):
-        return
-    for source in _sources(raw):
-        if (found := _texts(source)) is not None:
-            yield found
+    """The texts in a run of base64 digits, through any compressed layers; a digit too many at the end is left out."""
+    bare = re.sub(r"[\r\n=]", "", run).translate({45: "+", 95: "/"})
+    bare = bare[: len(bare) - (len(bare) % 4 == 1)]
+    for source in _sources(base64.b64decode(bare + "=" * (-len(bare) % 4))):
+        yield _texts(source)
 
 
 def _children(layer: Layer) -> Iterator[Iterator[Layer]]:

@@ -7,6 +7,8 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .shared import unused
+
 #: A prime; over a hundred times the usual number of shards, so that shares differ by under a hundredth.
 SLOTS = 65537
 
@@ -51,10 +53,11 @@ def placed(df: DataFrame, key: str, shards: list[str], slots: int = SLOTS, weigh
     """
     spark: SparkSession = df.sparkSession
     table = filled_table(shards, slots, weights)
-    lookup = spark.createDataFrame([(k, shards[s]) for k, s in enumerate(table.tolist())], "_slot long, _shard string")
-    kept = [c for c in df.columns if c not in ("slot", "shard")]
+    at, name = unused(df.columns, "_slot", "_shard")
+    lookup = spark.createDataFrame([(k, shards[s]) for k, s in enumerate(table.tolist())], f"`{at}` long, `{name}` string")
+    kept = [F.col(c) for c in df.columns if c.lower() not in ("slot", "shard")]
     slot = F.when(F.col(key).isNull(), F.lit(0)).otherwise(F.pmod(F.xxhash64(F.col(key).cast("string")), F.lit(slots))).cast("long")
-    return df.withColumn("_slot", slot).join(F.broadcast(lookup), "_slot").select(*kept, F.col("_slot").alias("slot"), F.col("_shard").alias("shard"))
+    return df.withColumn(at, slot).join(F.broadcast(lookup), at).select(*kept, F.col(at).alias("slot"), F.col(name).alias("shard"))
 
 
 def moved(before: np.ndarray, after: np.ndarray) -> float:

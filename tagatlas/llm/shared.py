@@ -6,7 +6,7 @@ import atexit
 import shutil
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -32,7 +32,7 @@ def shared_folder(spark: SparkSession) -> str:
     found = spark.conf.get("spark.checkpoint.dir", None)
     if found:
         return found.rstrip("/")
-    if not spark.sparkContext.master.startswith("local["):
+    if spark.sparkContext.master != "local" and not spark.sparkContext.master.startswith("local["):
         raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
     own = getattr(spark.sparkContext, "_tagatlas_folder", None)
     if own is None:
@@ -42,8 +42,24 @@ def shared_folder(spark: SparkSession) -> str:
     return f"file://{own}"
 
 
+def own_folder(spark: SparkSession) -> str:
+    """The part of the shared folder that this application writes to."""
+    return f"{shared_folder(spark)}/tagatlas-{spark.sparkContext.applicationId}"
+
+
 def fresh_path(spark: SparkSession, label: str) -> str:
-    return f"{shared_folder(spark)}/{label}-{uuid.uuid4().hex}"
+    return f"{own_folder(spark)}/{label}-{uuid.uuid4().hex}"
+
+
+def removed(spark: SparkSession, path: str) -> None:
+    """Delete a file or folder of any store that Hadoop knows; one that isn't there is fine."""
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+
+
+def cleared(spark: SparkSession) -> None:
+    """Delete all that this application wrote to the shared folder, once its results have been read or stored."""
+    removed(spark, own_folder(spark))
 
 
 def written(df: DataFrame, label: str) -> DataFrame:
@@ -62,10 +78,19 @@ def written(df: DataFrame, label: str) -> DataFrame:
 def dropped(*tables: DataFrame) -> None:
     """Remove tables made by :func:`written` that nothing reads any more."""
     for table in tables:
-        spark, path = table.sparkSession, table._tagatlas_path
-        jvm = spark._jvm
-        target = jvm.org.apache.hadoop.fs.Path(path)
-        target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+        removed(table.sparkSession, table._tagatlas_path)
+
+
+def unused(columns: Iterable[str], *stems: str) -> list[str]:
+    """A name for each stem that no column has, whatever the case."""
+    taken = {c.lower() for c in columns}
+    out = []
+    for name in stems:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
 
 
 def small(df: DataFrame, rows: int | None = None, most: int = BROADCAST_ROWS) -> DataFrame:

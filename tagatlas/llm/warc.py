@@ -15,7 +15,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import dropped, fresh_path, written
+from .shared import dropped, fresh_path, removed, written
 
 #: A new archive file starts after so many records or bytes before compression.
 FILE_RECORDS, FILE_BYTES, LEVEL = 4096, 96 << 20, 6
@@ -157,6 +157,7 @@ def deduplicated_archives(index: DataFrame, source: str, folder: str, least: int
     others stay responses. Each source file is rewritten by one task, in its order.
     """
     plan = resolved(index, least)
+    n_files = index.select("file").distinct().count()
 
     def run(group: pd.DataFrame) -> pd.DataFrame:
         group = group.sort_values("start")
@@ -177,7 +178,8 @@ def deduplicated_archives(index: DataFrame, source: str, folder: str, least: int
         archive.close()
         return pd.DataFrame({"file": list(files), "records": list(files.values())}).astype({"records": "int64"})
 
-    return written(plan.groupBy("file").applyInPandas(run, "file string, records long"), "warc-files")
+    dealt = plan.repartition(max(1, n_files), "file")  # a count of its own: file names are too short for adaptive plans to judge by
+    return written(dealt.groupBy("file").applyInPandas(run, "file string, records long"), "warc-files")
 
 
 def read_archives(files: DataFrame, folder: str, payloads: bool = False) -> DataFrame:
@@ -206,7 +208,7 @@ def read_archives(files: DataFrame, folder: str, payloads: bool = False) -> Data
                     yield _table(rows, payloads)
 
     schema = "page_id long, record_id string, url string, record_type string, payload_digest string, payload_bytes long, refers_to_id string" + ", payload binary" * payloads
-    return files.select("file").repartition(F.col("file")).mapInPandas(run, schema)
+    return files.select("file").repartition(max(1, files.count()), "file").mapInPandas(run, schema)
 
 
 def _table(rows: list[tuple], payloads: bool) -> pd.DataFrame:
@@ -215,23 +217,25 @@ def _table(rows: list[tuple], payloads: bool) -> pd.DataFrame:
     return out if payloads else out.drop(columns="payload")
 
 
-def resolved_pages(pages: DataFrame, least: int = LEAST_PAYLOAD) -> DataFrame:
+def resolved_pages(pages: DataFrame, least: int = LEAST_PAYLOAD, folder: str | None = None) -> DataFrame:
     """Write ``pages`` as archives, deduplicate those, read them back, and join revisits to their originals.
 
     ``page_id, payload_bytes, payload_digest, record_type, refers_to`` per page. Of records with equal
     payloads of ``least`` bytes or more, the one of the greatest id is the response and the others revisit
     it. Rows without an id revisit like others but are never referred to; a group without any id stays
     as responses. Rows that repeat the greatest id of a group all stay responses. An empty table gives an
-    empty table; columns besides ``page_id``, ``url`` and ``html`` are ignored.
+    empty table; columns besides ``page_id``, ``url`` and ``html`` are ignored. The deduplicated archives
+    stay in ``folder`` if one is named, else they go once they have been read back; the first ones always go.
     """
     spark = pages.sparkSession
-    raw, clean = fresh_path(spark, "warc-raw"), fresh_path(spark, "warc")
+    raw, clean = fresh_path(spark, "warc-raw"), folder or fresh_path(spark, "warc")
     index = written_archives(pages, raw)
     files = deduplicated_archives(index, raw, clean, least)
-    read = read_archives(files, clean)
-    read = written(read, "warc-read")
+    read = written(read_archives(files, clean), "warc-read")
+    dropped(index, files)
+    for path in (raw,) if folder else (raw, clean):
+        removed(spark, path)
     origins = read.where("record_type = 'response'").groupBy("payload_digest", "record_id").agg(F.max("page_id").alias("refers_to"), F.max("payload_bytes").alias("full"))
     origins = origins.withColumnRenamed("record_id", "refers_to_id")
     met = read.join(origins, ["payload_digest", "refers_to_id"], "left")
-    dropped(index)
     return met.select("page_id", F.coalesce("payload_bytes", "full").alias("payload_bytes"), "payload_digest", "record_type", "refers_to")

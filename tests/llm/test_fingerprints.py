@@ -1,5 +1,9 @@
 import hashlib
+import re
 
+import numpy as np
+import pytest
+import xxhash
 from pyspark.sql import functions as F
 
 from tagatlas.llm import fingerprints as fp
@@ -34,12 +38,73 @@ def test_order_of_paragraphs_does_not_count_and_their_number_does(docs_of):
 
 def test_paragraphs_can_be_added_and_taken_away(spark):
     (ea, la), (eb, lb), (ec, lc) = (parts(spark, t) for t in ("one two three", "four five\nsix", "one two three\nfour five\nsix"))
-    mod = (1 << 32) - 1
-    assert [(x + y) & mod for x, y in zip(ea, eb, strict=True)] == ec
-    assert [x + y for x, y in zip(la, lb, strict=True)] == lc
-    assert [x - y for x, y in zip(lc, lb, strict=True)] == la
-    df = spark.createDataFrame([(lc, lb)], "a array<long>, b array<long>")
-    assert df.select(fp.combined(F.col("a"), F.col("b"), -1).alias("x")).first().x == la
+    df = spark.createDataFrame([(ea, eb, ec, la, lb, lc)], "ea array<long>, eb array<long>, ec array<long>, la array<long>, lb array<long>, lc array<long>")
+    r = df.select(fp.combined_equality(F.col("ea"), F.col("eb")).alias("e"), fp.combined(F.col("la"), F.col("lb")).alias("l"), fp.combined_equality(F.col("ec"), F.col("eb"), -1).alias("x"), fp.combined(F.col("lc"), F.col("lb"), -1).alias("y")).first()
+    assert (r.e, r.l, r.x, r.y) == (ec, lc, ea, la)
+
+
+def test_stored_fingerprints_follow_edits_without_the_text(spark):
+    paragraphs = [f"some words of paragraph {k} and more " * (k + 1) for k in range(9)]
+    old, new = paragraphs[:6], paragraphs[2:5] + paragraphs[6:]
+    df = spark.createDataFrame([(1, "\n".join(old), "\n".join(new), "\n".join([old[0], old[1], old[5]]), "\n".join(paragraphs[6:])), (2, "x\ny", "y", "x", None), (3, "", "\nz", None, "z")], "doc_id long, text string, after string, removed string, added string")
+    stored = df.join(fp.fingerprints(df, ["doc_id"]), "doc_id")
+    got = {r.doc_id: r.fingerprint for r in fp.revised(stored).collect()}
+    assert got == {r.doc_id: r.fingerprint for r in fp.fingerprints(df, ["doc_id"], "after").collect()}
+
+
+def hashed(value, seed=42):
+    raw = value.encode() if isinstance(value, str) else int(value).to_bytes(8, "little", signed=True)
+    return xxhash.xxh64_intdigest(raw, seed)
+
+
+def by_hand(text):
+    """A plain reading of both parts: 32 lanes, and the surplus of ones over zeros of each counter."""
+    equal, plus, n = [0] * 32, [0] * (64 * fp.RUN_HASHES), 0
+    for p in text.split("\n"):
+        digest = hashed(hashlib.sha256(p.encode()).hexdigest())
+        equal = [(x + (xxhash.xxh64_intdigest(i.to_bytes(4, "little"), digest) >> 32)) % (1 << 32) for i, x in enumerate(equal)]
+        words = re.split(" +", p.strip(" "))
+        for i in range(len(words)):
+            n += 1
+            run = 42
+            for w in words[i : i + fp.RUN_WORDS]:
+                run = hashed(w, run)
+            mine = [run] + [xxhash.xxh64_intdigest(k.to_bytes(4, "little"), hashed(run - (run >> 63 << 64))) for k in range(1, fp.RUN_HASHES)]
+            for k, h in enumerate(mine):
+                for b in range(63):
+                    plus[64 * k + b] += h >> b & 1
+    return equal, np.array([2 * c - n for k, c in enumerate(plus) if k % 64 < 63], float)
+
+
+def test_query_against_a_plain_reading(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").where("length(text) < 3000").limit(60).select("doc_id", "text", "source").cache()
+    texts = {r.doc_id: r.text or "" for r in docs.collect()}
+    got = by_id(fp.edited_fingerprints(docs))
+    ids = sorted(texts, reverse=True)
+    for k, after in zip(ids, ids[1:] + ids[:1], strict=True):
+        t = texts[k]
+        edited = t[: len(t) - len(t) // 2] + texts[after][: len(t) // 2]
+        (e, a), (_, b), (_, c) = map(by_hand, (t, edited, texts[after]))
+        near = lambda x, y: max(0.0, float(x @ y / np.sqrt((x @ x) * (y @ y))))
+        assert got[k].fingerprint[:256] == "".join(f"{x:08x}" for x in e)
+        assert got[k].near_edited == pytest.approx(near(a, b), abs=1e-9) and got[k].near_next == pytest.approx(near(a, c), abs=1e-9)
+
+
+def test_ids_at_both_ends_and_outliers(docs_of):
+    ids = [-(1 << 63), (1 << 63) - 1, *range(1000, 1400)]
+    got = by_id(fp.edited_fingerprints(docs_of([(k, f"text of {k} with words") for k in ids])))
+    order = sorted(ids, reverse=True)
+    for k, after in zip(order, order[1:] + order[:1], strict=True):
+        t, x = f"text of {k} with words", f"text of {after} with words"
+        assert got[k].edited_sha256 == hashlib.sha256((t[: len(t) - len(t) // 2] + x[: len(t) // 2]).encode()).hexdigest()
+
+
+def test_ranges_hold_alike_many_rows(spark):
+    ids = spark.range(20000).select((F.col("id") + F.when(F.col("id") == 7, 1 << 60).otherwise(0)).alias("id"))
+    sizes = [r["count"] for r in ids.groupBy(fp.ranged(ids, "id", 20000).alias("r")).count().collect()]
+    assert len(sizes) > 300 and max(sizes) < 200
+    order = ids.select("id", fp.ranged(ids, "id", 20000).alias("r")).orderBy("id").collect()
+    assert all(a.r <= b.r for a, b in zip(order, order[1:], strict=False))
 
 
 def test_likeness_tells_near_from_far(docs_of):

@@ -22,9 +22,13 @@ def test_threshold_is_exact(docs_of, sites):
     assert {r.doc_id // 100 for r in got} == {sites, sites + 1}
 
 
-def test_copies_of_one_document_are_not_boilerplate(docs_of):
+def test_copies_of_one_document_keep_their_lines_where_texts_count(docs_of):
     rows = [(k, "one text\nof two lines", f"site{k}") for k in range(30)]
-    assert lines.without_boilerplate(docs_of(rows)).where("n_removed > 0").count() == 0
+    assert lines.without_boilerplate(docs_of(rows), texts=lines.SITES).where("n_removed > 0").count() == 0
+    assert lines.without_boilerplate(docs_of(rows)).where("n_removed = 2").count() == 29
+    mixed = rows + [(100 + k, f"of two lines\nmine {k}", f"site{k}") for k in range(lines.SITES)]
+    gone = {r.doc_id: r.n_removed for r in lines.without_boilerplate(docs_of(mixed), texts=lines.SITES).collect()}
+    assert gone[0] == 0 and all(gone[k] == 1 for k in [*range(1, 30), *range(100, 100 + lines.SITES)])
 
 
 def test_edges(edge, empty):

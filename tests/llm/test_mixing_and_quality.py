@@ -117,6 +117,77 @@ def test_quality_edges(edge, empty, spark):
     assert {r.score for r in quality.scored(edge, flat).collect()} == {0.5}
 
 
-@pytest.mark.parametrize(("word", "kind"), [("hello", "x"), ("Hello,", "Xx,"), ("HELLO!!", "X!!"), ("a1b2", "x9x9"), ("####", "###"), ("you***", "x***"), ("don't", "x'x"), ("Ärger.", "Xx.")])
+@pytest.mark.parametrize(("word", "kind"), [("hello", "x"), ("Hello,", "Xx,"), ("HELLO!!", "X!!"), ("a1b2", "x9x9"), ("####", "###"), ("you***", "x***"), ("don't", "x'x"), ("Ärger.", "Xx."), ("a1" * 40, "x9" * 40), ("x" * 70 + "1", "x9")])
 def test_shapes(word, kind):
     assert quality.shape(word) == kind
+
+
+def test_memberships_against_a_plain_reading(spark, sf):
+    """Posteriors of all documents from counts that are taken anew, text by text."""
+    import math
+    from collections import Counter
+
+    from tagatlas.llm import queries
+
+    docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    texts = {r.doc_id: (r.text or "").split() for r in docs.select("doc_id", "text").collect()}
+    kinds = lambda words: [mixing.spot(x) for w in words for x in ("w" + w.lower(), "s" + quality.shape(w))]
+    counts, size = {}, Counter()
+    for r in queries.domains(labels).collect():
+        if r.domain and r.doc_id in texts:
+            counts.setdefault(r.domain, Counter()).update(kinds(texts[r.doc_id]))
+            size[r.domain] += 1
+    names = sorted(counts)
+    total = {d: sum(counts[d].values()) + mixing.FEATURES for d in names}
+    prior = {d: math.log((size[d] + 1) / (sum(size.values()) + len(names))) for d in names}
+    for r in queries.op5_mixing(spark, sf).collect():
+        found = kinds(texts[r.doc_id])
+        logits = [prior[d] + sum(math.log((counts[d][f] + 1) / total[d]) for f in found) / max(1, len(found)) ** mixing.TEMPER for d in names]
+        top = max(logits)
+        share = [math.exp(x - top) for x in logits]
+        assert r.share == pytest.approx([x / sum(share) for x in share], abs=1e-9) and r.tokens == len(texts[r.doc_id])
+
+
+def plain_features(text):
+    """The features of a text with plain integers and sets."""
+    import math
+    from collections import Counter
+
+    import xxhash
+
+    words = (text or "").split()
+    if not words:
+        return {1}
+    big = (1 << 64) - 1
+    a, b, c = (int(x) for x in (quality._A, quality._B, quality._C))
+    h = lambda s: xxhash.xxh3_64_intdigest(s.encode("utf-8", "surrogatepass"))
+    w, s = [h(x) for x in words], [h(quality.shape(x)) for x in words]
+    s = [(x + a * (k > 0 and w[k] == w[k - 1])) & big for k, x in enumerate(s)]
+    out = set(w) | {(x * a + y * b) & big for x, y in zip(w, w[1:], strict=False)}
+    for grams in ([x * b & big for x in s], [(x * a + y) & big for x, y in zip(s, s[1:], strict=False)], [((x * a + y) * b + z) & big for x, y, z in zip(s, s[1:], s[2:], strict=False)]):
+        for g, n in Counter(grams).items():
+            level = min(6, math.floor(math.log2(len(grams) / n)))
+            out |= {g} | {(g + (k + 1) * c) * a & big for k in range(7) if level <= k}
+    out.add((min(16, len(words).bit_length()) * b + c) & big)
+    return {(x * c & big) >> int(quality._TOP) for x in out}
+
+
+def test_scores_against_a_plain_reading(spark, sf):
+    from tagatlas.llm import queries
+
+    docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    model = quality.train(docs, labels)
+    texts = {r.doc_id: r.text for r in docs.select("doc_id", "text").collect()}
+    for r in queries.op8_quality(spark, sf).collect():
+        found = sorted(plain_features(texts[r.doc_id]))
+        margin = sum(float(model.weights[f]) for f in found) / len(found) ** 0.5 + model.bias
+        assert r.score == pytest.approx(1 / (1 + np.exp(-(model.slope * margin + model.offset))), abs=1e-6)
+        assert r.predicted == int(r.score >= 0.7)
+
+
+def test_documents_that_repeat_a_labelled_id_count_once(spark):
+    rows = [(k, f"good words here {k}" if k % 2 else f"bad stuff there {k}") for k in range(40)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    labels = spark.createDataFrame([(k, k % 2) for k in range(40)], "doc_id long, quality int")
+    a, b = quality.train(docs, labels), quality.train(docs.union(docs).union(docs), labels.union(labels))
+    assert (a.weights == b.weights).all() and a.bias == b.bias

@@ -179,10 +179,27 @@ def test_vectors_of_few_dimensions_keep_their_links(spark, n, dim):
     assert want.sum() > 0 and (got <= want).all() and got.sum() >= 0.99 * want.sum()
 
 
-def test_vectors_under_no_filter_meet_all_others(spark, monkeypatch):
-    monkeypatch.setattr(caps, "planned", lambda rows, dim, cosine: caps.Code(dim, 2, 3, 0.999))
-    vs = vectors(5, 120)
-    assert (links_found(spark, vs) == links_by_hand(vs)).all()
+def test_vectors_under_few_filters_take_wider_caps():
+    code = caps.Code(16, 2, 40, 0.9)
+    v = np.random.default_rng(3).normal(size=(50, 16))
+    v /= np.linalg.norm(v, axis=1, keepdims=True)
+    narrow, wide = caps.decoded(v, code), caps.decoded_widely(v, code)
+    assert min(map(len, narrow)) == 0 and min(map(len, wide)) >= caps.LEAST_FILTERS
+    assert all(set(a) <= set(b) for a, b in zip(narrow, wide, strict=True))
+
+
+@pytest.mark.parametrize(("rows", "dim"), [(300, 1), (300, 2), (10**4, 3), (10**4, 8), (10**6, 8), (10**6, 16), (10**7, 24), (5 * 10**6, 64), (10**9, 64), (10**9, 768)])
+def test_pairs_at_the_limit_meet_at_every_size(rows, dim):
+    code = caps.planned(rows, dim, 0.9)
+    if not code.blocks:
+        return  # all pairs are compared
+    rng = np.random.default_rng(rows + dim)
+    u, v = rng.standard_normal((2, 500, dim))
+    u /= np.linalg.norm(u, axis=1, keepdims=True)
+    v -= (u * v).sum(axis=1, keepdims=True) * u
+    v = 0.9 * u + np.sqrt(1 - 0.81) * v / np.linalg.norm(v, axis=1, keepdims=True)
+    met = [len(np.intersect1d(a, b)) > 0 for a, b in zip(caps.decoded_widely(u, code), caps.decoded_widely(v, code), strict=True)]
+    assert np.mean(met) >= 0.985
 
 
 @pytest.mark.parametrize("size", [1, 2, 7])

@@ -1,5 +1,6 @@
 import base64
 import gzip
+import hashlib
 import re
 import zlib
 from urllib.parse import quote
@@ -121,3 +122,45 @@ def test_a_layer_past_the_bytes_that_are_held(monkeypatch):
     monkeypatch.setattr(secrets, "LAYER_BYTES", 1 << 12)
     assert kinds_in(gzip.compress(b"plain words here " * 4000 + PLAIN.encode())) == {"assign"}
     assert kinds_in(gzip.compress(b"plain words here " * 4000)) == set()
+
+
+def test_layers_that_are_no_whole_text():
+    assert kinds_in(("é à " + PLAIN).encode("latin-1")) == {"assign"}
+    assert kinds_in(bytes(range(12)) + PLAIN.encode() + b"\xff\xfe") == {"assign"}
+    assert kinds_in(gzip.compress(b"\x80" * 50 + PLAIN.encode())) == {"assign"}
+    assert secret_spans("x %fftoken%3dabcdefghijklm%fe y")[1] == [Span("assign", 5, 26)]
+
+
+@pytest.mark.parametrize("width", [16, 20, 40, 76])
+def test_wrapped_digits(width):
+    digits = base64.b64encode(("line " + PLAIN + " and some more text to wrap it").encode()).decode()
+    text = "see:\n" + "\n".join(digits[k : k + width] for k in range(0, len(digits), width)) + "\n. end"
+    assert any(s.kind == "assign" and s.start >= 5 for s in secret_spans(text)[1])
+
+
+@pytest.mark.parametrize(("sign", "again", "last"), [("%", "25", "77"), ("\\", "u005c", "u0077"), ("&", "#38;", "#119;"), ("%", "5cu0025", "77"), ("\\", "x5c", "x77")])
+def test_long_chains_of_escapes_take_linear_time(sign, again, last):
+    import time
+
+    spent = []
+    for n in (3, 20, 4000, 40_000):
+        text = f"pass{sign}{again * n}{last}ord=hunter2hunter2"
+        began = time.perf_counter()
+        _, every = secret_spans(text)
+        spent.append(time.perf_counter() - began)
+        assert Span("assign", 0, len(text)) in every
+    assert spent[3] < 40 * max(spent[2], 0.01)
+
+
+def test_query_on_the_table(spark, sf):
+    """Counts and plain spans of whole texts against the patterns, and every plain span among all spans."""
+    from tagatlas.llm import queries
+
+    texts = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect()}
+    rows = queries.op6_secrets(spark, sf).collect()
+    assert len(rows) == len(texts)
+    for r in rows:
+        want = sorted(brute(texts[r.doc_id]), key=lambda s: (s.start, secrets.KINDS.index(s.kind)))
+        assert (r.n_assign, r.n_access, r.n_hex) == tuple(sum(s.kind == k for s in want) for k in secrets.KINDS)
+        assert r.base_sha256 == hashlib.sha256(secrets.joined(want).encode()).hexdigest()
+        assert set(filter(None, secrets.joined(want).split(","))) <= set(r.spans.split(","))
