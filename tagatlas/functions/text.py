@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import lru_cache
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -16,7 +17,7 @@ def extract_tags(text: Column) -> Column:
     return F.array_distinct(F.regexp_extract_all(F.lower(text), F.lit(TAG), 1))
 
 
-def tokens(text: Column, max_chars: int | None = 140, keep_tags: bool = False) -> Column:
+def tokens(text: Column, max_chars: int | None = None, keep_tags: bool = False) -> Column:
     """The words of a text in lower case; tags are left out unless wanted. Null texts have none."""
     cut = F.substring(text, 1, max_chars) if max_chars else text
     bare = cut if keep_tags else F.regexp_replace(cut, TAG, " ")
@@ -105,6 +106,21 @@ class Stemmer:
         return word
 
 
+def stems(words: Column) -> Column:
+    """The stems of an array of words, one for one; a worker stems each word it meets once."""
+
+    @F.pandas_udf("array<string>")
+    def run(batch: pd.Series) -> pd.Series:
+        return batch.map(lambda ws: None if ws is None else [_stem(w) for w in ws])
+
+    return run(words)
+
+
+@lru_cache(maxsize=1 << 18)
+def _stem(word: str) -> str:
+    return Stemmer.stem(word)
+
+
 def stem_vocabulary(words: DataFrame, col: str = "word") -> DataFrame:
     """``word, stem`` for the distinct words of a column; each is stemmed once."""
 

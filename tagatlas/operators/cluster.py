@@ -10,6 +10,7 @@ from collections import Counter
 from collections.abc import Iterable
 from dataclasses import dataclass, field
 from math import sqrt
+from operator import itemgetter
 
 import pandas as pd
 from pyspark.sql import DataFrame, Window
@@ -17,7 +18,7 @@ from pyspark.sql import functions as F
 
 from ..plans.config import EngineConfig
 from .nearest import Term, term_at_a_time
-from .vectors import CELL, joint, similarity
+from .vectors import CELL, joint, similarity_above
 
 MEMBER = "event_id string, tag string, n_msgs long, active boolean, n_updates long, threshold double"
 WORK = ("searches", "terms_read", "postings_read", "candidates", "similarities", "checks", "splits", "merges")
@@ -88,6 +89,7 @@ class CellState:
         self.events: dict[str, Event] = {}
         self.postings: dict[Term, dict[str, float]] = {}
         self.most: dict[Term, float] = {}
+        self.holder: dict[Term, str] = {}
         self.vectors: dict[str, dict[Term, float]] = {}
         self.dirty: set[str] = set()
         self.stale: set[Term] = set()
@@ -102,9 +104,11 @@ class CellState:
     def _unindex(self, name: str) -> None:
         for t in self.vectors.pop(name, ()):
             del self.postings[t][name]
-            self.stale.add(t)
+            if self.holder.get(t) == name:
+                self.stale.add(t)
 
     def _refresh(self) -> None:
+        """Bring the index up to date; a term's greatest weight is sought anew only where its holder lost some of it."""
         for name in self.dirty:
             self._unindex(name)
             event = self.events.get(name)
@@ -112,14 +116,16 @@ class CellState:
                 v = self.vectors[name] = event.bag.vector(self.cfg)
                 for t, w in v.items():
                     self.postings.setdefault(t, {})[name] = w
-                    self.stale.add(t)
+                    if w >= self.most.get(t, 0.0):
+                        self.most[t], self.holder[t] = w, name
+                        self.stale.discard(t)
         self.dirty.clear()
         for t in self.stale:
             if self.postings.get(t):
-                self.most[t] = max(self.postings[t].values())
+                self.holder[t], self.most[t] = max(self.postings[t].items(), key=itemgetter(1))
             else:
-                self.postings.pop(t, None)
-                self.most.pop(t, None)
+                for table in (self.postings, self.most, self.holder):
+                    table.pop(t, None)
         self.stale.clear()
 
     def _remove(self, name: str) -> Event:
@@ -367,7 +373,7 @@ def cluster_static(bag: DataFrame, counts: DataFrame, cfg: EngineConfig | None =
 
 def thresholds(events: DataFrame, cell: list[str] = (), floor: float = 0.5) -> DataFrame:
     """``cell, event_id, threshold`` of all events of a joint vector table, set at a time."""
-    best = similarity(events, events, cell).where("a <> b").groupBy(*cell, F.col("a").alias("event_id")).agg(F.max("sim").alias("s"))
+    best = similarity_above(events, floor, cell).groupBy(*cell, F.col("a").alias("event_id")).agg(F.max("sim").alias("s"))
     names = events.select(*cell, F.col("owner").alias("event_id")).distinct()
     return names.join(best, [*cell, "event_id"], "left").select(*cell, "event_id", F.greatest(F.lit(floor), F.coalesce("s", F.lit(0.0))).alias("threshold"))
 

@@ -20,12 +20,14 @@ def totals(msgs: DataFrame, region: str | Column = "region", frame: Column | Non
     return msgs.groupBy(region.alias("region"), frame.alias("frame_id")).agg(F.count("*").alias("total"))
 
 
-def popularity(mentioned: DataFrame, total: DataFrame, owner: str = "tag") -> DataFrame:
+def popularity(mentioned: DataFrame, total: DataFrame, owner: str = "tag", freq: str = "messages") -> DataFrame:
     """``region, frame_id, owner, freq, total, pop``: the share of the cell's messages that hold the tag.
 
-    ``owner`` may be an event; then a message that holds several of its tags counts once.
+    ``owner`` may be an event; then a message that holds several of its tags counts once, or once for each
+    tag with ``freq="sum"``.
     """
-    freq = mentioned.groupBy("region", "frame_id", owner).agg(F.count_distinct("msg_id").alias("freq"))
+    counted = F.count("msg_id") if freq == "sum" else F.count_distinct("msg_id")
+    freq = mentioned.groupBy("region", "frame_id", owner).agg(counted.alias("freq"))
     return freq.join(total, ["region", "frame_id"]).withColumn("pop", F.try_divide(F.col("freq").cast("double"), F.col("total")))
 
 
@@ -80,6 +82,38 @@ def localness(grid: DataFrame, ddof: int = 0, owner: str = "tag", parent: Column
     return out.withColumn("local", F.when(F.col("_s") > 1e-12, (p - F.col("_m")) / F.col("_s")).otherwise(0.0)).drop("_m", "_s")
 
 
+def burst_of_seen(pop: DataFrame, total: DataFrame, k: int = 7, min_history: int | None = None, ddof: int = 0, owner: str = "tag", sd_floor: str | None = "1/N") -> DataFrame:
+    """``pop`` with ``burst``, as :func:`burstiness` has it on the dense grid, for the rows that were seen alone.
+
+    Frames of a region are numbered by their totals, a table of cells. The window of an owner holds the at
+    most ``k`` popularities that were seen; those that weren't are zeros, so mean and deviation follow
+    without a row for them.
+    """
+    numbered = total.select("region", "frame_id", F.row_number().over(Window.partitionBy("region").orderBy("frame_id")).alias("_at"))
+    w = Window.partitionBy("region", owner).orderBy("_at").rangeBetween(-k, -1)
+    rows = pop.join(numbered, ["region", "frame_id"]).withColumn("_h", F.collect_list("pop").over(w)).withColumn("_n", F.least(F.lit(k), F.col("_at") - 1))
+    add = lambda xs: F.aggregate(xs, F.lit(0.0), lambda a, x: a + x)
+    rows = rows.withColumn("_m", F.try_divide(add(F.col("_h")), F.col("_n")))
+    m = F.col("_m")
+    square = add(F.transform("_h", lambda x: (x - m) * (x - m))) + (F.col("_n") - F.size("_h")) * m * m
+    spread = F.sqrt(F.try_divide(square, F.col("_n") - ddof))
+    near = F.when(F.abs(F.col("pop") - m) < 1e-15, m).otherwise(F.col("pop"))
+    score = F.when(F.col("_n") >= (k if min_history is None else min_history), _score(near, m, spread, None if sd_floor is None else 1 / F.col("total")))
+    return rows.withColumn("burst", score).drop("_h", "_n", "_m", "_at")
+
+
+def local_of_seen(pop: DataFrame, total: DataFrame, ddof: int = 0, owner: str = "tag") -> DataFrame:
+    """``pop`` with ``local``, as :func:`localness` has it on the dense grid, for the rows that were seen alone."""
+    regions = total.groupBy("frame_id").agg(F.count("*").alias("_r"))
+    w = Window.partitionBy("frame_id", owner)
+    p = F.col("pop")
+    rows = pop.join(regions, "frame_id").withColumn("_m", F.sum(p).over(w) / F.col("_r"))
+    m = F.col("_m")
+    square = F.sum((p - m) * (p - m)).over(w) + (F.col("_r") - F.count(p).over(w)) * m * m
+    rows = rows.withColumn("_s", F.sqrt(F.try_divide(square, F.col("_r") - ddof)))
+    return rows.withColumn("local", F.when(F.col("_s") > 1e-12, (p - m) / F.col("_s")).otherwise(0.0)).drop("_m", "_s", "_r")
+
+
 def coarse_burst(fine: DataFrame, frame: Column, owner: str = "tag", how: str = "max") -> DataFrame:
     """``region, frame_id, owner, burst`` of coarse frames without a history of their own: the greatest (or mean) of their frames'."""
     pick = F.max("burst") if how == "max" else F.avg("burst")
@@ -96,6 +130,6 @@ def event_factors(tag_factors: DataFrame, members: DataFrame) -> DataFrame:
     return met.groupBy("region", "frame_id", "event_id").agg(F.sum("n_msgs").alias("n_msgs"), weighted("pop"), weighted("burst"), weighted("local"))
 
 
-def event_mentions(mentioned: DataFrame, members: DataFrame) -> DataFrame:
-    """Mentions of events instead of tags, for factors of the event itself; ``members`` has ``event_id, tag``."""
-    return mentioned.join(members.select("event_id", "tag"), "tag").select("region", "frame_id", "msg_id", "event_id").distinct()
+def event_mentions(mentioned: DataFrame, members: DataFrame, cell: list[str] = ()) -> DataFrame:
+    """Mentions of events instead of tags, for factors of the event itself; ``members`` has ``cell, event_id, tag``."""
+    return mentioned.join(members.select(*cell, "event_id", "tag"), [*cell, "tag"]).select("region", "frame_id", "msg_id", "event_id", "tag")

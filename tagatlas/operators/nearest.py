@@ -5,7 +5,8 @@ from __future__ import annotations
 from collections.abc import Iterator
 from typing import NamedTuple
 
-from pyspark.sql import DataFrame, Window
+import pandas as pd
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .vectors import similarity
@@ -33,9 +34,13 @@ def pruned_by_cooccurrence(queries: DataFrame, events: DataFrame, together: Data
     ``together`` has ``cell, tag, event_id``. The rule can miss the nearest event, since similar words
     need no common message.
     """
-    met = similarity(queries, events, cell).where("a <> b").join(together.select(*cell, F.col("tag").alias("a"), F.col("event_id").alias("b")), [*cell, "a", "b"], "left_semi")
-    best = met.groupBy(*cell, "a").agg(F.max("sim").alias("sim"))
-    return met.join(best, [*cell, "a", "sim"]).groupBy(*cell, F.col("a").alias("tag")).agg(F.min("b").alias("event_id"), F.first("sim").alias("sim"))
+    wq = queries.select(*cell, F.col("owner").alias("a"), "space", "term", F.col("w").alias("wa"))
+    we = events.select(*cell, F.col("owner").alias("b"), "space", "term", F.col("w").alias("wb"))
+    pairs = together.select(*cell, F.col("tag").alias("a"), F.col("event_id").alias("b")).where("a <> b").distinct()
+    # candidates first: only their postings are met, not all that share a term
+    met = pairs.join(wq, [*cell, "a"]).join(we, [*cell, "b", "space", "term"]).groupBy(*cell, "a", "b").agg(F.sum(F.col("wa") * F.col("wb")).alias("sim"))
+    top = met.groupBy(*cell, "a").agg(F.max("sim").alias("sim"))
+    return met.join(top, [*cell, "a", "sim"]).groupBy(*cell, F.col("a").alias("tag")).agg(F.min("b").alias("event_id"), F.first("sim").alias("sim"))
 
 
 def build_index(events: DataFrame, cell: list[str] = ()) -> tuple[DataFrame, DataFrame]:
@@ -72,35 +77,35 @@ def _walk(query: dict[Term, float], postings: dict[Term, dict[str, float]], most
     return sorted(known, key=lambda x: (-keys[order](*x), x[0]))
 
 
-def search_steps(query: dict[Term, float], postings: dict[Term, dict[str, float]], most: dict[Term, float], order: str = "product", allowed: set[str] | None = None) -> Iterator[Step]:
+def search_steps(query: dict[Term, float], postings: dict[Term, dict[str, float]], most: dict[Term, float], order: str = "product", allowed: set[str] | None = None, skip: str | None = None) -> Iterator[Step]:
     """A step for each term read, in order, until the leader can't be caught.
 
     The leader's partial similarity never falls, and no event gains more than what the terms to come
-    offer at best; an event not seen yet starts from nothing.
+    offer at best; an event not seen yet starts from nothing. Sums only grow, so leader and runner-up are
+    kept as they change. The event ``skip`` doesn't count.
     """
     walk = _walk(query, postings, most, order)
     left = [0.0] * (len(walk) + 1)
     for i in range(len(walk) - 1, -1, -1):
         left[i] = left[i + 1] + most[walk[i][0]] * walk[i][1]
     sums: dict[str, float] = {}
+    lead, lead_sim, second, runner = None, 0.0, 0.0, None
     for i, (term, w) in enumerate(walk):
         for event, v in postings[term].items():
-            if allowed is None or event in allowed:
-                sums[event] = sums.get(event, 0.0) + w * v
-        ranked = sorted(sums.items(), key=lambda x: (-x[1], x[0]))[:2] if len(sums) < 3 else _two_best(sums)
-        lead, lead_sim = ranked[0] if ranked else (None, 0.0)
-        second = ranked[1][1] if len(ranked) > 1 else 0.0
+            if event == skip or (allowed is not None and event not in allowed):
+                continue
+            now = sums[event] = sums.get(event, 0.0) + w * v
+            if event == lead:
+                lead_sim = now
+            elif lead is None or now > lead_sim or (now == lead_sim and event < lead):
+                lead, lead_sim, runner, second = event, now, lead, lead_sim
+            elif event == runner or now > second:
+                runner, second = event, now
         yield Step(term, lead, lead_sim, second, left[i + 1])
         if lead is not None and lead_sim > second + left[i + 1]:
             return
 
 
-def _two_best(sums: dict[str, float]) -> list[tuple[str, float]]:
-    best = min(sums.items(), key=lambda x: (-x[1], x[0]))
-    other = min((x for x in sums.items() if x[0] != best[0]), key=lambda x: (-x[1], x[0]))
-    return [best, other]
-
-
 def term_at_a_time(query: dict[Term, float], postings: dict[Term, dict[str, float]], most: dict[Term, float], order: str = "product", allowed: set[str] | None = None) -> Found:
     """The nearest event with its whole similarity, and what it took to find it."""
     lead, terms, reads = None, 0, 0
@@ -112,29 +117,46 @@ def term_at_a_time(query: dict[Term, float], postings: dict[Term, dict[str, floa
     return Found(lead, whole, terms, reads, len(query))
 
 
-def early_stop(queries: DataFrame, events: DataFrame, cell: list[str] = (), order: str = "product", exclude_self: bool = True) -> DataFrame:
-    """``cell, tag, event_id, sim, terms_read, postings_read`` for many queries at once, as the walk would find and count them.
+def _lists(vectors: DataFrame, cell: list[str]) -> DataFrame:
+    return vectors.groupBy(*cell, "owner").agg(F.collect_list(F.struct("space", "term", "w")).alias("v"))
+
+
+def early_stop(queries: DataFrame, events: DataFrame, cell: list[str] = (), order: str = "product", exclude_self: bool = True, together: DataFrame | None = None, parts: int = 8) -> DataFrame:
+    """``cell, tag, event_id, sim, terms_read, postings_read``: the early-stopping search for many queries.
 
-    Terms are ranked by windows; a query and event pair gets its running sum at each of the query's
-    terms, so this is a tool for tests and reports on small cells, not for production.
+    A cell's queries are dealt to ``parts`` tasks, each of which holds the cell's index, as clustering does;
+    rows of both sides come packed, one a vector. With ``together`` (``cell, tag, event_id``) only events that share a
+    message with the query are candidates. Queries that meet no event are absent.
     """
-    lists, most = build_index(events, cell)
-    key = {"product": F.col("max_w") * F.col("wq"), "max_partial": F.col("max_w"), "query_weight": F.col("wq")}[order]
-    q = queries.select(*cell, F.col("owner").alias("tag"), "space", "term", F.col("w").alias("wq"))
-    own = (lambda t, e: F.col(t) != F.col(e)) if exclude_self else (lambda t, e: F.lit(True))
-    w = Window.partitionBy(*cell, "tag")
-    walk = q.join(most, [*cell, "space", "term"]).withColumn("at", F.row_number().over(w.orderBy(F.desc(key), "space", "term")))
-    walk = walk.withColumn("left", F.coalesce(F.sum(F.col("max_w") * F.col("wq")).over(w.orderBy(F.desc("at")).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0)))
-    reads = walk.join(lists, [*cell, "space", "term"]).where(own("tag", "event_id"))
-    sums = reads.select(*cell, "tag", "event_id", "at", (F.col("wq") * F.col("w")).alias("gain"))
-    grid = sums.select(*cell, "tag", "event_id").distinct().join(walk.select(*cell, "tag", "at", "left"), [*cell, "tag"])
-    upto = Window.partitionBy(*cell, "tag", "event_id").orderBy("at").rowsBetween(Window.unboundedPreceding, 0)
-    running = grid.join(sums, [*cell, "tag", "event_id", "at"], "left").withColumn("sim", F.sum(F.coalesce("gain", F.lit(0.0))).over(upto))
-    places = Window.partitionBy(*cell, "tag", "at").orderBy(F.desc("sim"), "event_id")
-    two = running.withColumn("place", F.row_number().over(places)).where("place <= 2")
-    state = two.groupBy(*cell, "tag", "at", "left").agg(F.max(F.when(F.col("place") == 1, F.col("event_id"))).alias("lead"), F.max(F.when(F.col("place") == 1, F.col("sim"))).alias("s1"), F.coalesce(F.max(F.when(F.col("place") == 2, F.col("sim"))), F.lit(0.0)).alias("s2"))
-    stop = state.groupBy(*cell, "tag").agg(F.coalesce(F.min(F.when((F.col("s1") > 0) & (F.col("s1") > F.col("s2") + F.col("left")), F.col("at"))), F.max("at")).alias("terms_read"))
-    leads = state.join(stop, [*cell, "tag"]).where(F.col("at") == F.col("terms_read")).select(*cell, "tag", F.col("lead").alias("event_id"), "terms_read")
-    counts = reads.join(stop, [*cell, "tag"]).where(F.col("at") <= F.col("terms_read")).groupBy(*cell, "tag").agg(F.count("*").alias("postings_read"))
-    whole = sums.groupBy(*cell, "tag", "event_id").agg(F.sum("gain").alias("sim"))
-    return leads.join(whole, [*cell, "tag", "event_id"]).join(counts, [*cell, "tag"])
+    part = F.pmod(F.xxhash64("owner"), F.lit(parts)).cast("int").alias("part")
+    q = _lists(queries, cell).select(*cell, part, "owner", "v")
+    if together is None:
+        q = q.withColumn("near", F.lit(None).cast("array<string>"))
+    else:
+        near = together.groupBy(*cell, F.col("tag").alias("owner")).agg(F.collect_set("event_id").alias("near"))
+        q = q.join(near, [*cell, "owner"], "left").withColumn("near", F.coalesce("near", F.array().cast("array<string>"))).select(*cell, "part", "owner", "v", "near")
+    e = _lists(events, cell).select(*(F.col(c).alias(c) for c in cell), F.col("owner").alias("event"), F.col("v").alias("vector"), F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part"))
+
+    def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        postings: dict[Term, dict[str, float]] = {}
+        for name, v in zip(right["event"], right["vector"], strict=True):
+            for x in v:
+                postings.setdefault((x["space"], x["term"]), {})[name] = x["w"]
+        most = {t: max(v.values()) for t, v in postings.items()}
+        rows = []
+        for name, v, near in zip(left["owner"], left["v"], left["near"], strict=True):
+            query, own = {(x["space"], x["term"]): x["w"] for x in v}, name if exclude_self else None
+            lead, terms, reads = None, 0, 0
+            for step in search_steps(query, postings, most, order, None if near is None else set(near), own):
+                held = postings[step.term]
+                lead, terms, reads = step.leader, terms + 1, reads + len(held) - (own in held)
+            if lead is not None:
+                rows.append((name, lead, sum(w * postings[t][lead] for t, w in query.items() if lead in postings.get(t, ())), terms, reads))
+        out = pd.DataFrame(rows, columns=["tag", "event_id", "sim", "terms_read", "postings_read"])
+        for i, c in enumerate(cell):
+            out.insert(i, c, left[c].iloc[0] if len(left) else None)
+        return out
+
+    kinds = dict(queries.dtypes)
+    schema = ", ".join([*(f"{c} {kinds[c]}" for c in cell), "tag string, event_id string, sim double, terms_read long, postings_read long"])
+    return q.groupBy(*cell, "part").cogroup(e.groupBy(*cell, "part")).applyInPandas(run, schema)

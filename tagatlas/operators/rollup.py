@@ -9,13 +9,13 @@ from __future__ import annotations
 from collections import Counter
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import geo, timegrid
 from ..plans.config import EngineConfig
 from .cluster import MEMBER, Bag, CellState, Event, Tag, _named, cluster_dynamic, dot
-from .vectors import CELL, bags
+from .vectors import CELL, bags, frequent_tags
 
 Child = dict[str, set[str]]
 
@@ -129,20 +129,28 @@ def merge_events(children: list[Child], contents: dict[str, tuple[int, Bag]], cf
 
 
 def leaf_tables(msgs: DataFrame, cfg: EngineConfig | None = None) -> tuple[DataFrame, DataFrame]:
-    """Members and bags of leaf cells; ``msgs`` has the columns of ``CELL`` and ``words``."""
+    """Members and bags of leaf cells; ``msgs`` has the columns of ``CELL`` and ``words``.
+
+    Tags that can't pass the gate in any cell have members but no bag: nothing ever asks for it.
+    """
     cfg = cfg or EngineConfig()
-    return cluster_dynamic(msgs, cfg), bags(msgs, CELL, cfg.include_self)
+    owners = frequent_tags(msgs, cfg.activation) if cfg.candidates == "active" else None
+    return cluster_dynamic(msgs, cfg), bags(msgs, CELL, cfg.include_self, owners)
 
 
-def _merged(members: DataFrame, bag: DataFrame, parent: dict, cfg: EngineConfig) -> tuple[DataFrame, DataFrame]:
-    """Members and bags one level up; ``parent`` gives the parent cell's columns."""
+def _merged(members: DataFrame, bag: DataFrame, parent: dict, cfg: EngineConfig, child: Column | None = None) -> tuple[DataFrame, DataFrame]:
+    """Members and bags one level up; ``parent`` gives the parent cell's columns, ``child`` what tells its children apart."""
     up = [F.coalesce(parent[c], F.col(c)).alias(c) if c in parent else F.col(c) for c in CELL]
-    child = F.concat_ws("|", *(F.col(c).cast("string") for c in CELL)).alias("child")
+    child = (F.concat_ws("|", *(F.col(c).cast("string") for c in CELL)) if child is None else child).alias("child")
     summed = bag.select(*up, "tag", "space", "term", "cnt").groupBy(*CELL, "tag", "space", "term").agg(F.sum("cnt").alias("cnt"))
     sides = members.select(*up, child, "event_id", "tag", "n_msgs", "active")
     kinds = dict(sides.dtypes)
     schema = ", ".join([*(f"{c} {kinds[c]}" for c in CELL), MEMBER])
-    packed = summed.groupBy(*CELL, "tag").agg(F.collect_list(F.struct("space", "term", "cnt")).alias("bag"))
+    asked = summed
+    if cfg.candidates == "active":  # the content of tags below the gate is never looked at, so it doesn't travel
+        often = sides.groupBy(*CELL, "tag").agg(F.sum("n_msgs").alias("n")).where(F.col("n") > cfg.activation).select(*CELL, "tag")
+        asked = summed.join(often, [*CELL, "tag"], "left_semi")
+    packed = asked.groupBy(*CELL, "tag").agg(F.collect_list(F.struct("space", "term", "cnt")).alias("bag"))
 
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         children: dict[str, Child] = {}
@@ -172,11 +180,32 @@ def spatial_merge(members: DataFrame, bag: DataFrame, cfg: EngineConfig | None =
     return _merged(members, bag, {"region_code": F.coalesce(geo.parent(F.col("region_code")), F.lit(geo.ROOT))}, cfg or EngineConfig())
 
 
+def admin_merge(members: DataFrame, bag: DataFrame, cfg: EngineConfig | None = None) -> tuple[DataFrame, DataFrame]:
+    """One step up an administrative path such as ``ASIA/NATION_2``; the first name goes to the globe."""
+    up = F.when(F.col("region_code").contains("/"), F.regexp_replace("region_code", "/[^/]*$", "")).otherwise(geo.ROOT)
+    return _merged(members, bag, {"region_code": up}, cfg or EngineConfig())
+
+
 def to_root(members: DataFrame, bag: DataFrame, cfg: EngineConfig | None = None) -> tuple[DataFrame, DataFrame]:
     """All regions of a frame to the globe in one n-ary merge, for codes that are names."""
     return _merged(members, bag, {"region_code": F.lit(geo.ROOT)}, cfg or EngineConfig())
 
 
+def sliding_merge(members: DataFrame, bag: DataFrame, level: str, cfg: EngineConfig | None = None) -> tuple[DataFrame, DataFrame]:
+    """Windows of two frames that follow each other, at every frame: frame t stands for t - 1 and t.
+
+    ``level`` names the windows' level in the result; windows without their first or second frame aren't made.
+    """
+    both = lambda df: df.withColumn("frame_id", F.explode(F.array("frame_id", F.col("frame_id") + 1)))
+    frames = members.select("frame_id").distinct()
+    full = both(frames).groupBy("frame_id").agg(F.count("*").alias("n")).where("n = 2").select("frame_id")
+    # the child's own frame must stay told apart, so it goes into the event's name
+    own = members.withColumn("event_id", F.concat_ws("@", "event_id", F.col("frame_id").cast("string")))
+    pick = lambda df: both(df).join(F.broadcast(full), "frame_id", "left_semi")
+    child = F.regexp_extract("event_id", "@(-?[0-9]+)$", 1)
+    return _merged(pick(own), pick(bag), {"frame_level": F.lit(level)}, cfg or EngineConfig(), child)
+
+
 def temporal_merge(members: DataFrame, bag: DataFrame, level: str, cfg: EngineConfig | None = None, closed: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
     """One step up time to the frames of ``level``, for all regions.
 

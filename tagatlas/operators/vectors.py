@@ -18,29 +18,35 @@ def with_words(msgs: DataFrame, max_chars: int | None = None) -> DataFrame:
     return msgs.withColumn("words", tokens(F.col("text"), max_chars))
 
 
-def word_bag(msgs: DataFrame, cell: list[str] = ()) -> DataFrame:
-    """``cell, tag, space, term, cnt``: how often a word occurs in the messages that hold a tag.
-
-    Words are counted within a message first, so that a long message is exploded once by word and once by
-    tag, never by their occurrences.
-    """
+def _tagged(msgs: DataFrame, cols: list[str], owners: DataFrame | None) -> DataFrame:
+    """A row per message and distinct tag, of the tags in ``owners`` only if that is given."""
     tags = F.array_distinct(F.coalesce("tags", F.array().cast("array<string>")))
-    each = msgs.select(*cell, F.explode(tags).alias("tag"), "words")
-    return each.select(*cell, "tag", F.explode("words").alias("term")).groupBy(*cell, "tag", "term").agg(F.count("*").alias("cnt")).select(*cell, "tag", F.lit("w").alias("space"), "term", "cnt")
+    each = msgs.select(*cols, tags.alias("_tags")).withColumn("tag", F.explode("_tags"))
+    return each if owners is None else each.join(owners.select("tag"), "tag", "left_semi")
+
 
+def word_bag(msgs: DataFrame, cell: list[str] = (), owners: DataFrame | None = None) -> DataFrame:
+    """``cell, tag, space, term, cnt``: how often a word occurs in the messages that hold a tag."""
+    each = _tagged(msgs, [*cell, "words"], owners).select(*cell, "tag", F.explode("words").alias("term"))
+    return each.groupBy(*cell, "tag", "term").agg(F.count("*").alias("cnt")).select(*cell, "tag", F.lit("w").alias("space"), "term", "cnt")
 
-def tag_bag(msgs: DataFrame, cell: list[str] = (), include_self: bool = True) -> DataFrame:
+
+def tag_bag(msgs: DataFrame, cell: list[str] = (), include_self: bool = True, owners: DataFrame | None = None) -> DataFrame:
     """``cell, tag, space, term, cnt``: in how many messages of a tag another tag occurs, and the tag itself if wanted."""
-    tags = F.array_distinct(F.coalesce("tags", F.array().cast("array<string>")))
-    each = msgs.select(*cell, tags.alias("tags")).select(*cell, F.explode("tags").alias("tag"), "tags")
-    pairs = each.select(*cell, "tag", F.explode("tags").alias("term"))
+    pairs = _tagged(msgs, list(cell), owners).select(*cell, "tag", F.explode("_tags").alias("term"))
     if not include_self:
         pairs = pairs.where("tag <> term")
     return pairs.groupBy(*cell, "tag", "term").agg(F.count("*").alias("cnt")).select(*cell, "tag", F.lit("t").alias("space"), "term", "cnt")
 
 
-def bags(msgs: DataFrame, cell: list[str] = (), include_self: bool = True) -> DataFrame:
-    return word_bag(msgs, cell).union(tag_bag(msgs, cell, include_self))
+def bags(msgs: DataFrame, cell: list[str] = (), include_self: bool = True, owners: DataFrame | None = None) -> DataFrame:
+    return word_bag(msgs, cell, owners).union(tag_bag(msgs, cell, include_self, owners))
+
+
+def frequent_tags(msgs: DataFrame, activation: int) -> DataFrame:
+    """``tag`` of the tags that more than ``activation`` messages hold in all; no others can pass the gate in any cell."""
+    counts = msgs.select(F.explode(F.array_distinct("tags")).alias("tag")).groupBy("tag").agg(F.count("*").alias("n"))
+    return counts.where(F.col("n") > activation).select("tag")
 
 
 def gated(msgs: DataFrame, cell: list[str], activation: int) -> DataFrame:
@@ -93,6 +99,26 @@ def similarity(a: DataFrame, b: DataFrame, cell: list[str] = ()) -> DataFrame:
     return left.join(right, [*cell, "space", "term"]).groupBy(*cell, "a", "b").agg(F.sum(F.col("wa") * F.col("wb")).alias("sim"))
 
 
+def similarity_above(vectors: DataFrame, least: float, cell: list[str] = ()) -> DataFrame:
+    """``cell, a, b, sim`` of the pairs of different owners whose similarity is ``least`` or more.
+
+    Terms are taken rare first. The last terms of a vector that together can't give ``least``, even where the
+    others have the greatest weights there are, bring no candidates: a pair must share one of the terms
+    before. So the commonest terms, which would pair everything, are only read for candidates.
+    """
+    key = [*cell, "space", "term"]
+    lists = vectors.groupBy(*key).agg(F.max("w").alias("most"), F.count("*").alias("df"))
+    order = Window.partitionBy(*cell, "owner").orderBy("df", "space", "term")
+    rest = F.sum(F.col("w") * F.col("most")).over(order.rowsBetween(0, Window.unboundedFollowing))
+    lead = vectors.join(lists.where("df > 1"), key).withColumn("rest", rest).where(F.col("rest") >= least - 1e-9)
+    one = lead.select(*key, F.col("owner").alias("a"))
+    pairs = one.join(vectors.select(*key, F.col("owner").alias("b")), key).where("a <> b").select(*cell, "a", "b").distinct()
+    left = vectors.select(*key, F.col("owner").alias("a"), F.col("w").alias("wa"))
+    right = vectors.select(*key, F.col("owner").alias("b"), F.col("w").alias("wb"))
+    met = pairs.join(left, [*cell, "a"]).join(right, [*key, "b"]).groupBy(*cell, "a", "b").agg(F.sum(F.col("wa") * F.col("wb")).alias("sim"))
+    return met.where(F.col("sim") >= least - 1e-9)
+
+
 def cosine(a: Column, b: Column) -> Column:
     """Cosine of two maps from terms to weights, 0 where one is empty; for use at the edges."""
     a, b = (F.coalesce(x, F.map_from_arrays(F.array().cast("array<string>"), F.array().cast("array<double>"))) for x in (a, b))

@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from functools import partial
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -47,12 +48,15 @@ def order_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vectors.joint(order_bags(spark, sf_dir))
 
 
-def day_factors(msgs: DataFrame, region: str | Column = "region") -> DataFrame:
-    """All three factors of every tag, by region and day."""
+def day_factors(msgs: DataFrame, region: str | Column = "region", members: DataFrame | None = None) -> DataFrame:
+    """All three factors of every tag, by region and day, where it was seen; of events, if ``members`` tells their tags."""
     day = timegrid.frame_id(F.col("ts"), DAYS)
-    total = factors.totals(msgs, region, day)
-    pop = factors.popularity(factors.mentions(msgs, region, day), total)
-    return factors.localness(factors.burstiness(factors.dense(pop, total), K))
+    total, found = factors.totals(msgs, region, day), factors.mentions(msgs, region, day)
+    owner = "tag"
+    if members is not None:
+        found, owner = factors.event_mentions(found, members), "event_id"
+    pop = factors.popularity(found, total, owner)
+    return factors.local_of_seen(factors.burst_of_seen(pop, total, K, owner=owner), total, owner=owner)
 
 
 # messages, places and frames
@@ -311,6 +315,109 @@ def sorted_lists_whole(spark, sf_dir):
     return rank.sorted_lists(_rounded(spark, sf_dir), CELL_DAY)
 
 
+def rule_events(msgs: DataFrame) -> DataFrame:
+    """``event_id, tag``: events by rule instead of clustering, so that SQL can follow."""
+    t = F.col("tag")
+    name = F.when(t.rlike("^k[0-9]+$"), F.concat(F.lit("keys"), F.right(t, F.lit(1)))).when(t.startswith("planted"), "planted").otherwise("types")
+    return msgs.select(F.explode("tags").alias("tag")).distinct().select(name.alias("event_id"), "tag")
+
+
+@query
+def event_factors_weighted(spark, sf_dir):
+    """Factors of events as means over their tags, weighted by the tags' messages."""
+    m = events(spark, sf_dir)
+    f = day_factors(m)
+    members = f.select("region", "frame_id", "tag", F.col("freq").alias("n_msgs")).join(rule_events(m), "tag")
+    return factors.event_factors(f, members).select("region", "frame_id", "event_id", "n_msgs", r6("pop").alias("pop"), r6("burst").alias("burst"), r6("local").alias("local"))
+
+
+@query
+def event_factors_own(spark, sf_dir):
+    """Factors of the events themselves, whose messages count once."""
+    m = events(spark, sf_dir)
+    return day_factors(m, members=rule_events(m)).select("region", "frame_id", "event_id", "freq", r6("pop").alias("pop"), r6("burst").alias("burst"), r6("local").alias("local"))
+
+
+@query
+def event_factors_summed(spark, sf_dir):
+    """Popularity of events by the sum of their tags' mentions."""
+    m, day = events(spark, sf_dir), timegrid.frame_id(F.col("ts"), DAYS)
+    found = factors.event_mentions(factors.mentions(m, "region", day), rule_events(m))
+    return factors.popularity(found, factors.totals(m, "region", day), "event_id", "sum").select("region", "frame_id", "event_id", "freq", r6("pop").alias("pop"))
+
+
+@query
+def top_events_own(spark, sf_dir):
+    """The best events of each region and week by their own factors."""
+    m = events(spark, sf_dir)
+    return workloads._top(workloads.coarse_factors(m, "week", F.col("region"), members=rule_events(m)), WEIGHTS)
+
+
+@query
+def coarse_burst_mean(spark, sf_dir):
+    return workloads.coarse_factors(events(spark, sf_dir), "week", F.col("region"), how="mean").select("region", "frame_id", F.col("tag").alias("event_id"), r6(F.coalesce("burst", F.lit(0.0))).alias("burst"))
+
+
+@query
+def coarse_burst_own(spark, sf_dir):
+    """Burstiness of weeks against two weeks before, instead of their days'."""
+    return workloads.coarse_factors(events(spark, sf_dir), "week", F.col("region"), how="own", k=2).select("region", "frame_id", F.col("tag").alias("event_id"), r6(F.coalesce("burst", F.lit(0.0))).alias("burst"))
+
+
+@query
+def topic_cells(spark, sf_dir):
+    """Counts of cells with the topic (here the type of event) as a fourth dimension."""
+    m = events(spark, sf_dir).withColumn("code", geo.quad_code(F.col("lon"), F.col("lat"), 1)).withColumn("topic", F.get("tags", 0))
+    return timegrid.cells(m, "code", ("day",), topic="topic").groupBy("topic", "frame_level", "frame_id", "region_code").agg(F.count("*").alias("n"))
+
+
+@query
+def w10_factor_illustration(spark, sf_dir):
+    """A history that bursts and a profile that is local, as small series."""
+    total = lambda rows: spark.createDataFrame(rows, "region string, frame_id long, total long")
+    pops = lambda rows: spark.createDataFrame(rows, "region string, frame_id long, tag string, pop double, total long")
+    series = [0.10, 0.12, 0.08, 0.10, 0.20]
+    b = factors.burst_of_seen(pops([("r", k, "t", p, 100) for k, p in enumerate(series)]), total([("r", k, 100) for k in range(5)]), 4)
+    profile = [0.4, 0.01, 0.01, 0.01]
+    loc = factors.local_of_seen(pops([(f"r{k}", 0, "t", p, 100) for k, p in enumerate(profile)]), total([(f"r{k}", 0, 100) for k in range(4)]))
+    return b.select(F.lit("burst").alias("factor"), F.col("frame_id").alias("pos"), r6("burst").alias("value")).union(loc.select(F.lit("local"), F.substring("region", 2, 1).cast("long"), r6("local")))
+
+
+@query
+def week_tag_sets(spark, sf_dir):
+    """Set operations: tags of each place that the first two weeks share, that went and that came."""
+    t = events(spark, sf_dir).select(timegrid.frame_id(F.col("ts"), "week").alias("w"), "place", F.explode("tags").alias("tag")).distinct()
+    first = t.agg(F.min("w").alias("first"))
+    week = lambda n: t.join(F.broadcast(first), F.col("w") == F.col("first") + n).select("place", "tag")
+    a, b = week(0), week(1)
+    parts = {"both": a.intersect(b), "gone": a.exceptAll(b), "new": b.subtract(a)}
+    out = None
+    for kind, df in parts.items():
+        df = df.select(F.lit(kind).alias("kind"), "place", "tag")
+        out = df if out is None else out.unionByName(df)
+    return out
+
+
+@query
+def bag_sums_by_udaf(spark, sf_dir):
+    """A user-defined aggregate beside the built-in sum: squares of a bag's counts by Arrow batches."""
+
+    @F.pandas_udf("double")
+    def squares(counts: pd.Series) -> float:
+        return float((counts.astype(float) ** 2).sum())
+
+    return order_bags(spark, sf_dir).groupBy("tag").agg(squares("cnt").alias("q")).join(order_bags(spark, sf_dir).groupBy("tag").agg(F.sum("cnt").alias("n")), "tag").select("tag", "n", r6("q").alias("squares"))
+
+
+@query
+def cells_in_boxes(spark, sf_dir):
+    """Theta join: messages of the places' counts against a few boxes of the map, which overlap."""
+    boxes = spark.createDataFrame([("west", -180, -60, -90, 90), ("north", -180, 180, 30, 90), ("middle", -60, 60, -30, 30)], "box string, x0 int, x1 int, y0 int, y1 int")
+    m = events(spark, sf_dir).groupBy("lon", "lat", "place").agg(F.count("*").alias("n"))
+    inside = (F.col("lon") >= F.col("x0")) & (F.col("lon") < F.col("x1")) & (F.col("lat") >= F.col("y0")) & (F.col("lat") < F.col("y1"))
+    return m.join(F.broadcast(boxes), inside).groupBy("box", "place").agg(F.sum("n").alias("n"))
+
+
 @query
 def topk_accesses(spark, sf_dir):
     return rank.topk_accesses(_rounded(spark, sf_dir), WEIGHTS, TOP, CELL_DAY)
@@ -425,7 +532,7 @@ def keyword_pairs(spark, sf_dir):
 @query
 def burst_groups(spark, sf_dir):
     m = _daily(spark, sf_dir)
-    words = baselines.burst_keywords(m)
+    words = workloads.once(baselines.burst_keywords(m))
     return baselines.burst_groups(words, baselines.keyword_pairs(m, words)).select("frame_id", "group", "keyword", r6("score").alias("score"))
 
 

@@ -12,8 +12,10 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import geo, timegrid
+from ..functions.text import stems, tokens
 from ..operators import baselines, cluster, cost, factors, nearest, quality, rank, rollup, vectors
 from ..sources import tables
+from . import sql
 from .config import EngineConfig
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -39,17 +41,27 @@ def once(df: DataFrame) -> DataFrame:
     return df.persist(StorageLevel.MEMORY_AND_DISK)
 
 
-def coarse_factors(msgs: DataFrame, level: str, region: Column, scope: Column | None = None) -> DataFrame:
-    """``region, frame_id, tag, pop, burst, local`` for frames coarser than a day.
+def coarse_factors(msgs: DataFrame, level: str, region: Column, members: DataFrame | None = None, how: str = "max", k: int = 7) -> DataFrame:
+    """``region, frame_id, tag, freq, pop, burst, local`` for frames coarser than a day, of the tags that were seen.
 
-    Such frames rarely have a history of their own, so their burstiness is the greatest of their days'.
+    Such frames rarely have a history of their own, so their burstiness is the greatest (or the mean) of the days'
+    on which the tag was seen; with ``how="own"`` it is that against ``k`` frames before. With ``members``
+    (``event_id, tag``) the factors are those of events, which take the tags' place.
     """
     day, frame = timegrid.frame_id(F.col("ts"), "day"), timegrid.frame_id(F.col("ts"), level)
-    days = factors.totals(msgs, region, day)
-    fine = factors.burstiness(factors.dense(factors.popularity(factors.mentions(msgs, region, day), days), days))
-    burst = factors.coarse_burst(fine, timegrid.above(F.col("frame_id"), "day", level))
-    total = factors.totals(msgs, region, frame)
-    grid = factors.localness(factors.dense(factors.popularity(factors.mentions(msgs, region, frame), total), total))
+
+    def seen(at: Column) -> tuple[DataFrame, DataFrame]:
+        found, total = factors.mentions(msgs, region, at), factors.totals(msgs, region, at)
+        if members is not None:
+            found = factors.event_mentions(found, members).select("region", "frame_id", "msg_id", F.col("event_id").alias("tag"))
+        return factors.popularity(found, total), total
+
+    pop, total = seen(frame)
+    grid = factors.local_of_seen(pop, total)
+    if how == "own":
+        return factors.burst_of_seen(grid, total, k).select("region", "frame_id", "tag", "freq", "pop", "burst", "local")
+    fine = factors.burst_of_seen(*seen(day), k)
+    burst = factors.coarse_burst(fine, timegrid.above(F.col("frame_id"), "day", level), how=how)
     return grid.join(burst, ["region", "frame_id", "tag"], "left").select("region", "frame_id", "tag", "freq", "pop", "burst", "local")
 
 
@@ -98,14 +110,21 @@ def w3_region_weeks(spark, sf_dir):
 # clustering in cells and the pyramid
 
 
+def event_messages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Messages from events with their pieces of text, as stemmed words."""
+    m = tables.messages_from_events(spark, sf_dir, with_text=True)
+    return m.withColumn("words", stems(tokens(F.col("text"))))
+
+
 def event_cells(spark: SparkSession, sf_dir: str, level: str = "day", space: int = 1) -> DataFrame:
-    m = tables.messages_from_events(spark, sf_dir).withColumn("words", F.array().cast("array<string>"))
+    m = event_messages(spark, sf_dir)
     return m.withColumn("frame_level", F.lit(level)).withColumn("frame_id", timegrid.frame_id(F.col("ts"), level)).withColumn("region_code", geo.quad_code(F.col("lon"), F.col("lat"), space))
 
 
 def order_cells(spark: SparkSession, sf_dir: str, noise: int = 3) -> DataFrame:
     """Messages with planted topics, a leaf for each region."""
     m = vectors.with_words(tables.planted_topics(spark, sf_dir, noise))
+    m = m.withColumn("words", stems(F.col("words")))
     return m.withColumn("frame_level", F.lit("all")).withColumn("frame_id", F.lit(0).cast("long")).withColumn("region_code", F.col("region"))
 
 
@@ -409,15 +428,21 @@ def w9_worked_search(spark, sf_dir):
 
 @query
 def w11_weight_grid(spark, sf_dir):
-    """The early-stopping walk under many weights: depth and accesses on the regions' months."""
+    """The early-stopping walk under 63 triples of weights and four k on the regions' months: depth, accesses, and whether its best are those of sorting all."""
     f = coarse_factors(tables.messages_from_events(spark, sf_dir), "month", F.col("region"))
-    f = f.select("region", F.col("tag").alias("event_id"), *(r6(F.coalesce(F.col(c), F.lit(0.0))).alias(c) for c in rank.FACTORS))
-    out = None
-    for w in [(a, b, c) for a in (0.0, 1.0) for b in (0.2, 1.0) for c in (0.0, 0.5)]:
-        for k in (1, 10):
-            part = rank.topk_accesses(f, w, k, ["region"]).select(F.lit(str(w)).alias("weights"), F.lit(k).alias("k"), "region", "n", "depth", "sorted_accesses", "random_accesses", "stopped_early")
-            out = part if out is None else out.union(part)
-    return out
+    f = once(f.select("region", F.col("tag").alias("event_id"), *(r6(F.coalesce(F.col(c), F.lit(0.0))).alias(c) for c in rank.FACTORS)))
+    ks = [1, 5, 10, 50]
+    walked = once(rank._walked(f, sql.GRID, ["region"], "event_id"))
+    part = ["region", "w_id"]
+    depths = rank._stops(walked, ks, part)
+    # the best among the events seen at the stop against the best of all
+    met = walked.join(depths, part)
+    best = lambda df, name: df.withColumn("r", F.row_number().over(Window.partitionBy(*part, "k").orderBy(F.desc("score"), "event_id"))).where("r <= k").groupBy(*part, "k").agg(F.bit_xor(F.xxhash64("r", "event_id")).alias(name))
+    same = best(met.where("seen <= depth"), "a").join(best(met, "b"), [*part, "k"]).select("region", "w_id", "k", (F.col("a") == F.col("b")).alias("same_as_full"))
+    weights = spark.createDataFrame([(n, *map(float, w)) for n, w in enumerate(sql.GRID)], "w_id int, w_pop double, w_burst double, w_local double")
+    counts = rank.topk_grid(f, sql.GRID, ks, ["region"])
+    named = counts.select("*", *(F.get("weights", i).alias(c) for i, c in enumerate(("w_pop", "w_burst", "w_local")))).drop("weights")
+    return named.join(F.broadcast(weights), ["w_pop", "w_burst", "w_local"]).join(same, ["region", "w_id", "k"]).drop("w_id")
 
 
 @query

@@ -15,8 +15,6 @@ MESSAGE = T.StructType([
     T.StructField("place", T.StringType()), T.StructField("region", T.StringType()), T.StructField("nation", T.IntegerType()),
     T.StructField("lon", T.DoubleType()), T.StructField("lat", T.DoubleType()), T.StructField("text", T.StringType()), T.StructField("tags", T.ArrayType(T.StringType())),
 ])
-TEXT_CHARS = 140
-
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -45,7 +43,9 @@ def _planted_tags(msg: Column, ts: Column, region: Column) -> Column:
 def messages_from_events(spark: SparkSession, sf_dir: str, with_text: bool = False, plant: bool = True) -> DataFrame:
     """One message per event row: its type and the key in ``props`` as tags, planted tags of known behaviour on demand.
 
-    The text is the start of a document; without ``with_text`` it is null and ``documents`` isn't read.
+    Messages are short, so the text is one sentence or line of a document: message i has the piece of number
+    i div n, counted round, of document i mod n (n documents), so that all pieces serve. Without ``with_text``
+    it is null and ``documents`` isn't read.
     """
     e = table(spark, sf_dir, "events").join(places(spark, sf_dir), "user_id")
     tags = F.array(F.col("event_type"), F.concat(F.lit("k"), F.get_json_object("props", "$.k")))
@@ -53,15 +53,14 @@ def messages_from_events(spark: SparkSession, sf_dir: str, with_text: bool = Fal
         tags = F.concat(tags, _planted_tags(F.col("event_id"), F.col("ts"), F.col("region")))
     text: Column = F.lit(None).cast("string")
     if with_text:
-        docs = table(spark, sf_dir, "documents").select("doc_id", F.substring("text", 1, TEXT_CHARS).alias("body"))
+        pieces = F.filter(F.split("text", r"[.!?]\s+|\n"), lambda x: F.trim(x) != "")
+        docs = table(spark, sf_dir, "documents").select("doc_id", pieces.alias("pieces"))
         n = docs.count()
         e = e.join(docs, F.col("event_id") % F.lit(n) == F.col("doc_id"), "left")
-        text = F.col("body")
+        text = F.when(F.size("pieces") > 0, F.get("pieces", (F.floor(F.col("event_id") / n) % F.size("pieces")).cast("int")))
     return e.select(F.col("event_id").alias("msg_id"), "ts", "user_id", "place", "region", "nation", "lon", "lat", text.alias("text"), F.array_compact(tags).alias("tags"))
 
 
-
-
 def _order_tag(level: str) -> Column:
     kinds = {
         "brand": F.col("p_brand"), "name": F.col("p_name"), "name_brand": F.concat_ws("/", "p_name", "p_brand"), "part": F.col("p_partkey").cast("string"),
@@ -124,6 +123,15 @@ def messages_from_json(spark: SparkSession, path: str) -> DataFrame:
     return m.withColumn("tags", F.coalesce("tags", extract_tags(F.col("text")), F.array().cast("array<string>")))
 
 
+def messages_from_csv(spark: SparkSession, path: str) -> DataFrame:
+    """Messages from CSV with a header; tags are separated by blanks, or taken from the text where there are none."""
+    from ..functions.text import extract_tags
+
+    flat = T.StructType([f if f.name != "tags" else T.StructField("tags", T.StringType()) for f in MESSAGE.fields])
+    m = spark.read.schema(flat).csv(path, header=True, multiLine=True, escape='"')
+    return m.withColumn("tags", F.coalesce(F.split("tags", " +"), extract_tags(F.col("text")), F.array().cast("array<string>")))
+
+
 def distinct_messages(msgs: DataFrame) -> DataFrame:
     """One row per ``msg_id``: the earliest, ties by text; rows without an id stay."""
     from pyspark.sql import Window

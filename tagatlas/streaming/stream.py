@@ -30,6 +30,27 @@ def read_messages(spark: SparkSession, folder: str, kind: str = "json", files_pe
     return reader.format(kind).load(folder)
 
 
+def rate_messages(spark: SparkSession, per_second: int = 1000, tags: int = 100, regions: int = 5) -> DataFrame:
+    """A made-up stream for load tests: message ids count up, tags and regions follow from them."""
+    made = spark.readStream.format("rate").option("rowsPerSecond", per_second).load()
+    i = F.col("value")
+    text = F.concat_ws(" ", F.lit("load"), F.concat(F.lit("w"), (i % 17).cast("string")))
+    return made.select(i.alias("msg_id"), F.col("timestamp").cast("timestamp_ntz").alias("ts"), i.alias("user_id"), F.lit("made").alias("place"), F.concat(F.lit("R"), (i % regions).cast("string")).alias("region"), F.lit(None).cast("int").alias("nation"), F.lit(None).cast("double").alias("lon"), F.lit(None).cast("double").alias("lat"), text.alias("text"), F.array(F.concat(F.lit("t"), (i % tags).cast("string"))).alias("tags"))
+
+
+def ranked_frames(frames: DataFrame, k: int, folder: str, checkpoint: str):
+    """Keep the ``k`` most frequent events of each closed frame and region as a table, anew for every batch's cells."""
+    from pyspark.sql import Window
+
+    def write(batch: DataFrame, number: int) -> None:
+        events = batch.groupBy("frame_level", "frame_id", "region_code", "event_id").agg(F.sum("n_msgs").alias("n"))
+        place = F.row_number().over(Window.partitionBy("frame_level", "frame_id", "region_code").orderBy(F.desc("n"), "event_id"))
+        top = events.withColumn("rank", place).where(F.col("rank") <= k).withColumn("batch", F.lit(number))
+        top.write.partitionBy("frame_level", "frame_id", "batch").mode("overwrite").option("partitionOverwriteMode", "dynamic").parquet(folder)
+
+    return frames.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
 def timed(msgs: DataFrame, lateness: str = "6 hours") -> DataFrame:
     """Messages with a zoned ``ts`` and a watermark; rows without a time are dropped, and so are ids seen within the watermark."""
     zoned = msgs.where("ts is not null").withColumn("ts", F.col("ts").cast("timestamp"))
