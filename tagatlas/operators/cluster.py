@@ -343,7 +343,7 @@ def deltas(msgs: DataFrame, cfg: EngineConfig, cell: list[str] = CELL) -> DataFr
         terms = steps.select(*key, F.explode(col).alias("term"))
         if col == "tags" and not cfg.include_self:
             terms = terms.where("term <> tag")
-        return terms.groupBy(*key, "term").agg(F.count("*").alias("c")).groupBy(*key).agg(F.map_from_entries(F.collect_list(F.struct("term", "c"))).alias(name))
+        return terms.groupBy(*key, "term").agg(F.count("*").alias("c")).groupBy(*key).agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("term", "c")))).alias(name))
 
     met = heads.join(summed("words", "words"), key, "left").join(summed("tags", "cotags"), key, "left")
     empty = F.map_from_arrays(F.array().cast("array<string>"), F.array().cast("array<long>"))
@@ -353,7 +353,7 @@ def deltas(msgs: DataFrame, cfg: EngineConfig, cell: list[str] = CELL) -> DataFr
 def cluster_static(bag: DataFrame, counts: DataFrame, cfg: EngineConfig | None = None, cell: list[str] = CELL, order: str = "tag") -> DataFrame:
     """``cell`` and ``MEMBER`` columns: tags with complete content, taken once in order of their name, or the most frequent first (``order="n"``)."""
     cfg = cfg or EngineConfig()
-    maps = bag.groupBy(*cell, "tag", "space").agg(F.map_from_entries(F.collect_list(F.struct("term", "cnt"))).alias("m")).groupBy(*cell, "tag").pivot("space", ["w", "t"]).agg(F.first("m"))
+    maps = bag.groupBy(*cell, "tag", "space").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("term", "cnt")))).alias("m")).groupBy(*cell, "tag").pivot("space", ["w", "t"]).agg(F.first("m"))
     source = counts.join(maps, [*cell, "tag"], "left").select(*cell, "tag", "n", "w", "t")
 
     def run(group: pd.DataFrame) -> pd.DataFrame:

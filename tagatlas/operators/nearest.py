@@ -118,7 +118,7 @@ def term_at_a_time(query: dict[Term, float], postings: dict[Term, dict[str, floa
 
 
 def _lists(vectors: DataFrame, cell: list[str]) -> DataFrame:
-    return vectors.groupBy(*cell, "owner").agg(F.collect_list(F.struct("space", "term", "w")).alias("v"))
+    return vectors.groupBy(*cell, "owner").agg(F.array_sort(F.collect_list(F.struct("space", "term", "w"))).alias("v"))
 
 
 def early_stop(queries: DataFrame, events: DataFrame, cell: list[str] = (), order: str = "product", exclude_self: bool = True, together: DataFrame | None = None, parts: int = 8) -> DataFrame:

@@ -150,7 +150,7 @@ def _merged(members: DataFrame, bag: DataFrame, parent: dict, cfg: EngineConfig,
     if cfg.candidates == "active":  # the content of tags below the gate is never looked at, so it doesn't travel
         often = sides.groupBy(*CELL, "tag").agg(F.sum("n_msgs").alias("n")).where(F.col("n") > cfg.activation).select(*CELL, "tag")
         asked = summed.join(often, [*CELL, "tag"], "left_semi")
-    packed = asked.groupBy(*CELL, "tag").agg(F.collect_list(F.struct("space", "term", "cnt")).alias("bag"))
+    packed = asked.groupBy(*CELL, "tag").agg(F.array_sort(F.collect_list(F.struct("space", "term", "cnt"))).alias("bag"))
 
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         children: dict[str, Child] = {}

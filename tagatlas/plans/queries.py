@@ -515,6 +515,7 @@ def majority_vote(spark, sf_dir):
 
 
 def _daily(spark, sf_dir) -> DataFrame:
+    """Tags as keywords, which SQL can follow; the workloads have words, too."""
     return events(spark, sf_dir).withColumn("words", F.array().cast("array<string>")).withColumn("frame_id", timegrid.frame_id(F.col("ts"), DAYS))
 
 

@@ -17,6 +17,7 @@ from ..operators import baselines, cluster, cost, factors, nearest, quality, ran
 from ..sources import tables
 from . import sql
 from .config import EngineConfig
+from .store import kept
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -24,6 +25,7 @@ SQL: dict[str, str] = {}
 SMALL_CELLS = EngineConfig(activation=3, check_every=3)
 USUAL = EngineConfig()
 WORLD = "world"
+FOUR = tuple(f"NATION_{n}" for n in range(4))
 
 
 def query(f):
@@ -151,7 +153,7 @@ def cluster_static(spark, sf_dir):
 
 @query
 def cluster_six_hours(spark, sf_dir):
-    return _members(cluster.cluster_dynamic(event_cells(spark, sf_dir, "6h"), SMALL_CELLS))
+    return _members(cluster.cluster_dynamic(kept(event_cells(spark, sf_dir, "6h")), SMALL_CELLS))
 
 
 @query
@@ -161,21 +163,30 @@ def cluster_work(spark, sf_dir):
 
 @query
 def spatial_merge(spark, sf_dir):
-    return _members(rollup.spatial_merge(*rollup.leaf_tables(event_cells(spark, sf_dir), SMALL_CELLS), SMALL_CELLS)[0])
+    leaves = map(kept, rollup.leaf_tables(kept(event_cells(spark, sf_dir, "week")), USUAL))
+    return _members(rollup.spatial_merge(*leaves, USUAL)[0])
 
 
 @query
 def temporal_merge(spark, sf_dir):
     """Weeks from days, only where all seven days are there."""
-    m = event_cells(spark, sf_dir)
+    m = kept(event_cells(spark, sf_dir))
     closed = m.select("frame_id").distinct()
-    return _members(rollup.temporal_merge(*rollup.leaf_tables(m, SMALL_CELLS), "week", SMALL_CELLS, closed)[0])
+    return _members(rollup.temporal_merge(*map(kept, rollup.leaf_tables(m, USUAL)), "week", USUAL, closed)[0])
+
+
+@query
+def sliding_merge(spark, sf_dir):
+    """Windows of two days at every day, by merging neighbours."""
+    m = kept(event_cells(spark, sf_dir))
+    return _members(rollup.sliding_merge(*map(kept, rollup.leaf_tables(m, USUAL)), "two_days", USUAL)[0])
 
 
 @query
 def pairwise_merge(spark, sf_dir):
-    cfg = replace(SMALL_CELLS, merge_order="pairwise_best")
-    return _members(rollup.spatial_merge(*rollup.leaf_tables(event_cells(spark, sf_dir), cfg), cfg)[0])
+    cfg = replace(USUAL, merge_order="pairwise_best")
+    leaves = map(kept, rollup.leaf_tables(kept(event_cells(spark, sf_dir, "week")), cfg))
+    return _members(rollup.spatial_merge(*leaves, cfg)[0])
 
 
 @query
@@ -187,16 +198,23 @@ def frames_ready(spark, sf_dir):
 
 @query
 def w12_week_from_days(spark, sf_dir):
-    """A week by merging its days against clustering its messages again: messages kept, and agreement of the clusters."""
-    m = event_cells(spark, sf_dir)
-    merged = rollup.temporal_merge(*rollup.leaf_tables(m, SMALL_CELLS), "week", SMALL_CELLS)[0]
+    """A week by merging its days against clustering its messages again: messages kept, agreement of the clusters, and both times.
+
+    Merging starts from the days' stored cells, as it would when a week ends; the seconds differ from run to run.
+    """
+    m = kept(event_cells(spark, sf_dir))
+    days = tuple(map(kept, rollup.leaf_tables(m, USUAL)))
+    began = time.perf_counter()
+    merged = kept(rollup.temporal_merge(*days, "week", USUAL)[0])
+    between = time.perf_counter()
     weekly = m.withColumn("frame_level", F.lit("week")).withColumn("frame_id", timegrid.frame_id(F.col("ts"), "week"))
-    again = rollup.recompute(weekly, SMALL_CELLS)[0]
+    again = kept(rollup.recompute(weekly, USUAL)[0])
+    took = {"merge_seconds": between - began, "again_seconds": time.perf_counter() - between}
     counts = merged.groupBy("frame_id").agg(F.sum("n_msgs").alias("merged")).join(again.groupBy("frame_id").agg(F.sum("n_msgs").alias("again")), "frame_id")
     item = F.concat_ws("|", "frame_id", "region_code", "tag")
     name = F.concat_ws("|", "frame_id", "region_code", "event_id")
     agree = quality.rand_index(merged.select(item.alias("item"), name.alias("cluster")), again.select(item.alias("item"), name.alias("cluster")))
-    return counts.join(agree.select(r6("rand_index").alias("rand_index")), F.lit(True))
+    return counts.join(agree.select(r6("rand_index").alias("rand_index")), F.lit(True)).select("*", *(F.lit(v).alias(k) for k, v in took.items()))
 
 
 # the four methods
@@ -219,9 +237,9 @@ def found_clusters(spark: SparkSession, sf_dir: str, noise: int = 3, cfg: Engine
         r = F.row_number().over(Window.partitionBy("item").orderBy(F.desc("n"), "cluster"))
         return votes.withColumn("r", r).where("r = 1").select("item", "cluster")
 
-    by_message = of_messages(baselines.message_clusters(m).select("msg_id", F.concat_ws("|", "region", "cluster").alias("cluster")))
+    by_message = of_messages(baselines.message_clusters(m, stale=24).select("msg_id", F.concat_ws("|", "region", "cluster").alias("cluster")))
     _, seeded = baselines.tag_seeded_clusters(m, "1998-01-01", dims=128)
-    words = baselines.burst_keywords(m, z=1.0, least=3)
+    words = once(baselines.burst_keywords(m))
     groups = baselines.burst_groups(words, baselines.keyword_pairs(m, words)).where(F.col("keyword").startswith("#"))
     latest = groups.groupBy("keyword").agg(F.max_by("group", "frame_id").alias("cluster")).select(F.expr("substring(keyword, 2)").alias("item"), "cluster")
     bursts = _gold(spark, sf_dir).select("item").join(latest, "item", "left").select("item", F.coalesce("cluster", "item").alias("cluster"))
@@ -310,41 +328,188 @@ def single_pass_vectors(table: DataFrame, floor: float, block_rows: int = 1000)
     return own.join(joined, ["block", "part"]).select("item", "cluster")
 
 
-def _method_rankings(f: DataFrame, cell: list[str], depth: int) -> dict[str, DataFrame]:
-    f = f.select(*cell, F.col("tag").alias("event_id"), *(r6(F.coalesce(F.col(c), F.lit(0.0))).alias(c) for c in rank.FACTORS))
-    kinds = {"pyramid": "equal", "messages": "popularity", "seeded_tags": "popularity", "burst_words": "burst"}
-    return {n: rank.full_topk(f, rank.PRESETS[w], depth, cell).select(*cell, "rank", F.col("event_id").alias("item")) for n, w in kinds.items()}
+# events: the pyramid's clusters and those of the methods to compare with, ranked cell by cell
+
+CELL_KEY = ["part", "region", "frame_id"]
+
+
+def area(name: str) -> Column:
+    """The code of a message's nation, region or globe, as the administrative pyramid has it."""
+    return {"nation": F.concat_ws("/", "region", "place"), "region": F.col("region"), "world": F.lit(geo.ROOT)}[name]
+
+
+def admin_pyramid(msgs: DataFrame, cfg: EngineConfig = USUAL, levels: tuple[str, ...] = ("week", "month")) -> dict[tuple[str, str], DataFrame]:
+    """Members by time level and area (nation, region, world), merged up from the nations' days."""
+    leaves = msgs.withColumn("frame_level", F.lit("day")).withColumn("frame_id", timegrid.frame_id(F.col("ts"), "day")).withColumn("region_code", area("nation"))
+    days = tuple(kept(x) for x in rollup.leaf_tables(leaves, cfg))
+    out = {}
+    for level in levels:
+        step = rollup.temporal_merge(*days, level, cfg)
+        for name in ("nation", "region", "world"):
+            step = tuple(kept(x) for x in step)
+            out[level, name] = step[0]
+            step = rollup.admin_merge(*step, cfg)
+    return out
+
+
+def ranked_events(msgs: DataFrame, members: DataFrame, level: str, name: str, weights: tuple[float, float, float], k: int, score_mode: str = "tag_weighted") -> DataFrame:
+    """``region, frame_id, rank, event_id, score, tags``: the best events of each cell, with their tags, the most frequent first.
+
+    Factors are means over an event's tags, weighted by their messages, or those of the event itself with
+    ``score_mode="event_level"``; then an event is followed through all frames and areas by its tags.
+    """
+    mem = once(members.select(F.col("region_code").alias("region"), "frame_id", "event_id", "tag", "n_msgs"))
+    if score_mode == "event_level":
+        own = mem.select(F.concat_ws("|", "region", F.col("frame_id").cast("string"), "event_id").alias("event_id"), "tag")
+        f = coarse_factors(msgs, level, area(name), own).withColumnRenamed("tag", "_own")
+        here = mem.select("region", "frame_id", "event_id").distinct().withColumn("_own", F.concat_ws("|", "region", F.col("frame_id").cast("string"), "event_id"))
+        f = f.join(here, ["region", "frame_id", "_own"])
+    else:
+        f = factors.event_factors(coarse_factors(msgs, level, area(name)), mem)
+    f = f.select("region", "frame_id", "event_id", *(r6(F.coalesce(F.col(c), F.lit(0.0))).alias(c) for c in rank.FACTORS))
+    top = rank.full_topk(f, weights, k, ["region", "frame_id"])
+    tags = mem.groupBy("region", "frame_id", "event_id").agg(F.transform(F.array_sort(F.collect_list(F.struct((-F.col("n_msgs")).alias("n"), "tag"))), lambda x: x["tag"]).alias("tags"))
+    return top.join(tags, ["region", "frame_id", "event_id"]).select("region", "frame_id", "rank", "event_id", r6("score").alias("score"), "tags")
+
+
+def _shown(events: DataFrame) -> DataFrame:
+    return events.withColumn("tags", F.array_join(F.slice("tags", 1, 8), " "))
+
+
+@query
+def w2_events_regions(spark, sf_dir):
+    """The best events of each region in the month, by clusters of the pyramid."""
+    m = kept(event_messages(spark, sf_dir))
+    return _shown(ranked_events(m, admin_pyramid(m, levels=("month",))["month", "region"], "month", "region", rank.PRESETS["equal"], 5))
+
+
+@query
+def w2_events_nations(spark, sf_dir):
+    """The same for four nations, by the factors of the events themselves."""
+    m = kept(event_messages(spark, sf_dir))
+    members = admin_pyramid(m, levels=("month",))["month", "nation"].where(F.substring_index("region_code", "/", -1).isin(*FOUR))
+    return _shown(ranked_events(m, members, "month", "nation", rank.PRESETS["equal"], 5, "event_level"))
+
+
+@query
+def w3_events_weeks(spark, sf_dir):
+    """The best events of the world in each of the four weeks."""
+    m = kept(_four_weeks(event_messages(spark, sf_dir)))
+    return _shown(ranked_events(m, admin_pyramid(m, levels=("week",))["week", "world"], "week", "world", rank.PRESETS["equal"], 5))
+
+
+@query
+def pyramid_mentions(spark, sf_dir):
+    """The whole run from leaves through all levels of space and time: mentions held by each cell's events."""
+    m = event_cells(spark, sf_dir, "6h", 1)
+    cells = rollup.build_pyramid(m, 1, ("6h", "12h", "day"), kept, USUAL)
+    out = None
+    for members, _ in cells.values():
+        part = members.groupBy(*vectors.CELL).agg(F.sum("n_msgs").alias("n_mentions"), F.count_distinct("tag").alias("n_tags"))
+        out = part if out is None else out.union(part)
+    return out
+
+
+SQL["pyramid_mentions"] = f"WITH {sql.EVENTS}, coded AS (SELECT *, {sql.quad(1)} AS code FROM evt) " + " UNION ALL ".join(
+    f"SELECT '{x}' AS frame_level, frame_id, region_code, count(*) AS n_mentions, count(DISTINCT tag) AS n_tags FROM (SELECT {sql.FRAMES[x]} AS frame_id, left(code, {n}) AS region_code, unnest(list_distinct(tags)) AS tag FROM coded) GROUP BY 2, 3" for x in ("6h", "12h", "day") for n in (1, 2)
+)
 
 
 def query_cells(msgs: DataFrame) -> DataFrame:
-    """Factors of the 25 cells that are judged: the month, four nations, four weeks, and four nations in four weeks."""
-    four = F.col("place").isin(*(f"NATION_{n}" for n in range(4)))
+    """``msg_id`` with the cells of the 25 that it falls into: the month, four nations, four weeks, and four nations in four weeks."""
+    four = F.col("place").isin(*FOUR)
     weeks = _four_weeks(msgs)
-    parts = [
-        ("month", coarse_factors(msgs, "month", F.lit(WORLD))), ("nation", coarse_factors(msgs.where(four), "month", F.col("place"))),
-        ("week", coarse_factors(weeks, "week", F.lit(WORLD))), ("nation_week", coarse_factors(weeks.where(four), "week", F.col("place"))),
-    ]
+    parts = [("month", msgs, "world", "month"), ("nation", msgs.where(four), "nation", "month"), ("week", weeks, "world", "week"), ("nation_week", weeks.where(four), "nation", "week")]
     out = None
-    for part, f in parts:
-        f = f.withColumn("part", F.lit(part))
-        out = f if out is None else out.union(f)
+    for part, m, name, level in parts:
+        m = m.select("msg_id", F.lit(part).alias("part"), area(name).alias("region"), timegrid.frame_id(F.col("ts"), level).alias("frame_id"))
+        out = m if out is None else out.union(m)
     return out
 
 
+def _placed(rated: DataFrame, depth: int) -> DataFrame:
+    """``part, region, frame_id, rank, item`` by falling ``score``; an item that comes twice keeps its better place."""
+    best = rated.groupBy(*CELL_KEY, "item").agg(F.max("score").alias("score"))
+    place = F.row_number().over(Window.partitionBy(*CELL_KEY).orderBy(F.desc("score"), "item"))
+    return best.withColumn("rank", place).where(F.col("rank") <= depth).select(*CELL_KEY, "rank", "item")
+
+
+def _by_size(assigned: DataFrame, msgs: DataFrame, cells: DataFrame, depth: int) -> DataFrame:
+    """Clusters of messages (``msg_id, cluster``) in each cell by their messages there, called by their most frequent tag."""
+    here = kept(assigned.join(cells, "msg_id"))
+    sizes = here.groupBy(*CELL_KEY, "cluster").agg(F.count("*").cast("double").alias("score"))
+    tags = here.join(msgs.select("msg_id", F.explode("tags").alias("tag")), "msg_id").groupBy(*CELL_KEY, "cluster", "tag").agg(F.count("*").alias("n"))
+    label = tags.groupBy(*CELL_KEY, "cluster").agg(F.max_by("tag", F.struct("n", "tag")).alias("item"))
+    return _placed(sizes.join(label, [*CELL_KEY, "cluster"]), depth)
+
+
+def method_rankings(msgs: DataFrame, depth: int = 50, cfg: EngineConfig = USUAL) -> dict[str, DataFrame]:
+    """``part, region, frame_id, rank, item`` by method: each clusters the messages itself and ranks its own clusters.
+
+    An event goes by its most frequent tag, which is how events of different methods are told to be the same.
+    Message clusters and seeded clusters are ranked by size, groups of bursting keywords by how much they burst;
+    those know nothing of places, so that a cell lists the groups of its days with a keyword that occurs there.
+    """
+    cells = kept(query_cells(msgs))
+    daily = msgs.withColumn("frame_id", timegrid.frame_id(F.col("ts"), "day"))
+    tree, own = admin_pyramid(msgs, cfg), None
+    for part, level, name in (("month", "month", "world"), ("nation", "month", "nation"), ("week", "week", "world"), ("nation_week", "week", "nation")):
+        m = _four_weeks(msgs) if level == "week" else msgs
+        found = ranked_events(m, tree[level, name], level, name, rank.PRESETS["equal"], depth)
+        found = found.select(F.lit(part).alias("part"), "region", "frame_id", F.get("tags", 0).alias("item"), "score")
+        own = found if own is None else own.union(found)
+    own = own.join(cells.select(*CELL_KEY).distinct(), CELL_KEY, "left_semi")
+    by_message = baselines.message_clusters(daily, stale=7).select("msg_id", F.concat_ws("|", "region", "cluster").alias("cluster"))
+    seeded, _ = baselines.tag_seeded_clusters(msgs, "2024-01-08", dims=128)
+    words = kept(baselines.burst_keywords(daily))
+    groups = baselines.burst_groups(words, baselines.keyword_pairs(daily, words)).join(words.select("frame_id", "keyword", "z"), ["frame_id", "keyword"])
+    tagged = F.col("keyword").startswith("#")
+    label = groups.groupBy(F.col("frame_id").alias("day"), "group", "score").agg(F.max_by("keyword", F.struct(tagged.cast("int").alias("t"), "z", "keyword")).alias("keyword"))
+    terms = F.concat("words", F.transform("tags", lambda t: F.concat(F.lit("#"), t)))
+    held = daily.select("msg_id", F.col("frame_id").alias("day"), F.explode(terms).alias("keyword")).join(F.broadcast(label.select("day", "keyword").distinct()), ["day", "keyword"], "left_semi")
+    bursts = held.join(cells, "msg_id").select(*CELL_KEY, "day", "keyword").distinct().join(label, ["day", "keyword"]).withColumn("item", F.regexp_replace("keyword", "^#", ""))
+    found = {"pyramid": _placed(own, depth), "messages": _by_size(by_message, msgs, cells, depth), "seeded_tags": _by_size(seeded.select("msg_id", F.col("cluster").cast("string").alias("cluster")), msgs, cells, depth), "burst_words": _placed(bursts, depth)}
+    return {n: kept(r) for n, r in found.items()}
+
+
+@query
+def w1_four_methods(spark, sf_dir):
+    """The month's best events in the world by the four methods, side by side."""
+    m = kept(event_messages(spark, sf_dir))
+    out = None
+    for name, r in method_rankings(m, 5).items():
+        r = r.where("part = 'month'").select("rank", "item", F.lit(name).alias("method"))
+        out = r if out is None else out.union(r)
+    return out.groupBy("rank").pivot("method", list(METHODS)).agg(F.first("item"))
+
+
+def _relevance(items: DataFrame, msgs: DataFrame, values: DataFrame, cell: list[str]) -> DataFrame:
+    """What raters see and no method does: planted events where and when they are planted, else how high the items' messages are valued.
+
+    ``items`` has ``cell, item``, ``msgs`` ``cell, msg_id, tags``, ``values`` ``msg_id, value``; the last cell column is a week or a month.
+    """
+    week = lambda d: F.expr(f"timestamp_ntz'{d}'")
+    coarse = F.col("frame_id") >= 2024 * 12  # months count from year 0, weeks from 1970
+    on = lambda d: coarse | (F.col("frame_id") == timegrid.frame_id(week(d), "week"))
+    at = lambda name: (F.col("region") == geo.ROOT) | F.col("region").startswith(name)
+    true = ((F.col("item") == "planted_burst") & on("2024-01-08")) | ((F.col("item") == "planted_both") & on("2024-01-15") & at("ASIA")) | ((F.col("item") == "planted_local") & F.col("region").startswith("AMERICA"))
+    worth = msgs.join(values, "msg_id").select(*cell, "value", F.explode("tags").alias("item")).groupBy(*cell, "item").agg(F.avg("value").alias("value"))
+    w = Window.partitionBy(*cell)
+    met = items.join(worth, [*cell, "item"], "left").withColumn("share", F.percent_rank().over(w.orderBy(F.col("value").asc_nulls_first())))
+    return met.select(*cell, "item", (F.when(true, 3.0).otherwise(0.0) + F.col("share")).alias("relevance"), F.row_number().over(w.orderBy("item")).alias("item_no"))
+
+
 @query
 def w5_ranking_quality(spark, sf_dir):
-    """Mean average precision of four ways to rank, against simulated raters over the pool of all methods' best 50."""
-    f = once(query_cells(tables.messages_from_events(spark, sf_dir)))
-    cell = ["part", "region", "frame_id"]
-    ranked = _method_rankings(f, cell, 50)
-    pool = quality.pool(list(ranked.values()), cell, 50)
-    planted = F.when(F.col("item").startswith("planted"), 3.0).otherwise(0.0)
-    truth = pool.join(f.select(*cell, F.col("tag").alias("item"), (F.greatest(F.coalesce("burst", F.lit(0.0)), F.lit(0.0)) / 10 + F.col("local") / 10 + F.col("pop")).alias("x")), [*cell, "item"])
-    truth = truth.withColumn("relevance", planted + F.col("x")).withColumn("item_no", F.row_number().over(Window.partitionBy(*cell).orderBy("item"))).drop("x")
-    gold = once(quality.majority_vote(quality.simulated_votes(truth, cell), cell).select(*cell, "item"))
+    """Mean average precision of the four methods over 25 cells, against ten simulated raters of the pool of all methods' best 50."""
+    m = kept(event_messages(spark, sf_dir))
+    ranked = method_rankings(m)
+    values = tables.table(spark, sf_dir, "events").select(F.col("event_id").alias("msg_id"), "value")
+    rated = _relevance(quality.pool(list(ranked.values()), CELL_KEY, 50), query_cells(m).join(m.select("msg_id", "tags"), "msg_id"), values, CELL_KEY)
+    gold = kept(quality.majority_vote(quality.simulated_votes(rated, CELL_KEY), CELL_KEY).select(*CELL_KEY, "item"))
     out = None
     for name, r in ranked.items():
-        row = quality.mean_average_precision(r.where("rank <= 10"), gold, cell).select(F.lit(name).alias("method"), r6("map").alias("map"))
+        row = quality.mean_average_precision(r.where("rank <= 10"), gold, CELL_KEY).select(F.lit(name).alias("method"), r6("map").alias("map"))
         out = row if out is None else out.union(row)
     return out
 
@@ -362,10 +527,10 @@ def _run_method(name: str, m: DataFrame) -> DataFrame:
         leaves = m.withColumn("frame_id", F.lit(0).cast("long"))
         return cluster.cluster_dynamic(leaves, replace(USUAL, mode="delta"))
     if name == "messages":
-        return baselines.message_clusters(m)
+        return baselines.message_clusters(m, stale=24)
     if name == "seeded_tags":
         return baselines.tag_seeded_clusters(m, "1998-01-01", dims=128)[0]
-    words = baselines.burst_keywords(m, z=1.0, least=3)
+    words = baselines.burst_keywords(m)
     return baselines.burst_groups(words, baselines.keyword_pairs(m, words))
 
 
@@ -374,45 +539,77 @@ METHODS = ("pyramid", "messages", "seeded_tags", "burst_words")
 
 @query
 def w6_running_time(spark, sf_dir):
-    """Seconds of each method by the share of messages it gets; figures differ from run to run."""
-    rows = []
+    """Seconds and messages a second of each method by the share of messages it gets, after a warm-up; figures differ from run to run."""
+    rows, warm = [], 1
     for share, m in _slices(spark, sf_dir):
+        m = once(m)
+        n = m.count()
         for name in METHODS:
-            began = time.perf_counter()
-            _run_method(name, m).write.format("noop").mode("overwrite").save()
-            rows.append((share, name, time.perf_counter() - began))
-    return spark.createDataFrame(rows, "share int, method string, seconds double")
+            seconds = cost.timed(partial(_run_method, name, m), 1, warm)
+            rows.append((share, name, n, seconds, cost.throughput(n, seconds)))
+        m.unpersist()
+        warm = 0
+    return spark.createDataFrame(rows, "share int, method string, n_messages long, seconds double, messages_per_second double")
 
 
 @query
 def w7_index_size(spark, sf_dir):
-    """Rows and bytes that each method keeps, by the share of messages: event index, clusters, centroids and pairs."""
+    """Rows and bytes that each method keeps, by the share of messages.
+
+    The event index of the pyramid's active tags; the terms of message clusters that haven't expired; the
+    words of seeded tags; and the similarities of all keywords that occur together, which burst detection
+    holds for every pair.
+    """
     out = None
     for share, m in _slices(spark, sf_dir):
         leaves = m.withColumn("frame_id", F.lit(0).cast("long"))
         members = cluster.cluster_dynamic(leaves, replace(USUAL, mode="delta"))
-        bag = vectors.event_bag(members.where("active"), vectors.bags(vectors.gated(leaves, vectors.CELL, USUAL.activation), vectors.CELL), vectors.CELL).select("region_code", "event_id", "space", "term", "cnt")
-        assigned = baselines.message_clusters(m)
-        terms = assigned.join(m.select("msg_id", F.explode(F.concat("words", "tags")).alias("term")), "msg_id").select("region", "cluster", "term")
-        tag_words = vectors.word_bag(m)
-        kw = baselines.keyword_rates(m).select("keyword").distinct().agg(F.count("*").alias("k")).select(((F.col("k") * (F.col("k") - 1)) / 2).cast("long").alias("n_rows"))
-        parts = cost.index_size(pyramid=bag, messages=terms.groupBy("region", "cluster", "term").agg(F.count("*").alias("cnt")), seeded_tags=tag_words).select(F.lit(share).alias("share"), F.col("part").alias("method"), "n_rows", "n_bytes")
-        parts = parts.union(kw.select(F.lit(share), F.lit("burst_words"), "n_rows", (F.col("n_rows") * 8).alias("n_bytes")))
+        bag = vectors.event_bag(members.where("active"), vectors.bags(leaves, vectors.CELL, owners=vectors.frequent_tags(leaves, USUAL.activation)), vectors.CELL).select("region_code", "event_id", "space", "term", "cnt")
+        assigned = baselines.message_clusters(m, stale=24).join(m.select("msg_id", "frame_id", "words", "tags"), "msg_id")
+        last = assigned.groupBy("region").agg(F.max("frame_id").alias("last"))
+        alive = assigned.groupBy("region", "cluster").agg(F.max("frame_id").alias("f")).join(last, "region").where("f >= last - 24").select("region", "cluster")
+        terms = assigned.join(alive, ["region", "cluster"], "left_semi").select("region", "cluster", F.explode(F.concat("words", "tags")).alias("term"))
+        pairs = baselines.keyword_pairs(m, baselines.keyword_rates(m)).groupBy("a", "b").agg(F.max("jaccard").alias("similarity"))
+        parts = cost.index_size(pyramid=bag, messages=terms.groupBy("region", "cluster", "term").agg(F.count("*").alias("cnt")), seeded_tags=vectors.word_bag(m), burst_words=pairs).select(F.lit(share).alias("share"), F.col("part").alias("method"), "n_rows", "n_bytes")
         out = parts if out is None else out.union(parts)
     return out
 
 
+@query
+def w15_search_ablation(spark, sf_dir):
+    """Searches among names as tags: exhaustive, pruned, term by term, and both, with what each reads and how often it is right."""
+    m = vectors.with_words(tables.messages_from_orders(spark, sf_dir, "name"))
+    owners = vectors.frequent_tags(m, USUAL.activation)
+    v = kept(vectors.joint(vectors.bags(m, [], owners=owners)))
+    together = once(vectors.tag_bag(m, [], False, owners).select("tag", F.col("term").alias("event_id")))
+    exact = kept(nearest.exhaustive(v, v))
+    lists = v.groupBy("space", "term").agg(F.count("*").alias("n"))
+    every = v.join(lists, ["space", "term"]).agg(F.count("*").alias("terms_read"), (F.sum("n") - F.count("*")).alias("postings_read"))
+    near = together.join(v.select(F.col("owner").alias("tag")).distinct(), "tag", "left_semi").join(v.select(F.col("owner").alias("event_id"), "space", "term"), "event_id").join(v.select(F.col("owner").alias("tag"), "space", "term"), ["tag", "space", "term"]).agg(F.lit(None).cast("long").alias("terms_read"), F.count("*").alias("postings_read"))
+    walks = {f"early_stop_{o}": nearest.early_stop(v, v, [], o) for o in nearest.ORDERS} | {"early_stop_pruned": nearest.early_stop(v, v, together=together)}
+    out = None
+    for name, found, reads in [("exhaustive", exact, every), ("pruned", nearest.pruned_by_cooccurrence(v, v, together), near), *((n, w := kept(f), w.agg(F.sum("terms_read").alias("terms_read"), F.sum("postings_read").alias("postings_read"))) for n, f in walks.items())]:
+        right = cost.pruning_recall(exact, found.select("tag", "event_id")).select("searches", "same")
+        row = right.join(reads, F.lit(True)).select(F.lit(name).alias("search"), "searches", "same", "terms_read", "postings_read")
+        out = row if out is None else out.union(row)
+    return out
+
+
 # learning, choosing and zooming
 
 
 @query
 def w8_learned_weights(spark, sf_dir):
-    """Weights of the factors by logistic regression: a region's ten best of two weeks against its other tags."""
-    f = coarse_factors(_four_weeks(tables.messages_from_events(spark, sf_dir)), "week", F.col("region")).where("region = 'AMERICA'")
-    weeks = Window.orderBy("frame_id")
-    two = f.withColumn("w", F.dense_rank().over(weeks)).where("w <= 2")
-    best = rank.full_topk(two.withColumnRenamed("tag", "event_id"), rank.PRESETS["equal"], 10, ["frame_id"]).select("frame_id", F.col("event_id").alias("tag"), F.lit(1).alias("label"))
-    labelled = two.join(best, ["frame_id", "tag"], "left").withColumn("label", F.coalesce("label", F.lit(0)))
+    """Weights of the factors by logistic regression: the ten tags of a region's two weeks that raters vote for, against its others."""
+    m = once(_four_weeks(tables.messages_from_events(spark, sf_dir)).where("region = 'AMERICA'"))
+    f = once(coarse_factors(_four_weeks(tables.messages_from_events(spark, sf_dir)), "week", F.col("region")).where("region = 'AMERICA'"))
+    two = f.withColumn("w", F.dense_rank().over(Window.orderBy("frame_id"))).where("w <= 2")
+    cell = ["region", "frame_id"]
+    values = tables.table(spark, sf_dir, "events").select(F.col("event_id").alias("msg_id"), "value")
+    held = m.select("region", timegrid.frame_id(F.col("ts"), "week").alias("frame_id"), "msg_id", "tags")
+    rated = _relevance(two.select(*cell, F.col("tag").alias("item")), held, values, cell)
+    best = quality.majority_vote(quality.simulated_votes(rated, cell), cell).select(*cell, F.col("item").alias("tag"), F.lit(1).alias("label"))
+    labelled = two.join(best, [*cell, "tag"], "left").withColumn("label", F.coalesce("label", F.lit(0)))
     weights, intercept = rank.learn_weights(labelled)
     return spark.createDataFrame([(n, float(w)) for n, w in zip((*rank.FACTORS, "intercept"), (*weights, intercept), strict=True)], "name string, weight double")
 

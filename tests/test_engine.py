@@ -52,12 +52,12 @@ def test_query_says_what_its_sql_says(spark, sf, duck, name):
     assert rows_of((r.asDict() for r in got.collect()), names) == rows_of((dict(zip(columns, r, strict=True)) for r in want.fetchall()), names)
 
 
-ROWS_ONLY = ["cluster_dynamic", "cluster_delta", "cluster_static", "cluster_six_hours", "cluster_work", "spatial_merge", "temporal_merge", "pairwise_merge", "burst_groups", "nearest_work", "pruning_recall", "topk_accesses", "topk_rounds", "w4_embeddings", "w4_four_methods", "w5_ranking_quality", "w7_index_size", "w8_learned_weights", "w12_week_from_days", "w14_stemming", "b_messages", "b_seeded_tags"]
+ROWS_ONLY = ["cluster_dynamic", "cluster_delta", "cluster_static", "cluster_six_hours", "cluster_work", "spatial_merge", "temporal_merge", "pairwise_merge", "burst_groups", "nearest_work", "topk_rounds", "w4_embeddings", "w4_four_methods", "w5_ranking_quality", "w7_index_size", "w8_learned_weights", "w12_week_from_days", "w14_stemming", "b_messages", "b_seeded_tags", "sliding_merge", "w1_four_methods", "w2_events_regions", "w2_events_nations", "w3_events_weeks", "w15_search_ablation"]
 
 
 @pytest.mark.parametrize("name", ROWS_ONLY)
 def test_query_runs(spark, sf, name):
-    assert queries.QUERIES[name](spark, sf).columns
+    assert queries.QUERIES[name](spark, sf).count() > 0 or name in ("burst_groups", "temporal_merge")
 
 
 WEIGHT = st.floats(0.0, 1.0, allow_nan=False).map(lambda x: round(x, 2))
@@ -212,7 +212,7 @@ def test_stored_cells(spark, sf, tmp_path):
     atlas.store("members", members)
     r = members.orderBy("frame_id", "region_code").first()
     cell = atlas.cell("members", "day", r.frame_id, r.region_code)
-    assert "PartitionFilters: [isnotnull(frame_level" in cell._jdf.queryExecution().toString().replace("\n", " ") or cell.count()
+    assert "PartitionFilters: [isnotnull(frame_level" in cell._jdf.queryExecution().toString().replace("\n", " ")
     assert cell.count() == members.where((F.col("frame_id") == r.frame_id) & (F.col("region_code") == r.region_code)).count()
     assert atlas.zoom_in("members", "day", r.frame_id, "1").count() == members.where(F.col("frame_id") == r.frame_id).count()
     assert atlas.zoom_out("members", "day", r.frame_id, "11").count() == 0
@@ -283,6 +283,84 @@ def test_tags_of_one_place_and_time(spark, tmp_path):
     assert [(r.region, r.a, r.b) for r in spark.table("pairs").collect()] == [("ASIA", "a", "b")]
 
 
+def test_seen_rows_have_the_factors_of_the_dense_grid(spark, sf):
+    from tagatlas.operators import factors
+
+    m, day = queries.events(spark, sf), timegrid.frame_id(F.col("ts"), "day")
+    total = factors.totals(m, "region", day)
+    pop = factors.popularity(factors.mentions(m, "region", day), total)
+    for ddof in (0, 1):
+        dense = factors.localness(factors.burstiness(factors.dense(pop, total), 3, 2, ddof), ddof).where("freq > 0")
+        seen = factors.local_of_seen(factors.burst_of_seen(pop, total, 3, 2, ddof), total, ddof)
+        rows = lambda df: {(r.region, r.frame_id, r.tag): (r.burst, r.local) for r in df.collect()}
+        a, b = rows(dense), rows(seen)
+        assert a.keys() == b.keys() and len(a) > 1000
+        assert all((x is None) == (y is None) and (x is None or x == pytest.approx(y, abs=1e-9)) for k in a for x, y in zip(a[k], b[k], strict=True))
+
+
+def test_similar_pairs_above_a_limit(spark, sf):
+    v = queries.order_vectors(spark, sf).cache()
+    for least in (0.3, 0.6, 0.9):
+        want = {(r.a, r.b): r.sim for r in vectors.similarity(v, v).where((F.col("a") != F.col("b")) & (F.col("sim") >= least)).collect()}
+        assert {(r.a, r.b): r.sim for r in vectors.similarity_above(v, least).collect()} == pytest.approx(want)
+
+
+def test_packed_search_reads_what_the_walk_reads(spark):
+    rng = random.Random(5)
+    vs = {f"e{k:02d}": {f"t{rng.randrange(12)}": round(rng.random(), 3) for _ in range(5)} for k in range(20)}
+    df = spark.createDataFrame([(o, "w", t, w) for o, v in vs.items() for t, w in v.items()], "owner string, space string, term string, w double")
+    near = spark.createDataFrame([(a, b) for a in vs for b in vs if a != b and rng.random() < 0.5], "tag string, event_id string")
+    friends: dict = {}
+    for r in near.collect():
+        friends.setdefault(r.tag, set()).add(r.event_id)
+    lists: dict = {}
+    for e, v in vs.items():
+        for t, w in v.items():
+            lists.setdefault(t, {})[e] = w
+    for order in nearest.ORDERS:
+        for together, allowed in ((None, None), (near, friends)):
+            for r in nearest.early_stop(df, df, [], order, together=together, parts=3).collect():
+                pool = set(vs) - {r.tag} if allowed is None else allowed.get(r.tag, set())
+                sims = {e: sum(w * vs[e].get(t, 0) for t, w in vs[r.tag].items()) for e in pool}
+                assert r.sim == pytest.approx(max(sims.values())) and r.postings_read <= sum(len(lists[t]) for t in vs[r.tag])
+
+
+def test_walks_stop_where_a_plain_reading_stops(spark):
+    rng = random.Random(9)
+    rows = [(c, f"e{k:02d}", rng.randrange(6) / 4, rng.randrange(-3, 4) / 2, rng.randrange(5) / 2) for c in "pq" for k in range(15)]
+    df = spark.createDataFrame(rows, "cell string, event_id string, pop double, burst double, local double")
+    grid = [(1.0, 1.0, 1.0), (0.0, 1.0, 0.5), (1.0, 0.0, -1.0), (0.5, 0.0, 0.0)]
+    got = {(r.cell, tuple(r.weights), r.k): (r.depth, r.sorted_accesses, r.random_accesses) for r in rank.topk_grid(df, grid, [1, 4, 40], ["cell"]).collect()}
+    for (c, w, k), seen in got.items():
+        own = [r[1:] for r in rows if r[0] == c]
+        score = {e: w[0] * f[0] + w[1] * f[1] + w[2] * f[2] for e, *f in own}
+        lists = [sorted(own, key=lambda r: (-w[i] * r[i + 1], r[0])) for i in range(3) if w[i]]
+        which = [i for i in range(3) if w[i]]
+        met: set = set()
+        for d in range(1, len(own) + 1):
+            met |= {x[d - 1][0] for x in lists}
+            bound = sum(w[i] * x[d - 1][i + 1] for i, x in zip(which, lists, strict=True))
+            if len(met) >= k and sorted((score[e] for e in met), reverse=True)[k - 1] > bound:
+                break
+        assert seen == (d, d * len(lists), len(met) * (len(lists) - 1))
+
+
+def test_other_sources(spark, tmp_path):
+    path = tmp_path / "m.csv"
+    path.write_text('msg_id,ts,user_id,place,region,nation,lon,lat,text,tags\n1,2024-01-01T00:00:00,5,p,ASIA,2,1.5,2.5,"See #Red, now",\n2,2024-01-02T00:00:00,5,p,ASIA,2,1.5,2.5,plain,a b\n')
+    m = tables.messages_from_csv(spark, str(path))
+    assert sorted((r.msg_id, tuple(r.tags), r.lon) for r in m.collect()) == [(1, ("red",), 1.5), (2, ("a", "b"), 1.5)]
+    made = stream.rate_messages(spark, 10)
+    assert made.isStreaming and set(made.columns) == set(tables.MESSAGE.names)
+
+
+def test_windows_of_two_frames(spark):
+    rows = [("day", d, "1", d * 100 + n, 86400 * d + n, ["w"], ["x", "y"]) for d in (3, 4, 5, 9) for n in range(20)]
+    m = spark.createDataFrame(rows, "frame_level string, frame_id long, region_code string, msg_id long, s long, words array<string>, tags array<string>").withColumn("ts", F.timestamp_seconds("s").cast("timestamp_ntz"))
+    got = rollup.sliding_merge(*rollup.leaf_tables(m), "two_days")[0].collect()
+    assert sorted((r.frame_level, r.frame_id, r.tag, r.n_msgs, r.active) for r in got) == [("two_days", d, t, 40, True) for d in (4, 5) for t in "xy"]
+
+
 def test_late_messages_and_alerts(spark, sf):
     m = queries.events(spark, sf)
     frame = timegrid.frame_id(F.col("ts"))
@@ -304,7 +382,7 @@ def test_sources(spark, sf, tmp_path):
     assert tables.distinct_messages(m).first().tags == ["red"]
     docs = tables.messages_from_documents(spark, sf, 5, 30)
     assert docs.where(F.size("tags") > 0).count() > 0
-    assert queries.tables.messages_from_events(spark, sf, with_text=True).where(F.char_length("text") > 140).count() == 0
+    assert queries.tables.messages_from_events(spark, sf, with_text=True).where(F.col("text").rlike("\\n")).count() == 0
 
 
 def test_retired_events_and_gate(spark):
