@@ -6,7 +6,9 @@ together is order dependent; it sees one parent cell at a time.
 
 from __future__ import annotations
 
+import re
 from collections import Counter
+from dataclasses import replace
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -128,6 +130,26 @@ def merge_events(children: list[Child], contents: dict[str, tuple[int, Bag]], cf
     return state
 
 
+def fold_events(children: list[Child], contents: dict[str, tuple[int, Bag]], cfg: EngineConfig | None = None) -> CellState:
+    """Like ``merge_events``, two at a time: what the first children gave meets the next child, in their order.
+
+    Counts and bags are the parent's at every step, so only the order of the children tells the outcome from
+    that of one merge. Tags that pass the gate only in the parent are placed at the last step.
+    """
+    cfg = cfg or EngineConfig()
+    early, held = replace(cfg, promote=False), children[0] if children else {}
+    for child in children[1:-1]:
+        seen = {t for events in (held, child) for tags in events.values() for t in tags}
+        state = merge_events([held, child], {t: contents[t] for t in seen if t in contents}, early)
+        held = {name: set(e.members) for name, e in state.events.items() if e.active}
+    return merge_events([held, *children[1:][-1:]], contents, cfg)
+
+
+def _in_order(label: str) -> tuple:
+    """Labels of cells by their numbers where these are numbers, so that frame 9 comes before frame 10."""
+    return tuple((0, int(x), x) if re.fullmatch("-?[0-9]+", x) else (1, 0, x) for x in label.split("|"))
+
+
 def leaf_tables(msgs: DataFrame, cfg: EngineConfig | None = None) -> tuple[DataFrame, DataFrame]:
     """Members and bags of leaf cells; ``msgs`` has the columns of ``CELL`` and ``words``.
 
@@ -166,7 +188,10 @@ def _merged(members: DataFrame, bag: DataFrame, parent: dict, cfg: EngineConfig,
                 into = contents[r.tag][1]
                 for x in r.bag:
                     (into.words if x["space"] == "w" else into.tags)[x["term"]] += int(x["cnt"])
-        state = merge_events([children[k] for k in sorted(children)], contents, cfg)
+        if cfg.merge_arity == "fold":
+            state = fold_events([children[k] for k in sorted(children, key=_in_order)], contents, cfg)
+        else:
+            state = merge_events([children[k] for k in sorted(children)], contents, cfg)
         out = pd.DataFrame(_named(state), columns=[c.split(" ")[0] for c in MEMBER.split(", ")])
         for i, c in enumerate(CELL):
             out.insert(i, c, left[c].iloc[0] if len(left) else right[c].iloc[0])

@@ -13,6 +13,7 @@ class EngineConfig:
     instead of as much. ``activation`` and ``check_every`` count messages. ``candidates`` tells whether
     inactive events are searched too. ``prune="cooccur"`` searches only events that share a message
     with the tag. ``enable`` names the adjustments of active tags and events that are made.
+    ``merge_arity="fold"`` merges a parent's children one after the other instead of all at once.
     """
 
     word_weight: float = 0.3
@@ -30,6 +31,7 @@ class EngineConfig:
     term_order: str = "product"
     enable: tuple[str, ...] = ("split", "merge")
     merge_order: str = "components"
+    merge_arity: str = "nary"
     promote: bool = True
     mode: str = "exact"
 
@@ -38,3 +40,5 @@ class EngineConfig:
             raise ValueError("the similarity weights must be nonnegative and sum to 1")
         if self.activation < 0 or self.check_every < 1:
             raise ValueError("activation must be 0 or more and check_every 1 or more")
+        if self.merge_arity not in ("nary", "fold"):
+            raise ValueError("merge_arity is nary or fold")

@@ -189,6 +189,14 @@ def pairwise_merge(spark, sf_dir):
     return _members(rollup.spatial_merge(*leaves, cfg)[0])
 
 
+@query
+def fold_merge(spark, sf_dir):
+    """Quad cells merged upwards child by child instead of all four at once."""
+    cfg = replace(USUAL, merge_arity="fold")
+    leaves = map(kept, rollup.leaf_tables(kept(event_cells(spark, sf_dir, "week")), cfg))
+    return _members(rollup.spatial_merge(*leaves, cfg)[0])
+
+
 @query
 def frames_ready(spark, sf_dir):
     """Weeks that can be made of the days there are, and days that wait."""

@@ -52,7 +52,7 @@ def test_query_says_what_its_sql_says(spark, sf, duck, name):
     assert rows_of((r.asDict() for r in got.collect()), names) == rows_of((dict(zip(columns, r, strict=True)) for r in want.fetchall()), names)
 
 
-ROWS_ONLY = ["cluster_dynamic", "cluster_delta", "cluster_static", "cluster_six_hours", "cluster_work", "spatial_merge", "temporal_merge", "pairwise_merge", "burst_groups", "nearest_work", "topk_rounds", "w4_embeddings", "w4_four_methods", "w5_ranking_quality", "w7_index_size", "w8_learned_weights", "w12_week_from_days", "w14_stemming", "b_messages", "b_seeded_tags", "sliding_merge", "w1_four_methods", "w2_events_regions", "w2_events_nations", "w3_events_weeks", "w15_search_ablation"]
+ROWS_ONLY = ["cluster_dynamic", "cluster_delta", "cluster_static", "cluster_six_hours", "cluster_work", "spatial_merge", "temporal_merge", "pairwise_merge", "fold_merge", "burst_groups", "nearest_work", "topk_rounds", "w4_embeddings", "w4_four_methods", "w5_ranking_quality", "w7_index_size", "w8_learned_weights", "w12_week_from_days", "w14_stemming", "b_messages", "b_seeded_tags", "sliding_merge", "w1_four_methods", "w2_events_regions", "w2_events_nations", "w3_events_weeks", "w15_search_ablation"]
 
 
 @pytest.mark.parametrize("name", ROWS_ONLY)

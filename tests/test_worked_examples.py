@@ -140,6 +140,26 @@ def test_several_overlaps_are_one_component():
     assert groups(state) == [["h1", "h2", "h3", "h4"]]
 
 
+def test_children_folded_one_by_one():
+    two = [{"e": {"h1", "h2"}}, {"e": {"h2", "h3"}}]
+    alike = content(h1="ab", h2="ab", h3="xyz")
+    assert groups(rollup.fold_events(two, alike, CFG)) == groups(rollup.merge_events(two, alike, CFG))
+    assert groups(rollup.fold_events(two[:1], content(h1="ab", h2="ab"), CFG)) == [["h1", "h2"]]
+    assert groups(rollup.fold_events([], {}, CFG)) == []
+    # at once h1, h2 and h4 are the core, of cosine 3 / sqrt(33) = 0.52 with h3; folded, h1 is the core that rejects h2
+    three = [{"e": {"h1", "h4"}}, {"e": {"h1", "h4"}}, {"e": {"h1", "h2"}}, {"e": {"h2", "h3"}}]
+    apart = content(h1="ab", h4="ab", h2="xyz", h3="xyz")
+    at_once, folded = (groups(f(three, apart, CFG)) for f in (rollup.merge_events, rollup.fold_events))
+    assert at_once == [["h1", "h2", "h3", "h4"]] and folded == [["h1", "h4"], ["h2", "h3"]]
+    # a gate that only the parent passes is looked at in the last step
+    late = {t: (40, Bag(Counter("xy"))) for t in "abc"}
+    assert groups(rollup.fold_events([{}, {}, {}], late, CFG)) == [["a", "b", "c"]]
+
+
+def test_children_in_the_order_of_their_frames():
+    assert sorted(["r|day|10", "r|day|9", "r|day|-1"], key=rollup._in_order) == ["r|day|-1", "r|day|9", "r|day|10"]
+
+
 def test_tags_that_pass_the_gate_in_the_parent_only():
     contents = {"a": (40, Bag(Counter("xy"))), "b": (40, Bag(Counter("xy"))), "c": (3, Bag(Counter("xy")))}
     state = rollup.merge_events([{}, {}], contents, CFG)
