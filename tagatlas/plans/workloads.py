@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import functools
 import time
+import uuid
 from collections.abc import Callable
 from dataclasses import replace
 from functools import partial
@@ -15,9 +17,9 @@ from ..functions import geo, timegrid
 from ..functions.text import stems, tokens
 from ..operators import baselines, cluster, cost, factors, nearest, quality, rank, rollup, vectors
 from ..sources import tables
-from . import sql
+from . import explore, sql
 from .config import EngineConfig
-from .store import kept
+from .store import folder, kept
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -418,9 +420,36 @@ def pyramid_mentions(spark, sf_dir):
     return out
 
 
-SQL["pyramid_mentions"] = f"WITH {sql.EVENTS}, coded AS (SELECT *, {sql.quad(1)} AS code FROM evt) " + " UNION ALL ".join(
+_PYRAMID_SQL = " UNION ALL ".join(
     f"SELECT '{x}' AS frame_level, frame_id, region_code, count(*) AS n_mentions, count(DISTINCT tag) AS n_tags FROM (SELECT {sql.FRAMES[x]} AS frame_id, left(code, {n}) AS region_code, unnest(list_distinct(tags)) AS tag FROM coded) GROUP BY 2, 3" for x in ("6h", "12h", "day") for n in (1, 2)
 )
+SQL["pyramid_mentions"] = f"WITH {sql.EVENTS}, coded AS (SELECT *, {sql.quad(1)} AS code FROM evt) {_PYRAMID_SQL}"
+
+
+@query
+def w13_zoom_stored(spark, sf_dir):
+    """A session over stored cells, from the first day of the globe: four quarters, halves, six hours, their quarters, and back out."""
+    m = event_cells(spark, sf_dir, "6h", 1)
+    cells = rollup.build_pyramid(m, 1, ("6h", "12h", "day"), kept, USUAL)
+    atlas = explore.Atlas(spark, f"{folder(spark)}/atlas-{uuid.uuid4().hex}")
+    atlas.store("members", functools.reduce(DataFrame.unionByName, (members for members, _ in cells.values())))
+    day = cells["day", 0][0].agg(F.min("frame_id")).first()[0] or 0
+    half, six, first = 2 * day, 4 * day, geo.ROOT + "1"
+    steps = [
+        atlas.cell("members", "day", day, geo.ROOT), atlas.zoom_in("members", "day", day, geo.ROOT), atlas.shorter("members", "day", day, geo.ROOT),
+        atlas.shorter("members", "12h", half, geo.ROOT), atlas.zoom_in("members", "6h", six, geo.ROOT), atlas.zoom_out("members", "6h", six, first),
+        atlas.longer("members", "6h", six, geo.ROOT, "day"),
+    ]
+    seen = functools.reduce(DataFrame.unionByName, (c.withColumn("step", F.lit(n)) for n, c in enumerate(steps)))
+    return seen.groupBy("step", "frame_level", F.col("frame_id").cast("long").alias("frame_id"), F.col("region_code").cast("string").alias("region_code")).agg(F.sum("n_msgs").alias("n_mentions"), F.count_distinct("tag").alias("n_tags"))
+
+
+SQL["w13_zoom_stored"] = (
+    f"WITH {sql.EVENTS}, coded AS (SELECT *, {sql.quad(1)} AS code FROM evt), cells AS ({_PYRAMID_SQL}), start AS (SELECT min(frame_id) AS d FROM cells WHERE frame_level = 'day') "
+    "SELECT step, frame_level, frame_id, region_code, n_mentions, n_tags FROM cells, start, LATERAL (VALUES "
+    "(0, 'day', d, d, 1), (1, 'day', d, d, 2), (2, '12h', 2 * d, 2 * d + 1, 1), (3, '6h', 4 * d, 4 * d + 1, 1), (4, '6h', 4 * d, 4 * d, 2), (5, '6h', 4 * d, 4 * d, 1), (6, 'day', d, d, 1)"
+    ") AS path(step, level, lo, hi, digits) WHERE frame_level = level AND frame_id BETWEEN lo AND hi AND length(region_code) = digits"
+)
 
 
 def query_cells(msgs: DataFrame) -> DataFrame:
