@@ -427,3 +427,63 @@ def test_whole_lists_hold_every_event_of_a_cell(spark, sf):
     whole = queries.QUERIES["sorted_lists_whole"](spark, sf)
     assert whole.count() == 3 * n > queries.QUERIES["sorted_lists"](spark, sf).count()
     assert whole.where("rank > 3").count() > 0
+
+
+def test_burst_groups_are_the_components_of_their_pairs(spark):
+    """On the registered table, against a plain search through the pairs."""
+    sf = "/root/testdata/sf0.01"
+    links: dict = {}
+    for r in queries.QUERIES["keyword_pairs"](spark, sf).where("jaccard >= 0.1").collect():
+        links.setdefault((r.frame_id, r.a), set()).add(r.b)
+        links.setdefault((r.frame_id, r.b), set()).add(r.a)
+    z = {(r.frame_id, r.keyword): r.z for r in queries.QUERIES["burst_keywords"](spark, sf).collect()}
+    want = {}
+    for frame, keyword in z:
+        met, todo = {keyword}, [keyword]
+        while todo:
+            new = links.get((frame, todo.pop()), set()) - met
+            met |= new
+            todo += new
+        want[frame, keyword] = (min(met), pytest.approx(sum(z[frame, k] for k in met) / len(met), abs=1e-5))
+    got = {(r.frame_id, r.keyword): (r.group, r.score) for r in queries.QUERIES["burst_groups"](spark, sf).collect()}
+    assert got and got == want
+
+
+def test_learned_weights_have_no_slope_left(spark):
+    """Logistic regression in numpy terms: at the fitted weights the likelihood's gradient vanishes."""
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(400, 3))
+    y = (rng.random(400) < 1 / (1 + np.exp(-(x @ [1.5, -0.5, 0.25] - 0.3)))).astype(float)
+    df = spark.createDataFrame([(*map(float, r), float(v)) for r, v in zip(x, y, strict=True)], "pop double, burst double, local double, label double")
+    weights, intercept = rank.learn_weights(df)
+    p = 1 / (1 + np.exp(-(x @ np.array(weights) + intercept)))
+    assert np.abs(np.r_[x.T @ (p - y), (p - y).sum()]).max() < 1e-2
+
+
+def test_work_of_searches_is_what_plain_walks_read(spark, sf):
+    """Counters of the registered table against a walk in Python over the same vectors."""
+    vs: dict = {}
+    for r in queries.order_vectors(spark, sf).collect():
+        vs.setdefault(r.owner, {})[r.space, r.term] = r.w
+    got = {r.term_order: (r.terms_read, r.postings_read) for r in queries.QUERIES["nearest_work"](spark, sf).collect()}
+    lists: dict = {}
+    for name, v in vs.items():
+        for t, w in v.items():
+            lists.setdefault(t, {})[name] = w
+    most = {t: max(v.values()) for t, v in lists.items()}
+    assert got["exhaustive"] == (sum(map(len, vs.values())), sum(len(lists[t]) - 1 for v in vs.values() for t in v))
+    for order in nearest.ORDERS:
+        weight = {"product": lambda t, w: most[t] * w, "max_partial": lambda t, w: most[t], "query_weight": lambda t, w: w}[order]
+        terms = reads = 0
+        for name, v in vs.items():
+            walk, sums = sorted(v, key=lambda t: (-weight(t, v[t]), t)), Counter()
+            for i, t in enumerate(walk):
+                terms, reads = terms + 1, reads + len(lists[t]) - 1
+                for other, w in lists[t].items():
+                    if other != name:
+                        sums[other] += w * v[t]
+                best = sorted(sums.values(), reverse=True) + [0.0, 0.0]
+                if sums and best[0] > best[1] + sum(most[u] * v[u] for u in walk[i + 1 :]):
+                    break
+        # rounding of sums may move a stop by a term
+        assert got[order] == (pytest.approx(terms, rel=0.01), pytest.approx(reads, rel=0.01))
