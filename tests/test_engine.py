@@ -3,6 +3,7 @@
 import json
 import random
 from collections import Counter
+from dataclasses import replace
 from pathlib import Path
 
 import duckdb
@@ -12,9 +13,9 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from tagatlas.functions import timegrid
+from tagatlas.functions import text, timegrid
 from tagatlas.operators import baselines, cluster, cost, nearest, rank, rollup, vectors
-from tagatlas.operators.cluster import Bag, CellState, dot
+from tagatlas.operators.cluster import Bag, CellState, SummedCell, _named, dot
 from tagatlas.plans import explore, queries, workloads
 from tagatlas.plans.config import EngineConfig
 from tagatlas.sources import tables
@@ -425,7 +426,7 @@ def test_vector_clusters_hold_over_blocks(spark):
 def test_whole_lists_hold_every_event_of_a_cell(spark, sf):
     n = queries.QUERIES["localness"](spark, sf).count()
     whole = queries.QUERIES["sorted_lists_whole"](spark, sf)
-    assert whole.count() == 3 * n > queries.QUERIES["sorted_lists"](spark, sf).count()
+    assert whole.count() == 3 * n == queries.QUERIES["sorted_lists"](spark, sf).count()
     assert whole.where("rank > 3").count() > 0
 
 
@@ -487,3 +488,23 @@ def test_work_of_searches_is_what_plain_walks_read(spark, sf):
                     break
         # rounding of sums may move a stop by a term
         assert got[order] == (pytest.approx(terms, rel=0.01), pytest.approx(reads, rel=0.01))
+
+
+def test_products_of_counts_cluster_as_vectors_do():
+    r = random.Random(3)
+    msgs = [([f"w{r.randrange(40)}" for _ in range(r.randrange(6))], [f"t{r.randrange(18)}" for _ in range(r.randrange(4))]) for _ in range(250)]
+    usual = EngineConfig(activation=3, check_every=3)
+    for cfg in (usual, replace(usual, candidates="all"), replace(usual, prune="cooccur"), replace(usual, strict=True, floor=0.2), replace(usual, renormalize=True, include_self=False)):
+        rows = []
+        for kind in (CellState, SummedCell):
+            state = kind(cfg)
+            for words, tags in msgs:
+                state.message(words, tags)
+            rows.append([(*x, None if limit is None else round(limit, 9)) for *x, limit in _named(state)])
+        assert rows[0] == rows[1]
+
+
+def test_stems_keep_null_arrays_and_words_apart(spark):
+    df = spark.createDataFrame([(0, ["running", None, "cats"]), (1, None), (2, []), (3, ["ponies"])], "id int, w array<string>").coalesce(1)
+    got = {r.id: r.s for r in df.select("id", text.stems(F.col("w")).alias("s")).collect()}
+    assert got == {0: ["run", None, "cat"], 1: None, 2: [], 3: ["poni"]}
