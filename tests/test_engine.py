@@ -508,3 +508,24 @@ def test_stems_keep_null_arrays_and_words_apart(spark):
     df = spark.createDataFrame([(0, ["running", None, "cats"]), (1, None), (2, []), (3, ["ponies"])], "id int, w array<string>").coalesce(1)
     got = {r.id: r.s for r in df.select("id", text.stems(F.col("w")).alias("s")).collect()}
     assert got == {0: ["run", None, "cat"], 1: None, 2: [], 3: ["poni"]}
+
+
+def test_message_clusters_read_a_region_in_batches(spark):
+    r = random.Random(5)
+    rows = [(f"R{k % 3}" if k % 11 else None, k, k // 20, [f"w{r.randrange(12)}" for _ in range(4)], [f"t{r.randrange(4)}"]) for k in range(300)]
+    msgs = spark.createDataFrame(rows, "region string, msg_id long, frame_id long, words array<string>, tags array<string>").withColumn("ts", F.timestamp_seconds("frame_id").cast("timestamp_ntz"))
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 7)
+    try:
+        found = baselines.message_clusters(msgs, init_n=20, stale=2)
+        got = {(x.region, x.msg_id): x.cluster for x in found.collect()}
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    want = {}
+    for name in ("R0", "R1", "R2", None):
+        own = [(k, baselines._unit(Counter([*w, *(f"#{t}" for t in g)])), f) for region, k, f, w, g in rows if region == name]
+        state = baselines.MessageClusters(stale=2)
+        first = state.start([v for _, v, _ in own[:20]], [f for _, _, f in own[:20]], 3)
+        want |= {(name, k): c for (k, _, _), c in zip(own, [*first, *(state.assign(v, f) for _, v, f in own[20:])], strict=True)}
+    assert got == want
+    plan = found._jdf.queryExecution().toString()
+    assert "MapInPandas" in plan and "FlatMapGroupsInPandas" not in plan
