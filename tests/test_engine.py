@@ -529,3 +529,52 @@ def test_message_clusters_read_a_region_in_batches(spark):
     assert got == want
     plan = found._jdf.queryExecution().toString()
     assert "MapInPandas" in plan and "FlatMapGroupsInPandas" not in plan
+
+
+def _wide_contents(cfg):
+    """Sixty tags over the gate, a few under it, with a thousand words each; children share some of them."""
+    r = random.Random(11)
+    contents = {}
+    for k in range(66):
+        words = Counter({f"w{r.randrange(400) + 300 * (k % 7)}": r.randrange(1, 9) for _ in range(1000)})
+        contents[f"t{k:02}"] = (40 if k < 60 else 3, Bag(words, Counter({f"t{k:02}": 40, f"t{(k + 7) % 60:02}": 30, f"t{k % 5:02}": 9})))
+    names = sorted(contents)
+    children = [{f"e{e}": set(r.sample(names, 3)) for e in range(12)} for _ in range(4)]
+    return children, contents
+
+
+@pytest.mark.parametrize("change", [{}, {"merge_order": "pairwise_best"}, {"merge_arity": "fold"}, {"candidates": "all"}, {"prune": "cooccur"}, {"strict": True, "floor": 0.2}, {"renormalize": True}])
+def test_merges_go_by_products_and_build_no_vectors(change, monkeypatch):
+    cfg = replace(EngineConfig(floor=0.6), **change)
+    children, contents = _wide_contents(cfg)
+    merge = rollup.fold_events if cfg.merge_arity == "fold" else rollup.merge_events
+    with monkeypatch.context() as m:
+        m.setattr(Bag, "vector", lambda *_: pytest.fail("a merge built a vector"))
+        state = merge(children, contents, cfg)
+        got = {e: limit for e, _, _, _, _, limit in _named(state)}
+    vectors_of = {}
+    for e in state.events.values():
+        if e.active or cfg.candidates == "all":
+            bag = Bag()
+            for t in e.members:
+                bag.add(contents[t][1])
+            vectors_of[min(e.members)] = (e.active, bag.vector(cfg))
+    assert sum(len(e.members) for e in state.events.values()) == 66 and any(len(e.members) > 1 for e in state.events.values())
+    for name, (active, v) in vectors_of.items():
+        if active:
+            assert got[name] == pytest.approx(max(cfg.floor, *(dot(v, w) for other, (_, w) in vectors_of.items() if other != name)), abs=1e-9)
+
+
+def test_packed_tables_give_the_products_of_bags():
+    import pyarrow as pa
+
+    cfg = EngineConfig()
+    _, contents = _wide_contents(cfg)
+    rows = [(t, s, list(c), list(c.values())) for t, (_, b) in contents.items() for s, c in (("w", b.words), ("t", b.tags))]
+    packed = pa.table({"tag": [r[0] for r in rows], "space": [r[1] for r in rows], "terms": pa.array([r[2] for r in rows], pa.list_(pa.string())), "counts": pa.array([r[3] for r in rows], pa.list_(pa.int64()))})
+    split = pa.concat_tables([packed.slice(0, 50), packed.slice(50)])
+    a, b = rollup.Contents.of_bags(contents, cfg), rollup.Contents.of_table({t: n for t, (n, _) in contents.items()}, split, cfg)
+    assert a.row == b.row and len(a.row) == 60
+    for k, space in enumerate(("words", "tags")):
+        want = [[sum(c * getattr(contents[u][1], space)[x] for x, c in getattr(contents[t][1], space).items()) for u in a.row] for t in a.row]
+        assert (a.pairs[k] == want).all() and (b.pairs[k] == want).all()
