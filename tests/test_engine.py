@@ -578,3 +578,24 @@ def test_packed_tables_give_the_products_of_bags():
     for k, space in enumerate(("words", "tags")):
         want = [[sum(c * getattr(contents[u][1], space)[x] for x, c in getattr(contents[t][1], space).items()) for u in a.row] for t in a.row]
         assert (a.pairs[k] == want).all() and (b.pairs[k] == want).all()
+
+
+def test_ablations_are_stored_before_they_are_scored(spark, sf, monkeypatch):
+    monkeypatch.setattr(workloads, "ABLATIONS", {k: workloads.ABLATIONS[k] for k in ("without_self", "floor_30")})
+    found = workloads.w16_ablations(spark, sf)
+    plan = found._jdf.queryExecution().toString()
+    assert "MapGroups" not in plan and "CoGroups" not in plan and "Generate" not in plan
+    assert {r.method: (r.nmi, r.rand_index) for r in found.collect()} == {"without_self": (0.883899, 0.953333), "floor_30": (0.649892, 0.73)}
+
+
+def test_several_clusterings_are_scored_as_one_by_one(spark):
+    from tagatlas.operators import quality
+
+    r = random.Random(2)
+    gold = spark.createDataFrame([(f"i{k}", str(k % 3)) for k in range(30)], "item string, cluster string")
+    preds = {m: [(f"i{k}", str(r.randrange(m))) for k in range(30)] for m in (1, 2, 5)}
+    both = spark.createDataFrame([(m, *x) for m, rows in preds.items() for x in rows], "m int, item string, cluster string")
+    nmi, rand = ({x.m: x[k] for x in f(both, gold, by=("m",)).collect()} for f, k in ((quality.nmi, "nmi"), (quality.rand_index, "rand_index")))
+    for m, rows in preds.items():
+        one = spark.createDataFrame(rows, "item string, cluster string")
+        assert nmi[m] == pytest.approx(quality.nmi(one, gold).first()[0]) and rand[m] == pytest.approx(quality.rand_index(one, gold).first()["rand_index"])
