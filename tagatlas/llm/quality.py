@@ -177,8 +177,8 @@ def held_out(doc: Column) -> Column:
 def train(docs: DataFrame, labels: DataFrame, label_col: str = "quality", most: int = FIT_ROWS, text_col: str = "text") -> Model:
     """Fit on at most ``most`` labelled rows outside the held-out part: those of the least hashes of their ids.
 
-    That bound is all that reaches the driver, as packed feature numbers: a row for each label that is
-    taken, of the least of the texts that have its id. Labels that are null, and ids that are null or carry
+    A row for each label that is taken, of the least of the texts that have its id, goes to one task as packed
+    feature numbers. That task fits the model, so that the driver gets no rows, just the weights. Labels that are null, and ids that are null or carry
     no document, are left out; labels that repeat an id count once for each value.
     """
     usable = labels.where(F.col(label_col).isNotNull() & F.col("doc_id").isNotNull()).where(~held_out(F.col("doc_id")))
@@ -191,9 +191,15 @@ def train(docs: DataFrame, labels: DataFrame, label_col: str = "quality", most:
         for batch in batches:
             yield pd.DataFrame({"id": batch["_id"], "label": batch["_label"], "features": [indicators(t, facts).tobytes() for t in batch["_text"]]})
 
-    got = texts.mapInPandas(run, "id long, label int, features binary").collect()
-    got.sort(key=lambda r: (xxhash.xxh3_64_intdigest(str(r.id)), r.id, r.label))
-    return fit([np.frombuffer(r.features, np.int32) for r in got], np.array([r.label for r in got], dtype=int))
+    def fitted(rows: pd.DataFrame) -> pd.DataFrame:
+        order = sorted(range(len(rows)), key=lambda i: (xxhash.xxh3_64_intdigest(str(rows["id"][i])), rows["id"][i], rows["label"][i]))
+        model = fit([np.frombuffer(rows["features"][i], np.int32) for i in order], np.array([rows["label"][i] for i in order], dtype=int))
+        return pd.DataFrame({"weights": [model.weights.tobytes()], "bias": [model.bias], "slope": [model.slope], "offset": [model.offset]})
+
+    found = texts.mapInPandas(run, "id long, label int, features binary").groupBy().applyInPandas(fitted, "weights binary, bias double, slope double, offset double").first()
+    if found is None:
+        return fit([], np.array([], int))
+    return Model(np.frombuffer(found.weights, np.float32), found.bias, found.slope, found.offset)
 
 
 def scored(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:

@@ -65,11 +65,12 @@ def cleared(spark: SparkSession) -> None:
 def written(df: DataFrame, label: str) -> DataFrame:
     """Run ``df`` once, keep it as Parquet in the shared folder, and return that table.
 
-    This cuts the lineage: a lost executor costs the tasks it ran, not the steps before.
+    This cuts the lineage: a lost executor costs the tasks it ran, not the steps before. No marker file of
+    success is written: nothing reads it, and on a local folder the driver starts processes to set its mode.
     """
     spark = df.sparkSession
     path = fresh_path(spark, label)
-    df.write.parquet(path)
+    df.write.option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "false").parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._tagatlas_path = path
     return out

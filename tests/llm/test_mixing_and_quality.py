@@ -1,9 +1,12 @@
+import os
 import random
+import zlib
 
 import numpy as np
 import pytest
+import xxhash
 
-from tagatlas.llm import mixing, quality
+from tagatlas.llm import mixing, quality, shared
 
 
 @pytest.fixture(scope="module")
@@ -191,3 +194,21 @@ def test_documents_that_repeat_a_labelled_id_count_once(spark):
     labels = spark.createDataFrame([(k, k % 2) for k in range(40)], "doc_id long, quality int")
     a, b = quality.train(docs, labels), quality.train(docs.union(docs).union(docs), labels.union(labels))
     assert (a.weights == b.weights).all() and a.bias == b.bias
+
+
+def test_the_classifier_is_fitted_in_a_task(spark, monkeypatch):
+    docs = spark.createDataFrame([(k, ("good clean prose " if k % 2 else "BUY!!! now 1234 ") * (k % 5 + 1)) for k in range(60)], "doc_id long, text string")
+    labels = spark.createDataFrame([(k, k % 2) for k in range(60)], "doc_id long, quality int")
+    rows = sorted((r for r in docs.collect() if zlib.crc32(str(r.doc_id).encode()) % 4 != 2), key=lambda r: (xxhash.xxh3_64_intdigest(str(r.doc_id)), r.doc_id))
+    facts = quality.WordFacts()
+    want = quality.fit([quality.indicators(r.text, facts) for r in rows], np.array([r.doc_id % 2 for r in rows]))
+    home, real = os.getpid(), quality.fit
+    monkeypatch.setattr(quality, "fit", lambda *a, **k: pytest.fail("fitted by the driver") if os.getpid() == home else real(*a, **k))
+    got = quality.train(docs, labels)
+    assert (got.weights == want.weights).all() and (got.bias, got.slope, got.offset) == (want.bias, want.slope, want.offset)
+
+
+def test_stored_tables_have_no_marker_file(spark):
+    table = shared.written(spark.range(3), "marker")
+    names = [p.getPath().getName() for p in spark._jvm.org.apache.hadoop.fs.Path(table._tagatlas_path).getFileSystem(spark._jsc.hadoopConfiguration()).listStatus(spark._jvm.org.apache.hadoop.fs.Path(table._tagatlas_path))]
+    assert any(n.startswith("part-") for n in names) and "_SUCCESS" not in names and table.count() == 3
