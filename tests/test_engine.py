@@ -599,3 +599,10 @@ def test_several_clusterings_are_scored_as_one_by_one(spark):
     for m, rows in preds.items():
         one = spark.createDataFrame(rows, "item string, cluster string")
         assert nmi[m] == pytest.approx(quality.nmi(one, gold).first()[0]) and rand[m] == pytest.approx(quality.rand_index(one, gold).first()["rand_index"])
+
+
+def test_messages_are_made_once_for_all_shares(spark, sf):
+    slices = workloads._slices(spark, sf)
+    plans = [m._jdf.queryExecution().optimizedPlan().toString() for _, m in slices]
+    assert [share for share, _ in slices] == [25, 50, 75, 100] and not any("Join" in p for p in plans)
+    assert [m.count() for _, m in slices] == sorted(m.count() for _, m in slices) and slices[-1][1].count() == workloads.order_cells(spark, sf).count()
