@@ -606,3 +606,14 @@ def test_messages_are_made_once_for_all_shares(spark, sf):
     plans = [m._jdf.queryExecution().optimizedPlan().toString() for _, m in slices]
     assert [share for share, _ in slices] == [25, 50, 75, 100] and not any("Join" in p for p in plans)
     assert [m.count() for _, m in slices] == sorted(m.count() for _, m in slices) and slices[-1][1].count() == workloads.order_cells(spark, sf).count()
+
+
+def test_pyramid_ends_at_the_area_that_is_asked_for(spark, sf, monkeypatch):
+    stored, keep = [], workloads.kept
+    monkeypatch.setattr(workloads, "kept", lambda df: stored.append(df.columns) or keep(df))
+    m = keep(workloads.event_messages(spark, sf))
+    cells = workloads.admin_pyramid(m, levels=("month",), top="nation")
+    assert list(cells) == [("month", "nation")] and len(stored) == 3  # the days' members and bags, and the nations' members
+    whole = workloads.admin_pyramid(m, levels=("month",))
+    assert list(whole) == [("month", "nation"), ("month", "region"), ("month", "world")]
+    assert sorted(map(repr, whole["month", "nation"].collect())) == sorted(map(repr, cells["month", "nation"].collect()))
