@@ -617,3 +617,56 @@ def test_pyramid_ends_at_the_area_that_is_asked_for(spark, sf, monkeypatch):
     whole = workloads.admin_pyramid(m, levels=("month",))
     assert list(whole) == [("month", "nation"), ("month", "region"), ("month", "world")]
     assert sorted(map(repr, whole["month", "nation"].collect())) == sorted(map(repr, cells["month", "nation"].collect()))
+
+
+@pytest.mark.parametrize("change", [{}, {"candidates": "all"}, {"strict": True, "floor": 0.3}, {"renormalize": True, "word_weight": 1.0, "tag_weight": 0.0}, {"check_origin": "activation", "enable": ("merge",)}, {"activation": 0, "check_every": 1}])
+def test_foreseen_cells_take_the_same_course(change, monkeypatch):
+    cfg = replace(EngineConfig(activation=4, check_every=3), **change)
+    monkeypatch.setattr(cluster.ForeseenCell, "BLOCK", 7)
+    r = random.Random(3)
+    for size in (0, 1, 6, 7, 150):
+        msgs = [([f"w{min(r.randrange(40), r.randrange(40))}" for _ in range(r.randrange(7))], sorted({f"t{r.randrange(3) + k // 60:02}" for _ in range(r.randrange(4))})) for k in range(size)]
+        number: dict = {}
+        at = np.array([k for k, (words, _) in enumerate(msgs) for _ in words], np.int64)
+        coded = np.array([number.setdefault(w, len(number)) for words, _ in msgs for w in words], np.int64)
+        state, got = SummedCell(cfg), cluster.ForeseenCell(cfg, [tags for _, tags in msgs], at, coded).run()
+        for words, tags in msgs:
+            state.message(words, tags)
+        assert _named(got) == _named(state)
+
+
+def test_foreseen_cells_work_at_checks_only(monkeypatch):
+    """Three hundred messages of three tags: products are brought up to date at check points, not at each mention."""
+    calls, flush = [], cluster.ForeseenCell._flush
+    monkeypatch.setattr(cluster.ForeseenCell, "_count", lambda *_: pytest.fail("a mention was counted by itself"))
+    monkeypatch.setattr(cluster.ForeseenCell, "_flush", lambda self: calls.append(self.seen - self.done) or flush(self))
+    at = np.repeat(np.arange(300), 4)
+    cluster.ForeseenCell(EngineConfig(), [["a", "b", "c"]] * 300, at, at % 17).run()
+    assert sum(calls) == 900 and sum(n > 0 for n in calls) < 100
+
+
+def _long(packed):
+    return packed.select(*vectors.CELL, "tag", "space", F.explode(F.arrays_zip("terms", "counts")).alias("x")).select(*vectors.CELL, "tag", "space", F.col("x.terms").alias("term"), F.col("x.counts").alias("cnt"))
+
+
+def test_packed_bags_hold_and_merge_as_long_ones(spark, sf):
+    m = workloads.kept(workloads.event_cells(spark, sf))
+    members, bag = (x.cache() for x in rollup.leaf_tables(m, workloads.SMALL_CELLS))
+    packed = rollup.leaf_tables(m, workloads.SMALL_CELLS, packed=True)[1].cache()
+    assert packed.groupBy(*vectors.CELL, "tag", "space").count().where("count > 1").count() == 0
+    assert Counter(map(tuple, _long(packed).collect())) == Counter(map(tuple, bag.collect()))
+    without = vectors.packed_bags(m, vectors.CELL, False)
+    assert Counter(map(tuple, _long(without).collect())) == Counter(map(tuple, vectors.bags(m, vectors.CELL, False).collect()))
+    for merge in (rollup.spatial_merge, lambda *x: rollup.sliding_merge(*x[:2], "two_days", x[2])):
+        (a, up), (b, whole) = merge(members, bag, workloads.SMALL_CELLS), merge(members, packed, workloads.SMALL_CELLS)
+        assert Counter(map(tuple, a.collect())) == Counter(map(tuple, b.collect()))
+        assert Counter(map(tuple, up.select(*vectors.CELL, "tag", "space", "term", "cnt").collect())) == Counter(map(tuple, _long(whole).collect()))
+        assert ["collect_list" in x._jdf.queryExecution().optimizedPlan().toString() for x in (a, b)] == [True, False]
+
+
+def test_words_are_made_once_for_each_piece(spark, sf):
+    m = tables.messages_from_events(spark, sf, with_text=True, words=lambda piece: text.stems(text.tokens(piece)))
+    want = tables.messages_from_events(spark, sf, with_text=True).select("msg_id", text.stems(text.tokens(F.col("text"))).alias("words"))
+    assert Counter((r.msg_id, tuple(r.words)) for r in m.collect()) == Counter((r.msg_id, tuple(r.words)) for r in want.collect())
+    plan = workloads.event_messages(spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "ArrowEvalPython" in plan and plan.index("Join") < plan.index("ArrowEvalPython")  # stemmed below the join with messages
