@@ -670,3 +670,22 @@ def test_words_are_made_once_for_each_piece(spark, sf):
     assert Counter((r.msg_id, tuple(r.words)) for r in m.collect()) == Counter((r.msg_id, tuple(r.words)) for r in want.collect())
     plan = workloads.event_messages(spark, sf)._jdf.queryExecution().optimizedPlan().toString()
     assert "ArrowEvalPython" in plan and plan.index("Join") < plan.index("ArrowEvalPython")  # stemmed below the join with messages
+
+
+def test_the_months_methods_build_no_weeks(spark, sf, monkeypatch):
+    class Asked(Exception):
+        pass
+
+    def pyramid(msgs, cfg=None, levels=("week", "month"), top="world"):
+        raise Asked(levels, top)
+
+    monkeypatch.setattr(workloads, "admin_pyramid", pyramid)
+    with pytest.raises(Asked) as asked:
+        workloads.w1_four_methods(spark, sf)
+    assert asked.value.args == (("month",), "world")
+    with pytest.raises(Asked) as asked:
+        workloads.w5_ranking_quality(spark, sf)
+    assert asked.value.args == (("week", "month"), "world")
+    m = workloads.event_messages(spark, sf)
+    whole, month = (workloads.query_cells(m, *x) for x in ((), (("month",),)))
+    assert sorted(map(tuple, whole.where("part = 'month'").collect())) == sorted(map(tuple, month.collect()))
