@@ -2,6 +2,7 @@
 
 import json
 import random
+import time
 from collections import Counter
 from dataclasses import replace
 from pathlib import Path
@@ -689,3 +690,103 @@ def test_the_months_methods_build_no_weeks(spark, sf, monkeypatch):
     m = workloads.event_messages(spark, sf)
     whole, month = (workloads.query_cells(m, *x) for x in ((), (("month",),)))
     assert sorted(map(tuple, whole.where("part = 'month'").collect())) == sorted(map(tuple, month.collect()))
+
+
+class _PlainClusters:
+    """Message clusters by sums cluster by cluster, to compare with."""
+
+    def __init__(self, cut=0.3, stale=None):
+        self.cut, self.stale, self.born, self.swept = cut, stale, 0, None
+        self.sums, self.norm2, self.last, self.lists = {}, {}, {}, {}
+
+    def _add(self, c, v, frame):
+        own, n2 = self.sums.setdefault(c, Counter()), self.norm2.get(c, 0.0)
+        for t, w in v.items():
+            n2 += 2 * own[t] * w + w * w
+            own[t] += w
+            self.lists.setdefault(t, set()).add(c)
+        self.norm2[c], self.last[c] = n2, frame
+
+    def start(self, vectors, frames, k):
+        own = baselines.kmeans(vectors, k)
+        for c, v, f in zip(own, vectors, frames, strict=True):
+            self._add(c, v, f)
+        self.born = max(own, default=-1) + 1
+        return own
+
+    def assign(self, v, frame):
+        if self.stale is not None and frame != self.swept:
+            self.swept = frame
+            for c in [c for c, f in self.last.items() if f < frame - self.stale]:
+                for t in self.sums.pop(c):
+                    self.lists[t].discard(c)
+                del self.norm2[c], self.last[c]
+        sims = Counter()
+        for t, w in v.items():
+            for c in self.lists.get(t, ()):
+                sims[c] += w * self.sums[c][t]
+        best = min(sims, key=lambda c: (-sims[c] / self.norm2[c] ** 0.5, c), default=None)
+        if best is None or sims[best] / self.norm2[best] ** 0.5 < self.cut:
+            best, self.born = self.born, self.born + 1
+        self._add(best, v, frame)
+        return best
+
+
+@pytest.mark.parametrize("stale", [None, 0, 2])
+@pytest.mark.parametrize("cut", [-1.0, 0.0, 0.3, 0.7])
+@pytest.mark.parametrize("words", [12, 200, 5000])
+def test_message_clusters_by_whole_lists_are_those_of_plain_sums(stale, cut, words):
+    r = random.Random(words)
+    terms = [[f"w{min(r.randrange(words), r.randrange(words))}" for _ in range(r.randrange(6))] for _ in range(1200)]
+    vectors, frames = [baselines._unit(Counter(x)) for x in terms], [k // 80 for k in range(len(terms))]
+    found = []
+    for kind in (baselines.MessageClusters, _PlainClusters):
+        state = kind(cut, stale)
+        first = state.start(vectors[:30], frames[:30], 4)
+        found.append([*first, *(state.assign(v, f) for v, f in zip(vectors[30:], frames[30:], strict=True))])
+    assert found[0] == found[1]
+    if stale == 0 and cut > 0.5 and words > 100:  # dropped clusters don't pile up
+        alive = baselines.MessageClusters(cut, stale)
+        for v, f in zip(vectors, frames, strict=True):
+            alive.assign(v, f)
+        assert len(alive.numbers) < alive.born / 2
+
+
+def test_message_clusters_take_a_terms_whole_list_at_a_time():
+    """Words that most clusters hold made each message read all clusters one by one, which took most of w5's time."""
+    vectors = [baselines._unit(Counter([f"own{k}"] * 4 + ["a", "b", "c"])) for k in range(1500)]
+    spent = []
+    for kind in (baselines.MessageClusters, _PlainClusters):
+        state, began = kind(0.9), time.perf_counter()
+        assert [state.assign(v, 0) for v in vectors] == list(range(1500))
+        spent.append(time.perf_counter() - began)
+    assert 3 * spent[0] < spent[1]
+
+
+@pytest.mark.parametrize("area", ["nation", "region", "world"])
+@pytest.mark.parametrize("level", ["week", "month"])
+def test_factors_from_counts_by_day_are_those_of_messages(spark, level, area):
+    """Ids that come again count once in a cell, in whichever of its days and places they come; null ids never."""
+    r = random.Random(3)
+    rows = [(r.choice([k, k % 40, None]) if k % 5 == 0 else k, f"2024-0{1 + k % 2}-{1 + r.randrange(28):02} 0{k % 10}:00:00" if k % 50 else None, f"R{k % 2}", f"P{k % 4}", [f"t{r.randrange(5)}" for _ in range(r.randrange(4))]) for k in range(400)]
+    m = spark.createDataFrame(rows, "msg_id long, ts string, region string, place string, tags array<string>").withColumn("ts", F.col("ts").cast("timestamp_ntz"))
+    rounded = lambda df: Counter(tuple(round(x, 9) if isinstance(x, float) else x for x in row) for row in df.collect())
+    counts = workloads.day_counts(m)
+    assert rounded(workloads.counted_factors(counts, level, workloads.area(area))) == rounded(workloads.coarse_factors(m, level, workloads.area(area)))
+    weeks = tuple(map(workloads._four_weeks_days, counts))
+    assert rounded(workloads.counted_factors(weeks, level, workloads.area(area))) == rounded(workloads.coarse_factors(workloads._four_weeks(m).where("ts is not null"), level, workloads.area(area)))
+
+
+def test_the_methods_rank_the_pyramid_by_counts(spark, sf, monkeypatch):
+    class Asked(Exception):
+        pass
+
+    def ranked(*args, counts=None, **more):
+        raise Asked(counts)
+
+    monkeypatch.setattr(workloads, "admin_pyramid", lambda *_: dict.fromkeys(workloads.PARTS.values()))
+    monkeypatch.setattr(workloads, "ranked_events", ranked)
+    with pytest.raises(Asked) as asked:
+        workloads.method_rankings(workloads.event_messages(spark, sf))
+    mentioned, messages = asked.value.args[0]
+    assert {"tag", "again", "n"} <= set(mentioned.columns) and messages.agg(F.sum("n")).first()[0] == tables.messages_from_events(spark, sf).count()
