@@ -2,6 +2,7 @@
 
 import json
 import random
+import threading
 import time
 from collections import Counter
 from dataclasses import replace
@@ -790,3 +791,33 @@ def test_the_methods_rank_the_pyramid_by_counts(spark, sf, monkeypatch):
         workloads.method_rankings(workloads.event_messages(spark, sf))
     mentioned, messages = asked.value.args[0]
     assert {"tag", "again", "n"} <= set(mentioned.columns) and messages.agg(F.sum("n")).first()[0] == tables.messages_from_events(spark, sf).count()
+
+
+def test_lanes_run_at_once_and_their_steps_in_turn(spark):
+    met, order = threading.Barrier(2, timeout=60), []
+
+    def step(name, wait):
+        def run():
+            if wait:
+                met.wait()  # breaks unless the other lane runs meanwhile
+            order.append(name)
+            return spark.range(3).withColumn("name", F.lit(name))
+
+        return run
+
+    found = workloads.together(spark, {"a": step("a", True), "b": step("b", False)}, {"c": step("c", True)})
+    assert {n: df.agg(F.count("*"), F.min("name")).first()[:] for n, df in found.items()} == {n: (3, n) for n in "abc"}
+    assert order.index("a") < order.index("b")
+
+    def fails():
+        raise ValueError("lost")
+
+    with pytest.raises(ValueError, match="lost"):
+        workloads.together(spark, {"a": fails}, {"b": step("b", False)})
+
+
+def test_seeded_tags_are_those_with_words(spark):
+    rows = [(["a", "b", "b"], ["x", "y"]), (["c"], []), (["d"], None), ([], ["z"]), (None, ["z"]), (["a", "e"], ["y", None])]
+    early = spark.createDataFrame(rows, "tags array<string>, words array<string>")
+    tags, _ = baselines.seeded_tags(early, 2, 16)
+    assert sorted(x.tag for x in tags.collect()) == ["a", "b", "e"]
